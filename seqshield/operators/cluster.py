@@ -223,6 +223,15 @@ def run_block(pdf: pd.DataFrame, dense: Sequence[Dense], params: PrivacyParams,
     return pd.DataFrame(rows, columns=["block", "cid", "rep", "n", "sids", "kept", "high", "frozen", "units", "alignments", "fallbacks"])
 
 
+def kernel_for(dense: Sequence[Dense], params: PrivacyParams, last: bool):
+    """run_block() of one argument, for a grouped map."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        return run_block(pdf, dense, params, last)
+
+    return run
+
+
 def singletons(sequences: DataFrame, spec: SequenceSpec) -> DataFrame:
     """One cluster per sequence (sid, ev), in the form of STATE without a block."""
     dense = [q.taxonomy for q in spec.qis]
@@ -268,7 +277,7 @@ def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams,
             blocked = pending.withColumn("block", F.pmod(F.xxhash64("cid", F.lit(rounds)), F.lit(chunks)))
         columns = ["block", "cid", "rep", "n", "sids", "kept", "high", "units"]
         final = bool(parts) or last
-        done = stage(blocked.select(*columns).groupBy("block").applyInPandas(lambda pdf, final=final: run_block(pdf, dense, params, final), STATE), f"round{rounds}")
+        done = stage(blocked.select(*columns).groupBy("block").applyInPandas(kernel_for(dense, params, final), STATE), f"round{rounds}")
         frozen.append(done.where("frozen"))
         pending = done.where("NOT frozen").select("cid", "rep", "n", "sids", "kept", "high", "units")
         rounds, depth, before = rounds + 1, depth + 1, left

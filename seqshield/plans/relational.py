@@ -220,7 +220,7 @@ def agg_grouping_sets(s, d):
 
 @_query("SELECT user_id, count(*) FILTER (event_type = 'error') AS error, count(*) FILTER (event_type = 'click') AS click FROM events GROUP BY user_id")
 def agg_pivot(s, d):
-    return table(s, d, "events").groupBy("user_id").pivot("event_type", ["error", "click"]).agg(F.count("*")).select("user_id", *[F.coalesce(c, F.lit(0)).alias(c) for c in ("error", "click")])
+    return table(s, d, "events").groupBy("user_id").pivot("event_type", ["error", "click"]).agg(F.count(F.lit(1))).select("user_id", *[F.coalesce(c, F.lit(0)).alias(c) for c in ("error", "click")])
 
 
 @_query("SELECT event_type, round(stddev(value), 6) AS sd, round(corr(value, CAST(user_id AS DOUBLE)), 6) AS r, bool_and(value >= 0) AS fine FROM events GROUP BY event_type")

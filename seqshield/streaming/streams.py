@@ -21,7 +21,7 @@ from seqshield.sources.io import shared_folder, table
 
 def source(spark: SparkSession, d: str) -> DataFrame:
     """The events table as a stream of files, split by time so that later files hold later events."""
-    e = table(spark, d, "events")
+    e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     path = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     e.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(path)
     return spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path)
@@ -49,22 +49,22 @@ def drained(stream: DataFrame, mode: str = "append", batch: Callable[[DataFrame,
 def stream_watermark(spark: SparkSession, d: str) -> DataFrame:
     """Closed hours only: an append stream whose windows end behind the watermark."""
     s = source(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
-    return drained(s.select(F.col("window.start").alias("start"), "n"))[0]
+    return drained(s.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"))[0]
 
 
 def stream_tumbling(spark: SparkSession, d: str) -> DataFrame:
     s = source(spark, d).groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("*").alias("n"))
-    return drained(s.select(F.col("window.start").alias("start"), "event_type", "n"), "complete")[0]
+    return drained(s.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "event_type", "n"), "complete")[0]
 
 
 def stream_sliding(spark: SparkSession, d: str) -> DataFrame:
     s = source(spark, d).groupBy(F.window("ts", "1 day", "6 hours")).agg(F.count("*").alias("n"))
-    return drained(s.select(F.col("window.start").alias("start"), "n"), "complete")[0]
+    return drained(s.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"), "complete")[0]
 
 
 def stream_session(spark: SparkSession, d: str) -> DataFrame:
     s = source(spark, d).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
-    return drained(s.select("user_id", F.col("session_window.start").alias("start"), "n"))[0]
+    return drained(s.select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), "n"))[0]
 
 
 def stream_dedup(spark: SparkSession, d: str) -> DataFrame:
@@ -82,7 +82,7 @@ def stream_late(spark: SparkSession, d: str) -> DataFrame:
     """Rows that came behind the watermark, as the stream's progress reports them: events with ids divisible by 7 are replayed ten days old."""
     aged = source(spark, d).withColumn("ts", F.when(F.col("event_id") % 7 == 0, F.col("ts") - F.expr("INTERVAL 10 DAYS")).otherwise(F.col("ts")))
     s = aged.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
-    out, q = drained(s.select(F.col("window.start").alias("start"), "n"))
+    out, q = drained(s.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"))
     late = sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
     return out.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n_counted")).withColumn("n_late", F.lit(late).cast("long"))
 
