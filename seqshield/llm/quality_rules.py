@@ -14,8 +14,9 @@ from pyspark.sql import types as T
 
 from seqshield.llm import bytescan as B
 
-#: Largest share of word characters inside repeated n-grams, by n, and inside repeated lines.
-SHARES = {5: 0.15, 7: 0.13, 10: 0.10}
+#: Largest share of word characters inside repeated n-grams, by n, their first occurrences included, and inside
+#: lines that repeat an earlier one. One repeated line in a short text stays below them.
+SHARES = {5: 0.30, 7: 0.26, 10: 0.20}
 LINE_SHARE = 0.20
 #: Fixed values of the base rules: fewest words, largest percentage of words in repeated 3-word windows, symbols.
 LEAST_WORDS, REPEAT_PERCENT, SYMBOLS = 50, 50, b"#*$%&|<>"
