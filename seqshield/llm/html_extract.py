@@ -41,12 +41,13 @@ _SPACE = re.compile(r"[ \t-\r]+")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "children", "furniture", "chars", "tags", "link_chars", "link_tags", "density", "sum", "body")
+    __slots__ = ("tag", "parent", "children", "furniture", "chars", "tags", "link_chars", "link_tags", "density", "sum", "hidden")
 
     def __init__(self, tag: str, parent: "Node | None", furniture: bool):
         self.tag, self.parent, self.furniture, self.children = tag, parent, furniture, []
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.sum = 0.0
+        self.hidden = furniture or parent is not None and parent.hidden
 
 
 def _furniture(tag: str, attributes: str) -> bool:
@@ -151,7 +152,7 @@ def measure(root: Node) -> tuple[list[Node], Node]:
 
 def _top(nodes: list[Node], body: Node) -> Node:
     """The subtree with the largest sum of child densities, raised to the article or main part around it."""
-    good = [n for n in nodes if n.chars and not any(p.furniture for p in _path(n))]
+    good = [n for n in nodes if n.chars and not n.hidden]
     named = [n for n in good if n.tag in ("article", "main")]
     if not good:
         return body
@@ -181,7 +182,7 @@ def main_text(page: str | None) -> str:
     best = _top(nodes, body)
     if not best.chars:
         return ""
-    threshold = min(n.density for n in _path(best) if n.tag not in ("#root", "html"))
+    threshold = min(n.density for n in _path(best) if n.tag not in ("#root", "html")) if best.parent is not None and best.tag != "html" else 0.0
     blocks, run = [], []
 
     def flush() -> None:
