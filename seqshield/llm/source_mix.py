@@ -102,3 +102,18 @@ def mixture(docs: DataFrame) -> DataFrame:
     own = F.floor((F.col("uses") + F.col("rows") - F.col("__sq_place")) / F.col("rows")).cast("int")
     repeated = full.join(used, same).withColumn("__sq_place", place).withColumn("__sq_uses", own).where("__sq_uses > 0")
     return repeated.withColumn("__sq_copy", F.explode(F.sequence(F.lit(1), F.col("__sq_uses")))).select(*docs.columns)
+
+
+ORACLE = f"""
+WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')) AS BIGINT) AS size,
+greatest(0.25, 1.0::DOUBLE - (length(coalesce(text, '')) - length(translate(coalesce(text, ''), '#*$%&|<>', '')))::DOUBLE / greatest(length(coalesce(text, '')), 1)) AS quality,
+(CAST('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), 'null')), 1, 12) AS BIGINT) + 1)::DOUBLE / {float(2**48 + 2)!r}::DOUBLE AS u FROM documents),
+s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY source),
+w AS (SELECT *, list_extract({[float(x) for x in WEIGHTS]}::DOUBLE[], CAST((row_number() OVER (ORDER BY source NULLS LAST) - 1) % {len(WEIGHTS)} + 1 AS INT)) AS weight, (source_size * {MOST})::DOUBLE AS top FROM s),
+l AS (SELECT *, ((sum(source_size) OVER ())::DOUBLE * {SHARE}::DOUBLE - coalesce(sum(top) OVER b, 0)) / (sum(weight) OVER () - coalesce(sum(weight) OVER b, 0)) AS level FROM w
+WINDOW b AS (ORDER BY top / weight, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+t AS (SELECT source, source_size, coalesce(least(top, weight * (SELECT arg_min(level, (top / weight, source IS NULL, source)) FROM l WHERE top >= level * weight)), top) AS target FROM l),
+k AS (SELECT d.doc_id, d.size, t.source_size, t.target, CASE WHEN t.source_size > 0 THEN CAST(floor(t.target / t.source_size) AS BIGINT) ELSE 0 END AS epochs, pow(u, 1.0::DOUBLE / quality) AS key, d.source FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
+r AS (SELECT *, target - epochs * source_size AS budget, CAST(sum(size) OVER (PARTITION BY source ORDER BY key DESC, doc_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS run FROM k)
+SELECT doc_id, size, source_size, target, size * (epochs + CASE WHEN run <= budget OR (run - size < budget AND run - budget <= budget - run + size) THEN 1 ELSE 0 END) AS taken FROM r
+"""
