@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seqshield.functions import loss as L
+from seqshield.functions import udfs
 from seqshield.functions.taxonomy import Taxonomy, covering_level, units
 from seqshield.model import PrivacyParams
 from seqshield.operators import adversary, align, generalize, privacy
@@ -227,6 +228,27 @@ def align_bruteforce_gap(s, d):
     return priced.mapInPandas(run, "sid long, sid_y long, gap_columns long, gap_batch long, gap_exhaustive long")
 
 
+def udf_align_cost(s, d):
+    return _pairs(s, d).select("sid", "sid_y", udfs.align_cost_np(SPEC3.qis)("ev", "ev_y").alias("units"))
+
+
+def udf_median_loss(s, d):
+    """Median loss of the events of each region, by a grouped pandas UDF."""
+    return _event_units(s, d).groupBy((F.col("geo") % 5).cast("long").alias("region")).agg(udfs.median_loss()("units").alias("median_units"))
+
+
+def udtf_ancestors(s, d):
+    udfs.register(s, SPEC3.qis)
+    return s.sql("SELECT l.id AS leaf, CAST(a.lvl AS BIGINT) AS lvl, CAST(a.node AS BIGINT) AS node, a.n_leaves FROM range(50) l, LATERAL qty_ancestors(CAST(l.id AS INT)) a")
+
+
+def udtf_align_path(s, d):
+    """As align_path, through the table function."""
+    udfs.register(s, SPEC3.qis)
+    _pairs(s, d, 12).createOrReplaceTempView("seqshield_pairs")
+    return s.sql("SELECT p.sid, p.sid_y, CAST(a.step AS BIGINT) AS step, CAST(a.i AS BIGINT) AS i, CAST(a.j AS BIGINT) AS j FROM seqshield_pairs p, LATERAL align_path(p.ev, p.ev_y) a")
+
+
 # ---------------------------------------------------------------- privacy and attacks
 
 
@@ -347,6 +369,7 @@ def queries() -> dict[str, Query]:
         "align_cost_pairs": align_cost_pairs, "align_cost_weighted": lambda s, d: align_cost_pairs(s, d, 3, 1), "align_cost_unit": lambda s, d: align_cost_pairs(s, d, 1, 1, "unit"),
         "align_cost_per_qi": align_cost_per_qi, "align_path": align_path, "align_bruteforce_gap": align_bruteforce_gap, "positional_cost_pairs": positional_cost_pairs,
         "positional_random_keep": positional_random_keep, "nearest_pair": nearest_pair, "nearest_confident_pair": nearest_confident_pair,
+        "udf_align_cost": udf_align_cost, "udf_median_loss": udf_median_loss, "udtf_ancestors": udtf_ancestors, "udtf_align_path": udtf_align_path,
         "full_domain_release": full_domain_release, "full_domain_audit": full_domain_audit, "audit_raw": audit_raw, "omega_share": omega_share, "omega_share_per_value": omega_share_per_value,
         "attack_identity": attack_identity, "attack_attribute": attack_attribute, "attack_unordered": attack_unordered,
         "attack_bounded_p1": lambda s, d: _bounded(s, d, 1), "attack_bounded_p2": lambda s, d: _bounded(s, d, 2),
@@ -444,6 +467,8 @@ a AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig), ok AS
         "loss_dataset_full_domain": f"{ev} SELECT count(DISTINCT sid) AS n_sequences, count(*) AS n_events, CAST(sum({event_units}) AS BIGINT) AS units, round(CAST(sum({event_units}) AS DOUBLE) / {float(UNIT)} / count(DISTINCT sid), 9) AS loss FROM ev",
         "loss_breakdown": f"{ev}, p AS ({parts}) SELECT qi, level, count(*) AS n, CAST(sum(units) AS BIGINT) AS units FROM p GROUP BY ROLLUP (qi, level)",
         "align_cost_pairs": _align_sql(1, 1), "align_cost_weighted": _align_sql(3, 1), "align_cost_unit": _align_sql(1, 1, "unit"),
+        "udf_align_cost": _align_sql(1, 1), "udf_median_loss": f"{ev} SELECT geo % 5 AS region, median({event_units}) AS median_units FROM ev GROUP BY 1",
+        "udtf_ancestors": f"WITH l AS (SELECT unnest(range(0, 50)) AS leaf), a AS ({anc}) SELECT leaf, lvl, node, count(*) OVER (PARTITION BY lvl, node) AS n_leaves FROM a",
         "align_cost_per_qi": f"WITH {tri} SELECT x.sid, y.sid AS sid_y, CAST(x.pos AS BIGINT) AS i, CAST(y.pos AS BIGINT) AS j, {per_qi} FROM ev x JOIN ev y ON x.sid < y.sid",
         "positional_cost_pairs": f"WITH {W.ship_sql(5, SMALL)}, len AS (SELECT sid, count(*) AS n FROM ev GROUP BY sid), m AS (SELECT x.sid, y.sid AS sid_y, sum({_pair_cost('x', 'y', 2)}) AS u FROM ev x JOIN ev y ON x.sid < y.sid AND x.pos = y.pos GROUP BY ALL) SELECT a.sid, b.sid AS sid_y, CAST(u + (greatest(a.n, b.n) - {shorter}) * {gone} AS BIGINT) AS units FROM len a JOIN len b ON a.sid < b.sid JOIN m ON m.sid = a.sid AND m.sid_y = b.sid",
         "positional_random_keep": f"{ev} SELECT sid, CAST(pos AS BIGINT) AS pos, row_number() OVER (PARTITION BY sid ORDER BY {align.random_rank(1, 0) and '(42 * 7919 + sid % 1000003 * 104729 + CAST(pos AS BIGINT) * 1299709) % 1000003'}, pos) AS place FROM ev",
