@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,6 +28,16 @@ def one(setting: str, df: DataFrame, spec: SequenceSpec, params: PrivacyParams,
     return (setting, params.method, params.k, float(params.c), s.n_sequences, s.n_events, s.n_removed, s.n_clusters, s.n_suppressed, s.loss_full, s.loss_exclude, s.unit_gap, s.alignments, s.fallbacks, s.n_failed, s.rounds, round(took, 3))
 
 
+#: Runs of one experiment at a time; exact runs are single tasks, so several share the cores.
+TOGETHER = 6
+
+
+def many(calls: Iterable[tuple[tuple, dict]], together: int = TOGETHER) -> list[tuple]:
+    """Rows of several runs, in order."""
+    with ThreadPoolExecutor(together) as pool:
+        return list(pool.map(lambda c: one(*c[0], **c[1]), list(calls)))
+
+
 def results(spark: SparkSession, rows: Iterable[tuple]) -> DataFrame:
     return spark.createDataFrame(list(rows), RESULT)
 
@@ -35,16 +46,16 @@ def _ship(spark: SparkSession, d: str, mean: int = 5, customers: int = 1000) ->
     return stage(W.cust_ship(spark, d, mean, customers), "ship")
 
 
-def loss_vs_k(spark: SparkSession, d: str, ks: Iterable[int] = (5, 10, 20, 30, 40, 50), customers: int = 1000, **how) -> DataFrame:
+def loss_vs_k(spark: SparkSession, d: str, ks: Iterable[int] = (5, 10, 20, 30, 40, 50), customers: int = 1000, together: int = TOGETHER, **how) -> DataFrame:
     """Loss and time for growing k at c = 0.7, both methods."""
     df = _ship(spark, d, customers=customers)
-    return results(spark, [one(f"{customers}_5_3", df, W.ship_spec(3), PrivacyParams(k, 0.7, W.OMEGA_1, method=m), **how) for m in METHODS for k in ks])
+    return results(spark, many([((f"{customers}_5_3", df, W.ship_spec(3), PrivacyParams(k, 0.7, W.OMEGA_1, method=m)), how) for m in METHODS for k in ks], together))
 
 
 def loss_vs_c(spark: SparkSession, d: str, cs: Iterable[float] = (0.5, 0.6, 0.7, 0.8, 0.9), customers: int = 1000, **how) -> DataFrame:
     """Loss for growing c at k = 5, both methods and both sets of highly sensitive values."""
     df = _ship(spark, d, customers=customers)
-    return results(spark, [one(f"{customers}_5_3/omega{n}", df, W.ship_spec(3), PrivacyParams(5, c, omega, method=m), **how) for n, omega in ((1, W.OMEGA_1), (2, W.OMEGA_2)) for m in METHODS for c in cs])
+    return results(spark, many([((f"{customers}_5_3/omega{n}", df, W.ship_spec(3), PrivacyParams(5, c, omega, method=m)), how) for n, omega in ((1, W.OMEGA_1), (2, W.OMEGA_2)) for m in METHODS for c in cs]))
 
 
 def grid(spark: SparkSession, d: str, customers: int = 1000, **how) -> DataFrame:
@@ -52,8 +63,8 @@ def grid(spark: SparkSession, d: str, customers: int = 1000, **how) -> DataFrame
     rows = []
     for mean in (3, 5, 10):
         df = _ship(spark, d, mean, customers)
-        rows += [one(f"{customers}_{mean}_{q}", df, W.ship_spec(q), PrivacyParams(5, 0.7, W.OMEGA_1, method=m), **how) for q in (2, 3, 4) for m in METHODS]
-    return results(spark, rows)
+        rows += [((f"{customers}_{mean}_{q}", df, W.ship_spec(q), PrivacyParams(5, 0.7, W.OMEGA_1, method=m)), how) for q in (2, 3, 4) for m in METHODS]
+    return results(spark, many(rows))
 
 
 def block_ablation(spark: SparkSession, d: str, blocks: Iterable[int] = (100, 250, 500)) -> DataFrame:
@@ -66,12 +77,12 @@ def block_ablation(spark: SparkSession, d: str, blocks: Iterable[int] = (100, 25
 
 
 def variants(spark: SparkSession, d: str) -> DataFrame:
-    """The choices that the model leaves open, one changed at a time."""
-    df = _ship(spark, d, customers=300)
+    """The choices that the model leaves open, one changed at a time; unweighted alignment prices pair by pair, so 400 customers."""
+    df = _ship(spark, d, customers=400)
     base = dict(k=5, c=0.7, omega=W.OMEGA_1)
     changes = {"base": {}, "literal": {"linkage": "literal"}, "unit": {"suppress_cost": "unit"}, "unweighted": {"weighted_dp": False}, "no preference": {"prefer_confident": False}, "no omega": {"omega": None}, "all": {"omega": "all", "c": 1.0}}
-    rows = [one(name, df, W.ship_spec(3), PrivacyParams(**(base | change))) for name, change in changes.items()]
-    return results(spark, [*rows, one("premerge", df, W.ship_spec(2), PrivacyParams(**base), premerge=True)])
+    rows = [((name, df, W.ship_spec(3), PrivacyParams(**(base | change))), {}) for name, change in changes.items()]
+    return results(spark, many([*rows, (("premerge", df, W.ship_spec(2), PrivacyParams(**base)), {"premerge": True})]))
 
 
 def scale_blocked(spark: SparkSession, d: str, k: int = 10) -> DataFrame:
@@ -97,5 +108,5 @@ def replicates(spark: SparkSession, d: str, ks: Iterable[int] = (5, 20), custome
     rows = []
     for r in range(n):
         df = stage(W.replicate(spark, d, r, customers=customers), "replicate")
-        rows += [one(f"replicate {r}", df, W.ship_spec(3), PrivacyParams(k, 0.7, W.OMEGA_1, method=m)) for m in METHODS for k in ks]
-    return results(spark, rows).groupBy("method", "k", "c").agg(F.count("*").alias("n"), F.avg("loss_full").alias("loss_full"), F.stddev("loss_full").alias("loss_sd"), F.avg("seconds").alias("seconds"))
+        rows += [((f"replicate {r}", df, W.ship_spec(3), PrivacyParams(k, 0.7, W.OMEGA_1, method=m)), {}) for m in METHODS for k in ks]
+    return results(spark, many(rows)).groupBy("method", "k", "c").agg(F.count("*").alias("n"), F.avg("loss_full").alias("loss_full"), F.stddev("loss_full").alias("loss_sd"), F.avg("seconds").alias("seconds"))

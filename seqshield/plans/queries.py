@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from seqshield.functions import loss as L
@@ -17,16 +17,23 @@ from seqshield.operators.publish import anonymize
 from seqshield.plans import example
 from seqshield.plans import experiments as X
 from seqshield.plans import workloads as W
+from seqshield.sources.io import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 SPEC3 = W.ship_spec(3)
 UNIT = units([q.taxonomy for q in SPEC3.qis])  # 1/9150 for gap, qty and geo
 PARAMS = PrivacyParams(5, 0.7, W.OMEGA_1)
-SMALL = 40  # customers whose pairs are compared all with all
+EXHAUSTIVE = 5  # events up to which all alignments of a pair are enumerated
 
 
-def _ship(s, d, mean=5, customers=1000):
-    return W.cust_ship(s, d, mean, customers)
+def _ship(s, d):
+    """Every shipped line: one sequence per customer."""
+    return W.ship_lines(s, d, F.lit(True))
+
+
+def _orders(s, d):
+    """Every shipped line: one sequence per order."""
+    return W.order_lines(s, d)
 
 
 # ---------------------------------------------------------------- assembly and taxonomies
@@ -45,7 +52,7 @@ def seq_lengths(s, d):
 def seq_thin_grid(s, d):
     out = None
     for mean in (3, 5, 10):
-        x = _ship(s, d, mean).agg(F.lit(mean).cast("long").alias("mean_wanted"), F.countDistinct("sid").alias("n_sequences"), F.count("*").alias("n_events"))
+        x = W.cust_ship(s, d, mean).agg(F.lit(mean).cast("long").alias("mean_wanted"), F.countDistinct("sid").alias("n_sequences"), F.count("*").alias("n_events"))
         out = x if out is None else out.unionByName(x)
     return out
 
@@ -125,10 +132,12 @@ def loss_breakdown(s, d):
 # ---------------------------------------------------------------- alignment
 
 
-def _pairs(s, d, customers=SMALL):
-    q = to_sequences(_ship(s, d, 5, customers), SPEC3).select("sid", "ev")
-    other = q.select(F.col("sid").alias("sid_y"), F.col("ev").alias("ev_y"))
-    return q.join(other, F.col("sid") < F.col("sid_y"))
+def _pairs(s, d):
+    """Consecutive orders of every customer, as two arrays of events."""
+    q = to_sequences(_orders(s, d), SPEC3, PARAMS).select("sid", "ev")
+    o = table(s, d, "orders", "o_orderkey", "o_custkey").join(q.select("sid"), F.col("o_orderkey") == F.col("sid"), "left_semi")
+    nxt = o.select(F.col("o_orderkey").alias("sid"), F.lead("o_orderkey").over(Window.partitionBy("o_custkey").orderBy("o_orderkey")).alias("sid_y")).where("sid_y IS NOT NULL")
+    return nxt.join(q, "sid").join(q.select(F.col("sid").alias("sid_y"), F.col("ev").alias("ev_y")), "sid_y")
 
 
 def align_cost_pairs(s, d, wx=1, wy=1, cost="root"):
@@ -142,8 +151,6 @@ def positional_cost_pairs(s, d):
 def positional_random_keep(s, d):
     e = _ship(s, d).select("sid", F.col("pos").cast("long").alias("pos"))
     rank = align.random_rank(F.col("sid"), F.col("pos"))
-    from pyspark.sql import Window
-
     return e.select("sid", "pos", F.row_number().over(Window.partitionBy("sid").orderBy(rank, "pos")).cast("long").alias("place"))
 
 
@@ -153,25 +160,20 @@ def nearest_pair(s, d):
 
 def nearest_confident_pair(s, d):
     """The closest pair of which at most one sequence is highly sensitive: a share of at most 0.5."""
-    q = to_sequences(_ship(s, d, 5, SMALL), SPEC3, PARAMS).select("sid", F.exists("ev", lambda e: e["is_high"]).cast("int").alias("h"))
-    p = align_cost_pairs(s, d).join(q, "sid").join(q.select(F.col("sid").alias("sid_y"), F.col("h").alias("h_y")), "sid_y")
-    return p.where("h + h_y <= 1").orderBy("units", "sid", "sid_y").limit(1).select("sid", "sid_y", "units")
+    high = lambda c: F.exists(c, lambda e: e["is_high"]).cast("int")
+    p = _pairs(s, d).where(high("ev") + high("ev_y") <= 1)
+    return p.select("sid", "sid_y", align.align_cost(SPEC3.qis, F.col("ev"), F.col("ev_y")).alias("units")).orderBy("units", "sid", "sid_y").limit(1)
 
 
 def align_cost_per_qi(s, d):
-    """Matching costs of all event pairs of the first customers, one column per quasi-identifier."""
-    p = _pairs(s, d, 12).select("sid", "sid_y", F.explode("ev").alias("x"), "ev_y").select("sid", "sid_y", "x", F.explode("ev_y").alias("y"))
+    """Matching costs of all event pairs, one column per quasi-identifier."""
+    p = _pairs(s, d).select("sid", "sid_y", F.explode("ev").alias("x"), "ev_y").select("sid", "sid_y", "x", F.explode("ev_y").alias("y"))
     c = align.match_cost(SPEC3.qis, F.col("x"), F.col("y"), per_qi=True)
     return p.select("sid", "sid_y", F.col("x.pos").cast("long").alias("i"), F.col("y.pos").cast("long").alias("j"), *[F.get(c, F.lit(n)).alias(q.name) for n, q in enumerate(SPEC3.qis)])
 
 
-def _sequence_frame(spec):
-    names = [q.name for q in spec.qis]
-    return lambda ev: [[e[n] for n in names] for e in ev]
-
-
 def align_path(s, d):
-    """The canonical alignment of every pair of the first customers, step by step, from the numpy kernel."""
+    """The canonical alignment of every pair, step by step, from the numpy kernel."""
     import numpy as np
     import pandas as pd
 
@@ -187,7 +189,7 @@ def align_path(s, d):
                 rows += [(r.sid, r.sid_y, step, int(i), int(j), units_) for step, (i, j) in enumerate(zip(kx, ky))]
             yield pd.DataFrame(rows, columns=["sid", "sid_y", "step", "i", "j", "units"])
 
-    return _pairs(s, d, 12).mapInPandas(run, "sid long, sid_y long, step long, i long, j long, units long")
+    return _pairs(s, d).mapInPandas(run, "sid long, sid_y long, step long, i long, j long, units long")
 
 
 def align_bruteforce_gap(s, d):
@@ -223,7 +225,7 @@ def align_bruteforce_gap(s, d):
                 rows.append((r.sid, r.sid_y, got - r.units, got - many, got - least(kernel, x, y)))
             yield pd.DataFrame(rows, columns=["sid", "sid_y", "gap_columns", "gap_batch", "gap_exhaustive"])
 
-    short = _pairs(s, d, 30).where((F.size("ev") <= 5) & (F.size("ev_y") <= 5))
+    short = _pairs(s, d).where((F.size("ev") <= EXHAUSTIVE) & (F.size("ev_y") <= EXHAUSTIVE))
     priced = short.withColumn("units", align.align_cost(SPEC3.qis, F.col("ev"), F.col("ev_y")))
     return priced.mapInPandas(run, "sid long, sid_y long, gap_columns long, gap_batch long, gap_exhaustive long")
 
@@ -245,7 +247,7 @@ def udtf_ancestors(s, d):
 def udtf_align_path(s, d):
     """As align_path, through the table function."""
     udfs.register(s, SPEC3.qis)
-    _pairs(s, d, 12).createOrReplaceTempView("seqshield_pairs")
+    _pairs(s, d).createOrReplaceTempView("seqshield_pairs")
     return s.sql("SELECT p.sid, p.sid_y, CAST(a.step AS BIGINT) AS step, CAST(a.i AS BIGINT) AS i, CAST(a.j AS BIGINT) AS j FROM seqshield_pairs p, LATERAL align_path(p.ev, p.ev_y) a")
 
 
@@ -253,7 +255,7 @@ def udtf_align_path(s, d):
 
 
 def audit_raw(s, d):
-    g = privacy.audit(_ship(s, d), ["gap", "qty", "geo"], PARAMS)
+    g = privacy.audit(_orders(s, d), ["gap", "qty", "geo"], PARAMS)
     return g.groupBy("size").agg(F.count("*").alias("n_groups"), F.sum("n_high").alias("n_high")).select("size", "n_groups", "n_high")
 
 
@@ -271,12 +273,12 @@ COARSE = (4, 2, 1)
 
 
 def full_domain_release(s, d):
-    f = generalize.full_domain(_ship(s, d), SPEC3, COARSE, PARAMS)
+    f = generalize.full_domain(_orders(s, d), SPEC3, COARSE, PARAMS)
     return f.select("sid", *[F.col(c).cast("long").alias(c) for c in ("pos", "gap_node", "qty_node", "geo_node")], "sens")
 
 
 def full_domain_audit(s, d):
-    f = generalize.full_domain(_ship(s, d), SPEC3, COARSE, PARAMS)
+    f = generalize.full_domain(_orders(s, d), SPEC3, COARSE, PARAMS)
     v = privacy.verdict(privacy.audit(f, ["gap_node", "qty_node", "geo_node"], PARAMS))
     return v.select("n_groups", "n_sequences", "k_achieved", "conf_max", "n_failed")
 
@@ -308,19 +310,19 @@ def _bounded(s, d, p):
 
 
 def _summary(s, d, method):
-    r = anonymize(_ship(s, d, 5, 300), SPEC3, PrivacyParams(5, 0.7, W.OMEGA_1, method=method))
+    r = anonymize(_orders(s, d), SPEC3, PrivacyParams(5, 0.7, W.OMEGA_1, method=method), strategy="blocked")
     st = r.stats()
     return st.select("n_sequences", "n_events", "n_failed", "unit_gap")
 
 
 def anonymize_release(s, d):
-    return anonymize(_ship(s, d, 5, 300), SPEC3, PARAMS).published
+    return anonymize(_orders(s, d), SPEC3, PARAMS, strategy="blocked").published
 
 
 def release_sensitive_preserved(s, d):
     """Sensitive values that a release has and the source, event by event, has not: none."""
-    df = _ship(s, d, 5, 300)
-    r = anonymize(df, SPEC3, PARAMS)
+    df = _orders(s, d)
+    r = anonymize(df, SPEC3, PARAMS, strategy="blocked")
     source = df.select("sid", "pos", "sens")
     kept = r.map.select("sid", F.col("orig_pos").alias("pos"), "rep_pos").join(r.flat.select("sid", F.col("pos").alias("rep_pos"), "sens"), ["sid", "rep_pos"]).select("sid", "pos", "sens")
     extra = kept.exceptAll(source).agg(F.count("*").alias("n_changed"))
@@ -331,7 +333,7 @@ def release_sensitive_preserved(s, d):
 
 def release_attack_safe(s, d):
     """Attackers with one known value against a release: matches too few, or with too high a share: none."""
-    r = anonymize(_ship(s, d, 5, 300), SPEC3, PARAMS)
+    r = anonymize(_orders(s, d), SPEC3, PARAMS, strategy="blocked")
     f = r.flat.withColumn("high", PARAMS.is_high(F.col("sens")))
     people = f.groupBy("sid").agg(F.max("high").alias("h"))
     known = f.select("sid", F.explode(F.array(*[F.concat_ws("=", F.lit(q.name), F.col(f"{q.name}_node").cast("string")) for q in SPEC3.qis])).alias("value")).distinct()
@@ -363,7 +365,7 @@ def _example_attack(s, steps):
 def queries() -> dict[str, Query]:
     return {
         "seq_assemble": seq_assemble, "seq_lengths": seq_lengths, "seq_thin_grid": seq_thin_grid,
-        "seq_gap_in_year": lambda s, d: _ship(s, d, 10).select("sid", F.col("pos").cast("long").alias("pos"), F.col("gap").cast("long").alias("gap")),
+        "seq_gap_in_year": lambda s, d: _ship(s, d).select("sid", F.col("pos").cast("long").alias("pos"), F.col("gap").cast("long").alias("gap")),
         "tax_leaf_counts": tax_leaf_counts, "tax_ancestors": tax_ancestors, "tax_encode": tax_encode, "lca_pairs": lca_pairs, "lca_group": lca_group,
         "loss_value": loss_value, "loss_event": loss_event, "loss_sequence": loss_sequence, "loss_dataset_full_domain": loss_dataset_full_domain, "loss_breakdown": loss_breakdown,
         "align_cost_pairs": align_cost_pairs, "align_cost_weighted": lambda s, d: align_cost_pairs(s, d, 3, 1), "align_cost_unit": lambda s, d: align_cost_pairs(s, d, 1, 1, "unit"),
@@ -376,9 +378,9 @@ def queries() -> dict[str, Query]:
         "anonymize_aligned_summary": lambda s, d: _summary(s, d, "aligned"), "anonymize_positional_summary": lambda s, d: _summary(s, d, "positional"),
         "anonymize_release": anonymize_release, "release_sensitive_preserved": release_sensitive_preserved, "release_attack_safe": release_attack_safe,
         "example_audit": example_audit, "example_attack_identity": lambda s, d: _example_attack(s, example.IDENTITY), "example_attack_attribute": lambda s, d: _example_attack(s, example.ATTRIBUTE),
-        "exp_loss_vs_k": lambda s, d: X.loss_vs_k(s, d, ks=(5, 20, 50)), "exp_loss_vs_c": lambda s, d: X.loss_vs_c(s, d, cs=(0.5, 0.7, 0.9), customers=400), "exp_time_vs_k": lambda s, d: X.loss_vs_k(s, d, ks=(5, 50)).select("method", "k", "n_events", "seconds", "alignments"),
-        "exp_grid_len_qi": lambda s, d: X.grid(s, d, customers=200), "exp_block_ablation": X.block_ablation, "exp_variant_ablation": X.variants, "exp_scale_blocked": X.scale_blocked,
-        "exp_long_sequences": X.long_sequences, "exp_user_day": X.user_day, "exp_conversations": X.conversations, "exp_replicates": lambda s, d: X.replicates(s, d, ks=(5, 20), customers=100, n=10),
+        "exp_loss_vs_k": lambda s, d: X.loss_vs_k(s, d, ks=(5, 20, 50)), "exp_loss_vs_c": lambda s, d: X.loss_vs_c(s, d, cs=(0.5, 0.7, 0.9)), "exp_time_vs_k": lambda s, d: X.loss_vs_k(s, d, ks=(5, 50), together=1).select("method", "k", "n_events", "seconds", "alignments"),
+        "exp_grid_len_qi": X.grid, "exp_block_ablation": X.block_ablation, "exp_variant_ablation": X.variants, "exp_scale_blocked": X.scale_blocked,
+        "exp_long_sequences": X.long_sequences, "exp_user_day": X.user_day, "exp_conversations": X.conversations, "exp_replicates": lambda s, d: X.replicates(s, d, ks=(5, 20)),
     }
 
 
@@ -415,12 +417,18 @@ def _pair_cost(a: str, b: str, w: int) -> str:
     return " + ".join(f"({_meet(q.taxonomy, f'{a}.{q.name}', f'{b}.{q.name}')} - 1) * {w * (UNIT // q.taxonomy.n_leaves)}" for q in SPEC3.qis)
 
 
+def _pairs_sql() -> str:
+    """WITH entries up to pairs: consecutive orders of every customer, with their numbers of events."""
+    return f"""{W.ship_sql(sid='o_orderkey')}, len AS (SELECT sid, count(*) AS n FROM ev GROUP BY sid),
+nxt AS (SELECT sid, lead(sid) OVER (PARTITION BY o_custkey ORDER BY sid) AS sid_y FROM len JOIN orders ON sid = o_orderkey),
+pairs AS (SELECT p.sid, p.sid_y, a.n, b.n AS m FROM nxt p JOIN len a ON p.sid = a.sid JOIN len b ON p.sid_y = b.sid)"""
+
+
 def _align_sql(wx: int, wy: int, suppress: str = "root", tail: str = "SELECT sid, sid_y, cells[len(cells)] AS units FROM dp WHERE i = n", head: str = "") -> str:
     """Row by row: a recursive table whose state is one row of the cost table as a list."""
     gone = sum(align.drop_cost([q.taxonomy for q in SPEC3.qis], suppress))
-    return f"""WITH RECURSIVE {W.ship_sql(5, SMALL)}, len AS (SELECT sid, count(*) AS n FROM ev GROUP BY sid),
-pairs AS (SELECT a.sid, b.sid AS sid_y, a.n, b.n AS m FROM len a JOIN len b ON a.sid < b.sid),
-cost AS (SELECT x.sid, y.sid AS sid_y, x.pos + 1 AS i, list(CAST({_pair_cost('x', 'y', wx + wy)} AS BIGINT) ORDER BY y.pos) AS c FROM ev x JOIN ev y ON x.sid < y.sid GROUP BY ALL),
+    return f"""WITH RECURSIVE {_pairs_sql()},
+cost AS (SELECT p.sid, p.sid_y, x.pos + 1 AS i, list(CAST({_pair_cost('x', 'y', wx + wy)} AS BIGINT) ORDER BY y.pos) AS c FROM pairs p JOIN ev x ON x.sid = p.sid JOIN ev y ON y.sid = p.sid_y GROUP BY ALL),
 dp AS (SELECT sid, sid_y, n, m, CAST(0 AS BIGINT) AS i, list_transform(range(0, m + 1), lambda j: CAST(j * {gone * wy} AS BIGINT)) AS cells FROM pairs
 UNION ALL SELECT d.sid, d.sid_y, d.n, d.m, d.i + 1, list_reduce(list_prepend(CAST([d.cells[1] + {gone * wx}] AS BIGINT[]), list_transform(range(1, d.m + 1), lambda j: [CAST(j AS BIGINT), k.c[j]])),
 lambda done, kg: list_append(done, least(d.cells[kg[1]] + kg[2], d.cells[kg[1] + 1] + {gone * wx}, done[kg[1]] + {gone * wy}))) FROM dp d JOIN cost k ON k.sid = d.sid AND k.sid_y = d.sid_y AND k.i = d.i + 1 WHERE d.i < d.n){head}
@@ -428,7 +436,7 @@ lambda done, kg: list_append(done, least(d.cells[kg[1]] + kg[2], d.cells[kg[1] +
 
 
 def oracle_sql() -> dict[str, str]:
-    ev = f"WITH {W.ship_sql()}"
+    ev, by_order = f"WITH {W.ship_sql()}", f"WITH {W.ship_sql(sid='o_orderkey')}"
     high = "sens IN ('PROMO/R')"
     levels = dict(zip(("gap", "qty", "geo"), LEVELS))
     event_units = " + ".join(f"({_leaves(q.taxonomy, q.name, levels[q.name])} - 1) * {UNIT // q.taxonomy.n_leaves}" for q in SPEC3.qis)
@@ -437,25 +445,23 @@ def oracle_sql() -> dict[str, str]:
     gap_loss = " UNION ALL ".join(f"SELECT leaf, CAST({lv} AS BIGINT) AS lvl, CAST(({_leaves(W.GAP, 'leaf', lv)} - 1) * {UNIT // 366} AS BIGINT) AS units FROM l" for lv in range(W.GAP.height + 1))
     parts = " UNION ALL ".join(f"SELECT '{q.name}' AS qi, CAST({levels[q.name]} AS BIGINT) AS level, CAST(({_leaves(q.taxonomy, q.name, levels[q.name])} - 1) * {UNIT // q.taxonomy.n_leaves} AS BIGINT) AS units FROM ev" for q in SPEC3.qis)
     nodes = f"{_node(W.GAP, 'gap', COARSE[0])} AS gap_node, {_node(W.QTY, 'qty', COARSE[1])} AS qty_node, {_node(W.GEO, 'geo', COARSE[2])} AS geo_node"
-    fd = f"""{ev}, g AS (SELECT sid, pos, {nodes}, sens FROM ev), s AS (SELECT sid, string_agg(pos || ',' || gap_node || ',' || qty_node || ',' || geo_node, ';' ORDER BY pos) AS sig, max(CASE WHEN {high} THEN 1 ELSE 0 END) AS h FROM g GROUP BY sid),
+    fd = f"""{by_order}, g AS (SELECT sid, pos, {nodes}, sens FROM ev), s AS (SELECT sid, string_agg(pos || ',' || gap_node || ',' || qty_node || ',' || geo_node, ';' ORDER BY pos) AS sig, max(CASE WHEN {high} THEN 1 ELSE 0 END) AS h FROM g GROUP BY sid),
 a AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig), ok AS (SELECT * FROM a WHERE size >= 5 AND n_high <= 0.7 * size + 1e-9)"""
     first = "(SELECT min(pos) FROM ev f WHERE f.sid = p.sid AND f.geo % 5 = 2 AND f.qty >= 25)"
     hit = f"hit AS (SELECT sid FROM (SELECT DISTINCT sid FROM ev) p WHERE EXISTS (SELECT 1 FROM ev l WHERE l.sid = p.sid AND l.gap > 90 AND l.pos > {first}))"
     loose = "hit AS (SELECT sid FROM ev GROUP BY sid HAVING bool_or(geo % 5 = 2 AND qty >= 25) AND bool_or(gap > 90))"
     told = f"SELECT count(*) AS n_match, count(*) FILTER (h) AS n_high, round(count(*) FILTER (h) / count(*), 9) AS share FROM (SELECT sid, bool_or({high}) AS h FROM ev WHERE sid IN (SELECT sid FROM hit) GROUP BY sid)"
     known = f"k AS (SELECT DISTINCT sid, unnest(['qty=' || {_node(W.QTY, 'qty', 1)}, 'geo=' || {_node(W.GEO, 'geo', 1)}]) AS v FROM ev)"
-    tri = f"{W.ship_sql(5, 12)}"
     per_qi = ", ".join(f"CAST(({_meet(q.taxonomy, f'x.{q.name}', f'y.{q.name}')} - 1) * {2 * (UNIT // q.taxonomy.n_leaves)} AS BIGINT) AS {q.name}" for q in SPEC3.qis)
     gone = sum(align.drop_cost([q.taxonomy for q in SPEC3.qis]))
-    shorter = "least(a.n, b.n)"
-    totals = f"WITH {W.ship_sql(5, 300)} SELECT count(DISTINCT sid) AS n_sequences, count(*) AS n_events, CAST(0 AS BIGINT) AS n_failed, CAST(0 AS BIGINT) AS unit_gap FROM ev"
+    totals = f"{by_order} SELECT count(DISTINCT sid) AS n_sequences, count(*) AS n_events, CAST(0 AS BIGINT) AS n_failed, CAST(0 AS BIGINT) AS unit_gap FROM ev"
     nearest = " ORDER BY units, sid, sid_y LIMIT 1"
     done = "SELECT sid, sid_y, cells[len(cells)] AS units FROM dp WHERE i = n"
     return {
         "seq_assemble": f"{ev} SELECT sid, pos, gap, qty, geo, sens, {high} AS is_high FROM ev",
         "seq_lengths": f"{ev} SELECT n AS n_events, count(*) AS sequences FROM (SELECT count(*) AS n FROM ev GROUP BY sid) GROUP BY n",
         "seq_thin_grid": grid,
-        "seq_gap_in_year": f"WITH {W.ship_sql(10)} SELECT sid, CAST(pos AS BIGINT) AS pos, CAST(gap AS BIGINT) AS gap FROM ev",
+        "seq_gap_in_year": f"{ev} SELECT sid, CAST(pos AS BIGINT) AS pos, CAST(gap AS BIGINT) AS gap FROM ev",
         "tax_leaf_counts": "SELECT CAST(min(n_nationkey) AS BIGINT) AS node, count(*) AS n_leaves FROM nation GROUP BY n_regionkey",
         "tax_ancestors": f"WITH l AS (SELECT unnest(range(0, 50)) AS leaf), a AS ({anc}) SELECT a.leaf, a.lvl, a.node, b.lo, b.hi, b.n_leaves FROM a JOIN (SELECT lvl, node, min(leaf) AS lo, max(leaf) + 1 AS hi, count(*) AS n_leaves FROM a GROUP BY lvl, node) b ON a.lvl = b.lvl AND a.node = b.node",
         "tax_encode": f"{ev} SELECT CAST(m AS BIGINT) AS region_node, count(*) AS n FROM ev JOIN nation n ON geo = n.n_nationkey JOIN (SELECT n_regionkey, min(n_nationkey) AS m FROM nation GROUP BY 1) r ON n.n_regionkey = r.n_regionkey GROUP BY 1",
@@ -469,22 +475,22 @@ a AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig), ok AS
         "align_cost_pairs": _align_sql(1, 1), "align_cost_weighted": _align_sql(3, 1), "align_cost_unit": _align_sql(1, 1, "unit"),
         "udf_align_cost": _align_sql(1, 1), "udf_median_loss": f"{ev} SELECT geo % 5 AS region, median({event_units}) AS median_units FROM ev GROUP BY 1",
         "udtf_ancestors": f"WITH l AS (SELECT unnest(range(0, 50)) AS leaf), a AS ({anc}) SELECT leaf, lvl, node, count(*) OVER (PARTITION BY lvl, node) AS n_leaves FROM a",
-        "align_cost_per_qi": f"WITH {tri} SELECT x.sid, y.sid AS sid_y, CAST(x.pos AS BIGINT) AS i, CAST(y.pos AS BIGINT) AS j, {per_qi} FROM ev x JOIN ev y ON x.sid < y.sid",
-        "positional_cost_pairs": f"WITH {W.ship_sql(5, SMALL)}, len AS (SELECT sid, count(*) AS n FROM ev GROUP BY sid), m AS (SELECT x.sid, y.sid AS sid_y, sum({_pair_cost('x', 'y', 2)}) AS u FROM ev x JOIN ev y ON x.sid < y.sid AND x.pos = y.pos GROUP BY ALL) SELECT a.sid, b.sid AS sid_y, CAST(u + (greatest(a.n, b.n) - {shorter}) * {gone} AS BIGINT) AS units FROM len a JOIN len b ON a.sid < b.sid JOIN m ON m.sid = a.sid AND m.sid_y = b.sid",
-        "positional_random_keep": f"{ev} SELECT sid, CAST(pos AS BIGINT) AS pos, row_number() OVER (PARTITION BY sid ORDER BY {align.random_rank(1, 0) and '(42 * 7919 + sid % 1000003 * 104729 + CAST(pos AS BIGINT) * 1299709) % 1000003'}, pos) AS place FROM ev",
+        "align_cost_per_qi": f"WITH {_pairs_sql()} SELECT p.sid, p.sid_y, CAST(x.pos AS BIGINT) AS i, CAST(y.pos AS BIGINT) AS j, {per_qi} FROM pairs p JOIN ev x ON x.sid = p.sid JOIN ev y ON y.sid = p.sid_y",
+        "positional_cost_pairs": f"WITH {_pairs_sql()}, t AS (SELECT p.sid, p.sid_y, sum({_pair_cost('x', 'y', 2)}) AS u FROM pairs p JOIN ev x ON x.sid = p.sid JOIN ev y ON y.sid = p.sid_y AND x.pos = y.pos GROUP BY ALL) SELECT p.sid, p.sid_y, CAST(u + abs(p.n - p.m) * {gone} AS BIGINT) AS units FROM pairs p JOIN t ON p.sid = t.sid AND p.sid_y = t.sid_y",
+        "positional_random_keep": f"{ev} SELECT sid, CAST(pos AS BIGINT) AS pos, row_number() OVER (PARTITION BY sid ORDER BY (42 * 7919 + sid % 1000003 * 104729 + CAST(pos AS BIGINT) * 1299709) % 1000003, pos) AS place FROM ev",
         "nearest_pair": _align_sql(1, 1, tail=done + nearest),
         "nearest_confident_pair": _align_sql(1, 1, head=f", h AS (SELECT sid, max(CASE WHEN {high} THEN 1 ELSE 0 END) AS h FROM ev GROUP BY sid)", tail=f"SELECT u.sid, u.sid_y, u.units FROM ({done}) u JOIN h a ON u.sid = a.sid JOIN h b ON u.sid_y = b.sid WHERE a.h + b.h <= 1 ORDER BY u.units, u.sid, u.sid_y LIMIT 1"),
         "full_domain_release": f"{fd} SELECT sid, CAST(pos AS BIGINT) AS pos, CAST(gap_node AS BIGINT) AS gap_node, CAST(qty_node AS BIGINT) AS qty_node, CAST(geo_node AS BIGINT) AS geo_node, sens FROM g WHERE sid IN (SELECT sid FROM s JOIN ok USING (sig))",
         "full_domain_audit": f"{fd} SELECT count(*) AS n_groups, CAST(coalesce(sum(size), 0) AS BIGINT) AS n_sequences, min(size) AS k_achieved, max(round(n_high / size, 9)) AS conf_max, CAST(0 AS BIGINT) AS n_failed FROM ok",
-        "audit_raw": f"{ev}, s AS (SELECT sid, string_agg(pos || ',' || gap || ',' || qty || ',' || geo, ';' ORDER BY pos) AS sig, max(CASE WHEN {high} THEN 1 ELSE 0 END) AS h FROM ev GROUP BY sid), g AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig) SELECT size, count(*) AS n_groups, CAST(sum(n_high) AS BIGINT) AS n_high FROM g GROUP BY size",
+        "audit_raw": f"{by_order}, s AS (SELECT sid, string_agg(pos || ',' || gap || ',' || qty || ',' || geo, ';' ORDER BY pos) AS sig, max(CASE WHEN {high} THEN 1 ELSE 0 END) AS h FROM ev GROUP BY sid), g AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig) SELECT size, count(*) AS n_groups, CAST(sum(n_high) AS BIGINT) AS n_high FROM g GROUP BY size",
         "omega_share": f"{ev}, s AS (SELECT sid, bool_or({high}) AS h FROM ev GROUP BY sid) SELECT count(*) AS n_sequences, count(*) FILTER (h) AS n_high, round(count(*) FILTER (h) / count(*), 9) AS share FROM s",
         "omega_share_per_value": f"{ev} SELECT sens, count(DISTINCT sid) AS n_sequences, round(count(DISTINCT sid) / (SELECT count(DISTINCT sid) FROM ev), 9) AS share FROM ev GROUP BY sens",
         "attack_identity": f"{ev}, {hit} SELECT sid FROM hit", "attack_attribute": f"{ev}, {hit} {told}", "attack_unordered": f"{ev}, {loose} {told}",
         "attack_bounded_p1": f"{ev}, {known} SELECT v AS values, count(*) AS n_sequences FROM k GROUP BY v",
         "attack_bounded_p2": f"{ev}, {known} SELECT a.v || '&' || b.v AS values, count(*) AS n_sequences FROM k a JOIN k b ON a.sid = b.sid AND a.v < b.v GROUP BY 1",
-        "align_bruteforce_gap": f"WITH {W.ship_sql(5, 30)}, len AS (SELECT sid FROM ev GROUP BY sid HAVING count(*) <= 5) SELECT a.sid, b.sid AS sid_y, CAST(0 AS BIGINT) AS gap_columns, CAST(0 AS BIGINT) AS gap_batch, CAST(0 AS BIGINT) AS gap_exhaustive FROM len a JOIN len b ON a.sid < b.sid",
+        "align_bruteforce_gap": f"WITH {_pairs_sql()} SELECT sid, sid_y, CAST(0 AS BIGINT) AS gap_columns, CAST(0 AS BIGINT) AS gap_batch, CAST(0 AS BIGINT) AS gap_exhaustive FROM pairs WHERE n <= {EXHAUSTIVE} AND m <= {EXHAUSTIVE}",
         "anonymize_aligned_summary": totals, "anonymize_positional_summary": totals,
-        "release_sensitive_preserved": f"WITH {W.ship_sql(5, 300)} SELECT CAST(0 AS BIGINT) AS n_changed, CAST(0 AS BIGINT) AS n_repeated, CAST(0 AS BIGINT) AS n_twice, count(DISTINCT sid) AS n_sequences FROM ev",
+        "release_sensitive_preserved": f"{by_order} SELECT CAST(0 AS BIGINT) AS n_changed, CAST(0 AS BIGINT) AS n_repeated, CAST(0 AS BIGINT) AS n_twice, count(DISTINCT sid) AS n_sequences FROM ev",
         "release_attack_safe": "SELECT CAST(0 AS BIGINT) AS n_small, CAST(0 AS BIGINT) AS n_exposed",
         "example_audit": "SELECT * FROM (VALUES ('raw', 2::BIGINT, 0.5::DOUBLE, 9::BIGINT, 1::BIGINT, 1.0::DOUBLE, false), ('raw', 3, 0.5, 9, 1, 1.0, false), ('raw', 2, 0.49, 9, 1, 1.0, false), ('published', 2, 0.5, 5, 2, 0.5, true), ('published', 3, 0.5, 5, 2, 0.5, false), ('published', 2, 0.49, 5, 2, 0.5, false)) t(table_name, k, c, n_groups, k_achieved, conf_max, holds)",
         "example_attack_identity": "SELECT * FROM (VALUES ('raw', 1::BIGINT, 1::BIGINT, 1.0::DOUBLE), ('published', 2, 1, 0.5)) t(table_name, n_match, n_high, share)",

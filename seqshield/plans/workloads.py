@@ -114,9 +114,8 @@ def generated(spark: SparkSession, n: int, mean_events: int, seed: int = 42) ->
     return e.select("sid", "pos", value(1, 366).alias("gap"), value(2, 50).alias("qty"), value(3, 25).alias("geo"), value(4, 7).alias("year"), F.when(value(5, 20) == 0, "PROMO/R").otherwise("STANDARD/N").alias("sens"))
 
 
-def ship_sql(mean: int = 5, customers: int = 1000, sid: str = "o_custkey") -> str:
-    """DuckDB text of cust_ship as WITH entries raw and ev."""
-    keep = f"o_custkey < {customers} AND l_partkey % 40 < {mean}" if sid == "o_custkey" else "true"
+def ship_sql(keep: str = "true", sid: str = "o_custkey") -> str:
+    """DuckDB text of ship_lines() as WITH entries raw and ev."""
     order = ", ".join(SHIP_ORDER)
     return f"""raw AS (SELECT {sid} AS sid, l.*, s_nationkey, p_type FROM lineitem l JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey JOIN part ON l_partkey = p_partkey WHERE {keep}),
 ev AS (SELECT sid, CAST(row_number() OVER (PARTITION BY sid ORDER BY {order}) - 1 AS INT) AS pos, CAST(date_diff('day', min(l_shipdate) OVER (PARTITION BY sid, year(l_shipdate)), l_shipdate) AS INT) AS gap,
