@@ -24,9 +24,9 @@ def event_loss(qis: Sequence[QI], levels: Sequence[Column], unit: int | None = N
     return sum(parts[1:], parts[0])
 
 
-def suppressed_loss(qis: Sequence[QI], suppress_cost: str = "root") -> int:
+def suppressed_loss(qis: Sequence[QI], suppress_cost: str = "root", weights: Sequence[int] = ()) -> int:
     """Units lost by one event that goes."""
-    return sum(drop_cost([q.taxonomy for q in qis], suppress_cost))
+    return sum(w * c for w, c in zip(weights or [1] * len(qis), drop_cost([q.taxonomy for q in qis], suppress_cost)))
 
 
 def sequence_loss(events: DataFrame, loss: str = "units") -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
@@ -57,7 +57,9 @@ class PrivacyParams:
     """(k, c) and the choices that the model leaves open.
 
     omega None: no value is highly sensitive; 'all': every value is. confidence 'any' counts sequences
-    with at least one highly sensitive value, 'per_value' takes the largest share of a single one.
+    with at least one highly sensitive value, 'per_value' takes the largest share of a single one (in
+    audits; clustering keeps to 'any', which is the stricter). weights price each quasi-identifier's loss
+    by a whole number, for tasks that need some of them more than others.
     """
 
     k: int
@@ -70,13 +72,15 @@ class PrivacyParams:
     prefer_confident: bool = True
     method: str = "aligned"
     seed: int = 42
-    weights: tuple[float, ...] = field(default=())
+    weights: tuple[int, ...] = ()
 
     def __post_init__(self):
         if self.k < 2:
             raise ValueError("k must be at least 2")
         if not 0 < self.c <= 1:
             raise ValueError("c must lie in (0, 1]")
+        if any(w < 1 or w != int(w) for w in self.weights):
+            raise ValueError("weights must be positive whole numbers")
         for name, allowed in (("confidence", ("any", "per_value")), ("linkage", ("increment", "literal")), ("suppress_cost", ("root", "unit")), ("method", ("aligned", "positional", "full_domain"))):
             if getattr(self, name) not in allowed:
                 raise ValueError(f"{name} must be one of {', '.join(allowed)}")

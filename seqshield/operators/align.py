@@ -95,6 +95,7 @@ class Kernel:
         self.weighted = weighted
         self.lost = [s * d.leaves for s, d in zip(self.scale, dense)]
         self.root = [s * (d.tax.n_leaves + self.extra) for s, d in zip(self.scale, dense)]
+        self.joint = [lost[d.meet] for lost, d in zip(self.lost, dense)]
 
     def drops(self, reps: np.ndarray) -> np.ndarray:
         """Units lost when an event goes, for each event."""
@@ -103,9 +104,9 @@ class Kernel:
     def pairs(self, x: np.ndarray, y: np.ndarray, wx, wy, split: bool = False):
         """Units lost when events x and y take their common ancestors; x and y broadcast against each other."""
         out = []
-        for q, d in enumerate(self.dense):
+        for q, joint in enumerate(self.joint):
             a, b = x[..., q], y[..., q]
-            up = self.lost[q][d.meet[a, b]]
+            up = joint[a, b]
             out.append(wx * (up - self.lost[q][a]) + wy * (up - self.lost[q][b]))
         return out if split else sum(out)
 
@@ -129,8 +130,12 @@ class Kernel:
         np.cumsum(drop_y, axis=1, out=chain[:, 1:])
         row = chain.copy()
         drop_x = self.drops(x) * wx[0]
+        columns, both = [np.ascontiguousarray(y[..., q]) for q in range(len(self.dense))], wx[0] + wy[:, None]
+        own_y = sum(lost[c] for lost, c in zip(self.lost, columns)) * wy[:, None]
         for i in range(len(x)):
-            match = self.pairs(x[i][None, None, :], y, wx[0], wy[:, None])
+            # one row of each table of common ancestors, as the left event is the same for all
+            up = sum(joint[a].take(c) for joint, a, c in zip(self.joint, x[i], columns))
+            match = up * both - own_y - wx[0] * sum(int(lost[a]) for lost, a in zip(self.lost, x[i]))
             new = row + drop_x[i]
             np.minimum(new[:, 1:], row[:, :-1] + match, out=new[:, 1:])
             row = chain + np.minimum.accumulate(new - chain, axis=1)

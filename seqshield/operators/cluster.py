@@ -13,7 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqshield.functions.taxonomy import Dense
@@ -61,6 +61,10 @@ class Block:
         self.reps = np.zeros((self.n, self.width, len(kernel.dense)), np.int32)
         for i, c in enumerate(self.clusters):
             self.reps[i, : len(c.rep)] = c.rep
+        self.place = np.zeros((self.n, self.width), np.int64)
+        if params.method == "positional":
+            for i in range(self.n):
+                self._order(i)
         self.far = np.iinfo(np.int64).max
         self.cost = np.full((self.n, self.n), self.far, np.int64)
 
@@ -69,7 +73,7 @@ class Block:
         self.alignments += len(others)
         me, rep = self.clusters[i], self.clusters[i].rep
         if self.params.method == "positional":
-            out = np.array([self._positional(i, int(j))[0] for j in others], np.int64) if len(others) < 8 else self._positional_many(i, others)
+            out = self._positional_many(i, others) if len(others) else np.zeros(0, np.int64)
         else:
             width = max(1, int(self.length[others].max())) if len(others) else 1
             out = self.kernel.costs(rep, me.size, self.reps[others, :width], self.length[others], self.size[others])
@@ -83,31 +87,33 @@ class Block:
         return self.kernel.price(a.rep, a.size, b.rep, b.size, kx, ky), kx, ky
 
     def _positional_many(self, i: int, others: np.ndarray) -> np.ndarray:
-        """As _positional() for many others: one vector pass for each of their lengths."""
-        me, out = self.clusters[i], np.zeros(len(others), np.int64)
-        l = len(me.rep)
-        all_x = self.kernel.drops(me.rep) * me.size
-        for t in np.unique(self.length[others]):
-            at = np.flatnonzero(self.length[others] == t)
-            js, m = others[at], min(l, int(t))
-            y, w = self.reps[js, :t], self.size[js]
-            kx = np.arange(l)
-            if l > t:
-                kx, _ = positional_kept(me.cid, l, 0, int(t), self.params.seed)
-            if t > l:
-                cids = np.array([self.clusters[j].cid for j in js])
-                rank = random_rank(cids[:, None], np.arange(t)[None, :], self.params.seed) * (int(t) + 1) + np.arange(t)
-                keep = np.sort(np.argsort(rank, axis=1, kind="stable")[:, t - m :], axis=1)
-            else:
-                keep = np.broadcast_to(np.arange(t), (len(js), int(t)))
-            lost_y = self.kernel.drops(y)
-            inside = np.take_along_axis(lost_y, keep, axis=1).sum(axis=1)
-            total = (lost_y.sum(axis=1) - inside) * w + all_x.sum() - all_x[kx].sum()
-            if m:
-                paired = np.take_along_axis(y, keep[:, :, None], axis=1)
-                total = total + self.kernel.pairs(me.rep[kx][None, :, :], paired, me.size, w[:, None]).sum(axis=1)
-            out[at] = total
-        return out
+        """As _positional() for many others at once."""
+        me = self.clusters[i]
+        l, t, w = len(me.rep), self.length[others], self.size[others]
+        m, width = np.minimum(l, t), max(1, int(t.max()))
+        at = np.arange(width)
+        inside = at < t[:, None]
+        y = self.reps[others, :width]
+        stays = inside & (self.place[others, :width] >= (t - m)[:, None])
+        lost_y = ((self.kernel.drops(y) * (inside & ~stays)).sum(axis=1)) * w
+        own = self.kernel.drops(me.rep) * me.size
+        kept = [np.flatnonzero(self.place[i, :l] >= l - n) for n in range(l + 1)]
+        lost_x = own.sum() - np.array([own[k].sum() for k in kept])[m]
+        span = min(l, width)
+        if not span:
+            return lost_x + lost_y
+        table = np.zeros((l + 1, l), np.int64)
+        for n, k in enumerate(kept):
+            table[n, :n] = k
+        keep = np.argsort(~stays, axis=1, kind="stable")[:, :span]
+        paired = self.kernel.pairs(me.rep[table[m][:, :span]], np.take_along_axis(y, keep[:, :, None], axis=1), me.size, w[:, None])
+        return (paired * (np.arange(span) < m[:, None])).sum(axis=1) + lost_x + lost_y
+
+    def _order(self, i: int) -> None:
+        """The places of a cluster's events in its random order; those of the first places go first."""
+        c = self.clusters[i]
+        pos = np.arange(len(c.rep))
+        self.place[i, np.lexsort((pos, random_rank(c.cid, pos, self.params.seed)))] = pos
 
     def plan(self, i: int, j: int) -> tuple[int, np.ndarray, np.ndarray]:
         if self.params.method == "positional":
@@ -185,6 +191,8 @@ class Block:
         self.clusters[i] = merged
         self.size[i], self.n_high[i], self.length[i] = merged.size, merged.n_high, len(rep)
         self.reps[i, : len(rep)] = rep
+        if self.params.method == "positional":
+            self._order(i)
         self.active[j] = False
         self.active[i] = not self.meets(i)
 
@@ -213,7 +221,7 @@ def _read(pdf: pd.DataFrame, n_qi: int) -> list[Cluster]:
 
 def run_block(pdf: pd.DataFrame, dense: Sequence[Dense], params: PrivacyParams, last: bool) -> pd.DataFrame:
     """The states of a block's clusters after its merges, frozen ones marked."""
-    kernel = Kernel(dense, params.suppress_cost, params.weighted_dp)
+    kernel = Kernel(dense, params.suppress_cost, params.weighted_dp, params.weights)
     block = Block(_read(pdf, len(dense)), kernel, params, last)
     block.run()
     rows, number = [], int(pdf.block.iloc[0])

@@ -63,11 +63,11 @@ class Release:
 
     def losses(self) -> DataFrame:
         """(sid, units): recomputed from the release, suppressed events and removed sequences at the price of suppression."""
-        unit, gone = units([q.taxonomy for q in self.spec.qis]), suppressed_loss(self.spec.qis, self.params.suppress_cost)
+        unit, gone = units([q.taxonomy for q in self.spec.qis]), suppressed_loss(self.spec.qis, self.params.suppress_cost, self.params.weights)
         cost = F.lit(0).cast("long")
-        for q in self.spec.qis:
+        for q, weight in zip(self.spec.qis, self.params.weights or [1] * len(self.spec.qis)):
             d = q.taxonomy.dense()
-            cost = cost + (F.get(F.array(*[F.lit(int(n)) for n in d.leaves]), F.col(f"{q.name}_node")) - 1) * F.lit(unit // q.taxonomy.n_leaves).cast("long")
+            cost = cost + (F.get(F.array(*[F.lit(int(n)) for n in d.leaves]), F.col(f"{q.name}_node")) - 1) * F.lit(weight * unit // q.taxonomy.n_leaves).cast("long")
         kept = self.map.withColumn("cost", cost).groupBy("sid").agg(F.sum("cost").alias("cost"), F.count("*").alias("n_kept"))
         joined = self.sequences.select("sid", F.size("ev").cast("long").alias("n")).join(kept, "sid", "left")
         return joined.select("sid", (F.coalesce("cost", F.lit(0)) + (F.col("n") - F.coalesce("n_kept", F.lit(0))) * F.lit(gone)).cast("long").alias("units"))

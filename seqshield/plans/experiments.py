@@ -80,7 +80,7 @@ def variants(spark: SparkSession, d: str) -> DataFrame:
     """The choices that the model leaves open, one changed at a time; unweighted alignment prices pair by pair, so 400 customers."""
     df = _ship(spark, d, customers=400)
     base = dict(k=5, c=0.7, omega=W.OMEGA_1)
-    changes = {"base": {}, "literal": {"linkage": "literal"}, "unit": {"suppress_cost": "unit"}, "unweighted": {"weighted_dp": False}, "no preference": {"prefer_confident": False}, "no omega": {"omega": None}, "all": {"omega": "all", "c": 1.0}}
+    changes = {"base": {}, "literal": {"linkage": "literal"}, "unit": {"suppress_cost": "unit"}, "unweighted": {"weighted_dp": False}, "no preference": {"prefer_confident": False}, "no omega": {"omega": None}, "all": {"omega": "all", "c": 1.0}, "weights": {"weights": (1, 3, 2)}}
     rows = [((name, df, W.ship_spec(3), PrivacyParams(**(base | change))), {}) for name, change in changes.items()]
     return results(spark, many([*rows, (("premerge", df, W.ship_spec(2), PrivacyParams(**base)), {"premerge": True})]))
 

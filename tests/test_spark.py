@@ -55,7 +55,7 @@ def ship(spark, data):
 
 
 @pytest.mark.parametrize("how", [{}, {"strategy": "blocked", "block": 40, "most_exact": 40}, {"premerge": True}])
-@pytest.mark.parametrize("params", [PrivacyParams(5, 0.7, W.OMEGA_1), PrivacyParams(3, 0.5, W.OMEGA_2, method="positional"), PrivacyParams(4, 1.0)])
+@pytest.mark.parametrize("params", [PrivacyParams(5, 0.7, W.OMEGA_1), PrivacyParams(3, 0.5, W.OMEGA_2, method="positional"), PrivacyParams(4, 1.0), PrivacyParams(5, 0.7, W.OMEGA_1, weights=(1, 3, 2))])
 def test_releases_hold(spark, ship, how, params):
     r = anonymize(ship, methods.SPEC3, params, **how)
     s = r.stats().first()
