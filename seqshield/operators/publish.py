@@ -18,7 +18,7 @@ from seqshield.sources.io import stage
 
 @dataclass
 class Release:
-    """A finished run; `flat` and `published` can leave the house, `map` and `removed` must not."""
+    """A finished run. Only `published` may leave the house; everything else holds the ids of individuals."""
 
     spec: SequenceSpec
     params: PrivacyParams
