@@ -9,6 +9,10 @@ from pyspark.sql import DataFrame
 from seqshield.functions.taxonomy import Taxonomy
 
 
+#: Between the parts of a value of several sensitive columns: the unit separator.
+PART = "\x1f"
+
+
 @dataclass(frozen=True)
 class QI:
     """A quasi-identifier: a column of leaf codes and its taxonomy."""
@@ -22,18 +26,31 @@ class SequenceSpec:
     """How flat event rows make sequences: an individual, a total order, quasi-identifiers and one sensitive value.
 
     `person` is set where a sequence is finer than a person (an order, a day): audits then also count
-    distinct people.
+    distinct people. Several sensitive columns make one value of name=value parts; omega then lists such
+    parts, and the share of sequences with any of them bounds the share of each.
     """
 
     sid: str
     order_by: tuple[str, ...]
     qis: tuple[QI, ...]
-    sensitive: str
+    sensitive: str | tuple[str, ...]
     person: str | None = None
 
+    @property
+    def sensitive_columns(self) -> tuple[str, ...]:
+        return (self.sensitive,) if isinstance(self.sensitive, str) else self.sensitive
+
+    def sensitive_value(self):
+        """The published sensitive value of an event."""
+        from pyspark.sql import functions as F
+
+        if isinstance(self.sensitive, str):
+            return F.col(self.sensitive)
+        return F.concat_ws(PART, *[F.concat(F.lit(f"{n}="), F.col(n).cast("string")) for n in self.sensitive])
+
     def bind(self, df: DataFrame) -> DataFrame:
         """df, once its columns are known to be there; a null or unknown leaf is found by check_values()."""
-        names = [self.sid, *self.order_by, *(q.name for q in self.qis), self.sensitive, *filter(None, [self.person])]
+        names = [self.sid, *self.order_by, *(q.name for q in self.qis), *self.sensitive_columns, *filter(None, [self.person])]
         missing = [n for n in names if n not in df.columns]
         if missing:
             raise ValueError(f"columns are missing: {', '.join(missing)}")
@@ -93,4 +110,8 @@ class PrivacyParams:
             return F.lit(False)
         if self.omega == "all":
             return column.isNotNull()
-        return F.coalesce(column.isin(*sorted(self.omega)), F.lit(False)) if self.omega else F.lit(False)
+        if not self.omega:
+            return F.lit(False)
+        if any("=" in v for v in self.omega):
+            return F.coalesce(F.arrays_overlap(F.split(column, PART), F.array(*map(F.lit, sorted(self.omega)))), F.lit(False))
+        return F.coalesce(column.isin(*sorted(self.omega)), F.lit(False))

@@ -10,8 +10,8 @@ from seqshield.model import PrivacyParams, SequenceSpec
 
 def to_sequences(df: DataFrame, spec: SequenceSpec, params: PrivacyParams | None = None) -> DataFrame:
     """(sid, ev): one row per individual, events in order; one shuffle by sid, with map-side partial lists."""
-    high = params.is_high(F.col(spec.sensitive)) if params else F.lit(False)
-    event = F.struct(*spec.order_by, *(q.name for q in spec.qis), F.col(spec.sensitive).alias("sens"), high.alias("is_high"))
+    high = params.is_high(spec.sensitive_value()) if params else F.lit(False)
+    event = F.struct(*spec.order_by, *(q.name for q in spec.qis), spec.sensitive_value().alias("sens"), high.alias("is_high"))
     ordered = spec.bind(df).groupBy(F.col(spec.sid).alias("sid")).agg(F.sort_array(F.collect_list(event)).alias("ev"))
     numbered = F.transform("ev", lambda e, i: F.struct(i.cast("int").alias("pos"), *[e[q.name].cast("int").alias(q.name) for q in spec.qis], e["sens"].alias("sens"), e["is_high"].alias("is_high")))
     return ordered.select("sid", numbered.alias("ev"))

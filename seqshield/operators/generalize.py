@@ -14,7 +14,7 @@ from seqshield.operators import privacy
 def generalized(df: DataFrame, spec: SequenceSpec, levels: Sequence[int]) -> DataFrame:
     """(sid, pos, one node per quasi-identifier, sens) at fixed levels."""
     nodes = [q.taxonomy.node(F.col(q.name), level).alias(f"{q.name}_node") for q, level in zip(spec.qis, levels)]
-    return df.select("sid", "pos", *nodes, F.col(spec.sensitive).alias("sens"))
+    return df.select("sid", "pos", *nodes, spec.sensitive_value().alias("sens"))
 
 
 def full_domain(df: DataFrame, spec: SequenceSpec, levels: Sequence[int], params: PrivacyParams) -> DataFrame:

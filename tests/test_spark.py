@@ -106,3 +106,16 @@ def test_sinks(spark, ship, tmp_path):
 def test_published_labels(spark, ship):
     p = anonymize(ship, methods.SPEC3, PrivacyParams(5, 0.7, W.OMEGA_1)).published
     assert p.columns == ["gid", "pos", "gap", "qty", "geo", "sens"] and p.where("geo IS NULL").count() == 0
+
+
+def test_several_sensitive_columns(spark, ship):
+    from seqshield.model import SequenceSpec
+
+    df = ship.withColumn("flag", F.split("sens", "/")[1]).withColumn("kind", F.split("sens", "/")[0])
+    spec = SequenceSpec("sid", ("pos",), methods.SPEC3.qis, ("kind", "flag"))
+    params = PrivacyParams(5, 0.9, frozenset({"kind=PROMO", "flag=A"}))
+    r = anonymize(df, spec, params)
+    assert r.stats().first().n_failed == 0
+    for omega in ({"kind=PROMO"}, {"flag=A"}):
+        each = PrivacyParams(5, 0.9, frozenset(omega))
+        assert privacy.verdict(privacy.audit(r.flat, ["gap_node", "qty_node", "geo_node"], each)).first().n_failed == 0
