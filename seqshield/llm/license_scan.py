@@ -70,9 +70,10 @@ def scan(docs: DataFrame, texts: dict[str, str] | None = None, containment: floa
     width = int(max(r.n_words for r in known) * STRETCH)
     step = max(1, width // 2)
     w = F.col("w")
-    hits = docs.select("doc_id", words(text_or_empty()).alias("w")).select(
-        "doc_id", F.filter(F.transform(F.sequence(F.lit(0), F.size("w") - 1), lambda i: F.struct(i.alias("at"), shingle(w, i).alias("h"))), lambda x: x.h.isin(universe)).alias("hits")
-    ).where(F.size("hits") > 0)
+    # explode() of one array keeps the optimizer from writing the word array into each use of it, and so from splitting a text once a word
+    split = docs.select("doc_id", F.explode(F.array(words(text_or_empty()))).alias("w"))
+    found = F.filter(F.transform(F.sequence(F.lit(0), F.size("w") - 1), lambda i: F.struct(i.alias("at"), shingle(w, i).alias("h"))), lambda x: x.h.isin(universe))
+    hits = split.select("doc_id", F.explode(F.array(found)).alias("hits")).where(F.size("hits") > 0)
     # a hit lies in the windows number at // step and the one before
     placed = hits.withColumn("window", F.explode(F.array_distinct(F.flatten(F.transform("hits", lambda x: F.array((x["at"] / step).cast("int"), (x["at"] / step).cast("int") - 1))))))
     inside = F.filter("hits", lambda x: (x["at"] >= F.col("window") * step) & (x["at"] < F.col("window") * step + width))
