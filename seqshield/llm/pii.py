@@ -1,8 +1,8 @@
 """Personal data: exact patterns, and terms that give away the people behind them.
 
 Patterns find e-mail and IP addresses, card and phone numbers; their values are the protected entities.
-The corpus then says what a term near an entity reveals. With N texts, of which df hold entity or term
-and n hold both near each other, the term reveals PMI = ln(N n / (df_entity df_term)) of the
+The corpus then says what a term in a text with an entity reveals. With N texts, of which df hold entity
+or term and n hold both, the term reveals PMI = ln(N n / (df_entity df_term)) of the
 IC = ln(N / df_entity) that the entity carries. A term whose share PMI / IC passes a threshold discloses
 the entity: past REMOVE it goes, past GENERALISE it is replaced by its kind.
 """
@@ -23,10 +23,10 @@ from pyspark.sql import types as T
 from seqshield.llm.common import row_number_once, stage
 
 KINDS = ("email", "ip", "card", "phone")
-#: Words on each side of an entity whose terms count as near it; shortest term.
-NEAR, LEAST_CHARS = 8, 3
-#: Fewest texts that hold entity and term; shares of the entity's information from which a term is generalised or removed.
-SUPPORT, GENERALISE, REMOVE = 2, 0.90, 0.98
+#: Shortest term.
+LEAST_CHARS = 3
+#: Shares of the entity's information from which a term is generalised or removed.
+GENERALISE, REMOVE = 0.90, 0.98
 #: Terms that a worker counts before it passes them on; bounds its memory.
 HELD = 400_000
 
@@ -86,43 +86,28 @@ def _joined(spans: list[tuple[str, int, int]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
 
 
-def near_terms(text: str, spans: list[tuple[str, int, int]]) -> list[tuple[int, int, list[int], list[int]]]:
-    """(entity, term, starts, ends) for the terms within NEAR words of an entity and outside every entity."""
-    found: dict[tuple[int, int], set[tuple[int, int]]] = {}
-    taken = sorted((a, b) for _, a, b in spans)
-    for kind, a, b in spans:
-        entity = _hash(f"{kind}:{text[a:b].lower()}")
-        before, at = [], a
-        while len(before) < NEAR and at > 0:
-            # the words before, from the right, without reading the whole text
-            end = at
-            while end > 0 and text[end - 1].isspace():
-                end -= 1
-            start = end
-            while start > 0 and not text[start - 1].isspace():
-                start -= 1
-            if start == end:
-                break
-            before.append((start, end))
-            at = start
-        after = []
-        for m in _WORD.finditer(text, b):
-            after.append(m.span())
-            if len(after) == NEAR:
-                break
-        for s, e in before + after:
-            word = text[s:e]
-            core = word.strip(_EDGE)
-            s += len(word) - len(word.lstrip(_EDGE))
-            e = s + len(core)
-            if len(core) >= LEAST_CHARS and not any(x < e and s < y for x, y in taken):
-                found.setdefault((entity, _hash(core.lower())), set()).add((s, e))
-    return [(e, t, [a for a, _ in sorted(at)], [b for _, b in sorted(at)]) for (e, t), at in found.items()]
-
-
-_NEAR = pa.list_(pa.struct([("entity", pa.int64()), ("term", pa.int64()), ("starts", pa.list_(pa.int32())), ("ends", pa.list_(pa.int32()))]))
-_NEAR_TYPE = T.ArrayType(T.StructType([T.StructField("entity", T.LongType()), T.StructField("term", T.LongType()), T.StructField("starts", T.ArrayType(T.IntegerType())), T.StructField("ends", T.ArrayType(T.IntegerType()))]))
-_FOUND = T.StructType([*(T.StructField(f"n_{k}", T.LongType()) for k in KINDS), T.StructField("base", T.StringType()), T.StructField("base_sha256", T.StringType()), T.StructField("near", _NEAR_TYPE)])
+def entities_and_terms(text: str, spans: list[tuple[str, int, int]]) -> tuple[list[int], list[tuple[int, list[int], list[int]]]]:
+    """The distinct entities of a text, and (term, starts, ends) for all its terms outside every entity."""
+    found: dict[int, list[tuple[int, int]]] = {}
+    taken, at, past = sorted((a, b) for _, a, b in spans), 0, 0
+    for m in _WORD.finditer(text):
+        word, (s, e) = m[0], m.span()
+        core = word.strip(_EDGE)
+        s += len(word) - len(word.lstrip(_EDGE))
+        e = s + len(core)
+        # past is the furthest end of the entities that start before the word's end
+        while at < len(taken) and taken[at][0] < e:
+            past = max(past, taken[at][1])
+            at += 1
+        if len(core) >= LEAST_CHARS and past <= s:
+            found.setdefault(_hash(core.lower()), []).append((s, e))
+    entities = {_hash(f"{kind}:{text[a:b].lower()}") for kind, a, b in spans}
+    return sorted(entities), [(t, [a for a, _ in at], [b for _, b in at]) for t, at in found.items()]
+
+
+_TERMS = pa.list_(pa.struct([("term", pa.int64()), ("starts", pa.list_(pa.int32())), ("ends", pa.list_(pa.int32()))]))
+_TERMS_TYPE = T.ArrayType(T.StructType([T.StructField("term", T.LongType()), T.StructField("starts", T.ArrayType(T.IntegerType())), T.StructField("ends", T.ArrayType(T.IntegerType()))]))
+_FOUND = T.StructType([*(T.StructField(f"n_{k}", T.LongType()) for k in KINDS), T.StructField("base", T.StringType()), T.StructField("base_sha256", T.StringType()), T.StructField("entities", T.ArrayType(T.LongType())), T.StructField("terms", _TERMS_TYPE)])
 
 
 @F.arrow_udf(_FOUND)
@@ -132,11 +117,11 @@ def detect(text: pa.Array) -> pa.Array:
         spans = base_spans(t) if t else []
         joined = _joined(spans)
         count = Counter(k for k, _, _ in spans)
-        near = [dict(zip(("entity", "term", "starts", "ends"), x)) for x in near_terms(t, spans)] if spans else []
-        rows.append((*(count[k] for k in KINDS), joined, hashlib.sha256(joined.encode()).hexdigest(), near))
-    kinds = [pa.int64()] * 4 + [pa.string(), pa.string(), _NEAR]
+        held, terms = entities_and_terms(t, spans) if spans else ([], [])
+        rows.append((*(count[k] for k in KINDS), joined, hashlib.sha256(joined.encode()).hexdigest(), held, [dict(zip(("term", "starts", "ends"), x)) for x in terms]))
+    kinds = [pa.int64()] * 4 + [pa.string(), pa.string(), pa.list_(pa.int64()), _TERMS]
     columns = list(zip(*rows)) or [[]] * len(kinds)
-    return pa.StructArray.from_arrays([pa.array(list(c), k) for c, k in zip(columns, kinds)], [*(f"n_{k}" for k in KINDS), "base", "base_sha256", "near"])
+    return pa.StructArray.from_arrays([pa.array(list(c), k) for c, k in zip(columns, kinds)], [*(f"n_{k}" for k in KINDS), "base", "base_sha256", "entities", "terms"])
 
 
 def _frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -162,19 +147,30 @@ def document_frequencies(docs: DataFrame) -> DataFrame:
 
 
 def found_in(docs: DataFrame) -> DataFrame:
-    """Base spans and terms near them, staged: __row, doc_id and the fields of detect()."""
+    """Base spans, entities and the terms of their texts, staged: __row, doc_id and the fields of detect()."""
     return stage(docs.select(row_number_once().alias("__row"), "doc_id", detect("text").alias("m")).select("__row", "doc_id", "m.*"), "found")
 
 
-def disclosing(found: DataFrame, docs: DataFrame, support: int = SUPPORT) -> DataFrame:
-    """(entity, term, share): how much of each entity's information a term reveals, for those past GENERALISE."""
-    near = found.select("__row", F.explode("near").alias("x")).select("__row", "x.entity", "x.term")
-    both = near.groupBy("entity", "term").agg(F.count("*").alias("n")).where(F.col("n") >= support)
-    holders = near.select("__row", "entity").distinct().groupBy("entity").agg(F.count("*").alias("df_entity"))
+def disclosing(found: DataFrame, docs: DataFrame) -> DataFrame:
+    """(__row, term, share): terms of each text that give away an entity in it, past GENERALISE, with the largest share.
+
+    As n is at most df_entity, a share of GENERALISE needs df_term <= df_entity^GENERALISE N^(1 - GENERALISE);
+    terms past that bound are left out before they are paired with entities, which changes no verdict.
+    """
+    held = found.where(F.size("entities") > 0)
+    entity = held.select("__row", F.explode("entities").alias("entity"))
     rows = F.lit(float(found.count()))
-    known = both.join(holders, "entity").join(document_frequencies(docs), "term")
+    limit = F.pow("df_entity", F.lit(GENERALISE)) * F.pow(rows, F.lit(1 - GENERALISE)) * (1 + 1e-9)
+    holders = entity.groupBy("entity").agg(F.count("*").alias("df_entity")).where(F.col("df_entity") < rows).withColumn("limit", limit)
+    entity = stage(entity.join(holders, "entity"), "entities")
+    most = entity.groupBy("__row").agg(F.max("limit").alias("most"))
+    rare = document_frequencies(docs).where(F.col("df") <= F.lit(entity.agg(F.max("limit")).first()[0] or 0.0))
+    term = held.select("__row", F.explode("terms.term").alias("term")).join(rare, "term").join(most, "__row").where("df <= most")
+    pair = stage(term.join(entity, "__row").where("df <= limit").select("__row", "entity", "term", "df", "df_entity"), "pairs")
+    both = pair.groupBy("entity", "term", "df", "df_entity").agg(F.count("*").alias("n"))
     pmi, ic = F.log(rows * F.col("n") / (F.col("df_entity") * F.col("df"))), F.log(rows / F.col("df_entity"))
-    return known.where(F.col("df_entity") < rows).select("entity", "term", (pmi / ic).alias("share")).where(F.col("share") >= GENERALISE)
+    told = both.select("entity", "term", (pmi / ic).alias("share")).where(F.col("share") >= GENERALISE)
+    return pair.join(told, ["entity", "term"]).groupBy("__row", "term").agg(F.max("share").alias("share"))
 
 
 def spans(docs: DataFrame) -> DataFrame:
@@ -182,14 +178,13 @@ def spans(docs: DataFrame) -> DataFrame:
 
     spans lists kind:start:end by kind (email, ip, card, phone, then term for generalised and gone for
     removed terms), then by start. Null and empty texts have none; an entity in every text reveals
-    nothing, nor does a term that fewer than SUPPORT texts hold near it; repeated rows count as texts of
-    their own. Other columns are ignored; whole texts are read.
+    nothing; an entity of one text has terms like any other; repeated rows count as texts of their own. Other columns are ignored; whole texts are read.
     """
     found = found_in(docs)
     told = disclosing(found, docs)
-    near = found.where(F.size("near") > 0).select("__row", F.explode("near").alias("x")).select("__row", "x.*")
+    terms = found.where(F.size("entities") > 0).select("__row", F.explode("terms").alias("x")).select("__row", "x.*")
     at = F.arrays_zip("starts", "ends")
-    marked = near.join(told, ["entity", "term"]).select("__row", F.explode(at).alias("p"), "share").groupBy("__row", F.col("p.starts").alias("a"), F.col("p.ends").alias("b")).agg(F.max("share").alias("share"))
+    marked = terms.join(told, ["__row", "term"]).select("__row", F.explode(at).alias("p"), "share").select("__row", F.col("p.starts").alias("a"), F.col("p.ends").alias("b"), "share")
     kind = F.when(F.col("share") >= REMOVE, "gone").otherwise("term")
     shown = F.concat_ws(":", kind, "a", "b")
     listed = marked.groupBy("__row").agg(F.array_sort(F.collect_list(F.struct((kind == "gone").alias("k"), "a", shown.alias("s")))).alias("t"))
