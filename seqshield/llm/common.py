@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -43,3 +45,9 @@ def text_or_empty(name: str = "text") -> Column:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def pieces(column: pa.Array, rows: int = 256) -> Iterator[str | None]:
+    """A column's values as Python objects, a few at a time, so a batch is never held twice."""
+    for at in range(0, len(column), rows):
+        yield from column.slice(at, rows).to_pylist()
