@@ -1,10 +1,12 @@
 """Quality by importance resampling.
 
 Two generative models over hashed word n-grams, one of the target text (documents labelled good and not
-toxic) and one of the raw text (all documents), give each document the logarithm of the ratio of its
-probabilities. Documents are resampled without replacement: keys of log ratio plus Gumbel noise, of which
-the largest k stay. A bucket of n-grams counts only if its target count differs from what the raw text
-predicts by more than chance allows; other buckets add no noise of their own.
+toxic) and one of the raw text (all documents), give each document the ratio of its probabilities. The log
+ratio of a bucket is smoothed by PSEUDO n-grams and shrunk towards the level that clean text shares by how
+little its count differs from that level in standard errors; it keeps either sign and has no bound. As sums
+of log ratios grow with the text, a document's log weight is their mean times LENGTH, so it is that of a
+text of LENGTH n-grams. Documents are resampled without replacement: keys of log weight plus Gumbel noise, of
+which the largest k stay.
 """
 
 from __future__ import annotations
@@ -23,11 +25,10 @@ from seqshield.llm.common import stage
 #: Buckets of unigrams and of bigrams; at most so many labelled rows, by hash of the id, fit the target model.
 ONES, TWOS, LABELLED = 1 << 18, 1 << 15, 20_000
 BUCKETS = ONES + TWOS
-#: A bucket counts if even the upper bound, at so many standard deviations, of its number of target texts
-#: is below the expected number by this factor. Weight of the raw model in the smoothed target.
-DEVIATIONS, FACTOR, PRIOR = 3.0, 2.0, 0.02
-#: Log weight from which a text counts as target text; the number of such texts is the default k.
-LIKE_TARGET = -5.0
+#: Pseudo-count of the smoothed ratio; standard errors below which a bucket says nothing; n-grams of a standard text.
+PSEUDO, ERRORS, LENGTH = 5.0, 2.0, 300
+#: By default k is the number of documents at the share of labelled rows as likely as all but this part of the target's.
+LOST = 0.01
 #: Key ranges and rows of the last range in the search for the k-th largest key.
 RANGES, LAST = 1000, 50_000
 
@@ -43,60 +44,62 @@ def ngrams(block: B.Block) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """N-grams (raw, target) and texts holding them (raw_texts, target_texts) by bucket, of columns text and good (null: not in the target)."""
-    sums = np.zeros((4, BUCKETS), np.int64)
+    """N-grams (raw, target) by bucket, of columns text and good (null: not in the target)."""
+    sums = np.zeros((2, BUCKETS), np.int64)
     for batch in batches:
         good = np.array([bool(g) for g in batch.column(1).to_pylist()], bool)
         at = 0
         for block in B.blocks(batch.column(0)):
             bucket, owner = ngrams(block)
-            own = good[at : at + block.n]
-            once = np.unique(owner * BUCKETS + bucket)
-            for row, (bs, os) in ((0, (bucket, owner)), (2, (once % BUCKETS, once // BUCKETS))):
-                sums[row] += np.bincount(bs, minlength=BUCKETS)
-                sums[row + 1] += np.bincount(bs[own[os]], minlength=BUCKETS)
+            sums[0] += np.bincount(bucket, minlength=BUCKETS)
+            sums[1] += np.bincount(bucket[good[at : at + block.n][owner]], minlength=BUCKETS)
             at += block.n
     full = np.flatnonzero(sums[0])
     yield pa.RecordBatch.from_arrays([pa.array(full), *(pa.array(x[full]) for x in sums)], ["bucket", *NAMES])
 
 
-NAMES = ("raw", "target", "raw_texts", "target_texts")
+NAMES = ("raw", "target")
 
 
-def log_ratios(raw: np.ndarray, target: np.ndarray, raw_texts: np.ndarray, target_texts: np.ndarray, share: float) -> np.ndarray:
-    """Log of the target's over the raw probability of each bucket that the target avoids; 0 for the others. share: target texts of all."""
+def log_ratios(raw: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """Log of the target's over the raw probability of each bucket, relative to the target's median n-gram."""
     out = np.zeros(BUCKETS, np.float32)
-    expected = raw_texts * share
-    upper = target_texts + DEVIATIONS * np.sqrt(target_texts + DEVIATIONS**2 / 4) + DEVIATIONS**2 / 2
-    rare = upper * FACTOR < expected
     for half in (slice(0, ONES), slice(ONES, BUCKETS)):
         r, t = raw[half].astype(float), target[half].astype(float)
         if t.sum():
-            p = (r + 0.5) / (r.sum() + 0.5 * len(r))
-            q = (t + PRIOR * p * t.sum()) / (t.sum() * (1 + PRIOR))
-            out[half] = np.where(rare[half], np.minimum(np.log(q / p), 0), 0)
+            expected = r / r.sum() * t.sum()
+            plain = np.log((t + PSEUDO) / (expected + PSEUDO))
+            order = np.argsort(plain, kind="stable")
+            held = np.cumsum(t[order])
+            level = np.exp(plain[order[np.searchsorted(held, held[-1] / 2)]])
+            expected *= level
+            errors = (t - expected) ** 2 / np.maximum(expected, 1)
+            out[half] = np.log((t + PSEUDO) / (expected + PSEUDO)) * np.maximum(0, 1 - ERRORS**2 / np.maximum(errors, 1e-9))
     return out
 
 
+def _labelled(labels: DataFrame) -> DataFrame:
+    """(doc_id, good) of at most LABELLED labelled rows; of several labels for one id the worst counts."""
+    known = labels.where("doc_id IS NOT NULL AND quality IS NOT NULL").select("doc_id", "quality", "toxic").orderBy(F.xxhash64("doc_id"), "doc_id").limit(LABELLED)
+    return known.groupBy("doc_id").agg(F.min(((F.col("quality") == 1) & (F.coalesce("toxic", F.lit(0)) == 0)).cast("int")).alias("__sq_good"))
+
+
 def fit(docs: DataFrame, labels: DataFrame) -> np.ndarray:
     """Log ratios of all buckets. The raw model counts every document; the target model those of at most LABELLED labelled rows."""
-    known = labels.where("doc_id IS NOT NULL AND quality IS NOT NULL").select("doc_id", "quality", "toxic").orderBy(F.xxhash64("doc_id"), "doc_id").limit(LABELLED)
-    good = known.groupBy("doc_id").agg(F.min(((F.col("quality") == 1) & (F.coalesce("toxic", F.lit(0)) == 0)).cast("int")).alias("__sq_good")).where("__sq_good = 1")
+    good = _labelled(labels).where("__sq_good = 1")
     marked = docs.select("doc_id", "text").join(F.broadcast(good), "doc_id", "left").select("text", (F.col("__sq_good") == 1).alias("good"))
     sums = marked.mapInArrow(_counts, "bucket long, " + ", ".join(f"{n} long" for n in NAMES)).groupBy("bucket").agg(*[F.sum(n).alias(n) for n in NAMES])
-    kept = stage(sums, "buckets")
-    texts = stage(marked.groupBy("good").agg(F.count("*").alias("n")), "texts").toPandas()  # two rows
-    total, hit = int(texts.n.sum()), int(texts.n[texts.good == True].sum())  # noqa: E712
-    table_ = kept.where("raw_texts > 1").toPandas()  # BUCKETS rows at most
+    held = stage(sums, "buckets").toPandas()  # BUCKETS rows at most
     full = {n: np.zeros(BUCKETS, np.int64) for n in NAMES}
     for n in NAMES:
-        full[n][table_.bucket.to_numpy(np.int64)] = table_[n].to_numpy(np.int64)
-    return log_ratios(*(full[n] for n in NAMES), hit / max(1, total))
+        full[n][held.bucket.to_numpy(np.int64)] = held[n].to_numpy(np.int64)
+    return log_ratios(*(full[n] for n in NAMES))
 
 
 def score_block(block: B.Block, ratios: np.ndarray) -> np.ndarray:
+    """The mean log ratio of each text's n-grams times LENGTH; 0 without any."""
     bucket, owner = ngrams(block)
-    return np.bincount(owner, ratios[bucket], block.n)
+    return np.bincount(owner, ratios[bucket], block.n) * LENGTH / np.maximum(1, np.bincount(owner, minlength=block.n))
 
 
 def log_weight(docs: DataFrame, ratios: np.ndarray) -> Column:
@@ -146,22 +149,37 @@ def smallest_kept(keys: DataFrame, k: int) -> float:
     return float(low)
 
 
+def like_target(scored: DataFrame, labels: DataFrame) -> int:
+    """The default k: all rows times the share of labelled rows whose log weight is no less than that of a
+    target row at the quantile LOST. All rows if nothing is labelled good."""
+    known = scored.select("doc_id", F.col("__sq_weight").alias("weight")).join(F.broadcast(_labelled(labels)), "doc_id").groupBy("doc_id", "__sq_good").agg(F.max("weight").alias("weight"))
+    rows = known.select("__sq_good", "weight").toPandas()  # LABELLED rows at most
+    total, good = scored.count(), rows.weight[rows["__sq_good"] == 1].to_numpy(float)
+    if not len(good):
+        return total
+    return int(round(total * float((rows.weight.to_numpy(float) >= np.quantile(good, LOST, method="lower")).mean())))
+
+
 def resample(docs: DataFrame, labels: DataFrame, k: int | None = None) -> DataFrame:
     """One row per document: doc_id, log_weight, kept.
 
-    kept marks the k largest keys; by default k is the number of documents whose log weight is at least
-    LIKE_TARGET. Null and empty texts have log weight 0; rows of one id and weight share a key and stay
-    or go together, as do those without an id. Labels without an id or a quality are ignored, of several
-    for one id the worst counts; without any good label all weights are 0 and all documents stay.
+    kept marks the k largest keys; by default k is like_target(). Null and empty texts have log weight 0;
+    rows of one id and weight share a key and stay or go together, as do those without an id. Labels
+    without an id or a quality are ignored, of several for one id the worst counts; without any good label
+    all weights are 0 and all documents stay. An empty table gives none; other columns are ignored.
     """
     scored = stage(_keyed(docs, fit(docs, labels), "doc_id"), "scored")
-    cut = smallest_kept(scored.select(F.col("__sq_key").alias("key")), scored.where(F.col("__sq_weight") >= LIKE_TARGET).count() if k is None else k)
+    cut = smallest_kept(scored.select(F.col("__sq_key").alias("key")), like_target(scored, labels) if k is None else k)
     return scored.select("doc_id", F.col("__sq_weight").alias("log_weight"), (F.col("__sq_key") >= cut).alias("kept"))
 
 
 def select(docs: DataFrame, labels: DataFrame, k: int | None = None) -> DataFrame:
-    """The documents that resample() keeps, with all their columns; they are scored once more, and not shuffled."""
+    """The rows that resample() keeps, with all their columns; they are scored once more, and not shuffled.
+
+    Nulls, ties, repeated rows, empty tables and clashing names as in resample(): a repeated row stays as
+    often as it came.
+    """
     ratios = fit(docs, labels)
-    scored = stage(_keyed(docs, ratios, "doc_id").select(F.col("__sq_weight").alias("weight"), F.col("__sq_key").alias("key")), "scored")
-    cut = smallest_kept(scored, scored.where(F.col("weight") >= LIKE_TARGET).count() if k is None else k)
+    scored = stage(_keyed(docs, ratios, "doc_id"), "scored")
+    cut = smallest_kept(scored.select(F.col("__sq_key").alias("key")), like_target(scored, labels) if k is None else k)
     return _keyed(docs, ratios, *docs.columns).where(F.col("__sq_key") >= cut).select(*docs.columns)
