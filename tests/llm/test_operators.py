@@ -1,6 +1,7 @@
 """The ten operators against brute force, on small tables with nulls, ties, repeats, long texts and clashing columns."""
 
 import hashlib
+import math
 import random
 import re
 from collections import Counter, defaultdict
@@ -9,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from seqshield.llm import bpe, bytescan, exact_dedup, html_extract, license_scan, pii, quality_model, quality_rules, simhash, source_mix, token_count
 
@@ -228,6 +230,46 @@ def test_quality_model(spark):
     assert all(g.kept for g in quality_model.resample(docs, known.limit(0)).collect())
 
 
+def test_log_ratios_as_defined():
+    """The ratio of each bucket by its definition, one bucket at a time, and both signs without a bound."""
+    r = np.random.default_rng(5)
+    raw = np.zeros(quality_model.BUCKETS, np.int64)
+    raw[: 400] = r.integers(1, 4000, 400)
+    raw[quality_model.ONES : quality_model.ONES + 200] = r.integers(1, 500, 200)
+    target = r.binomial(raw, np.where(np.arange(len(raw)) % 7 == 0, 0.02, 0.5))
+    target[3] = raw[3]
+    got = quality_model.log_ratios(raw, target)
+    for half in (range(quality_model.ONES), range(quality_model.ONES, quality_model.BUCKETS)):
+        total, hit = raw[half].sum(), target[half].sum()
+        plain = {b: math.log((target[b] + 5) / (raw[b] * hit / total + 5)) for b in half if raw[b]}
+        seen, level = 0, None
+        for b in sorted(plain, key=plain.get):
+            seen += target[b]
+            if 2 * seen >= hit:
+                level = math.exp(plain[b])
+                break
+        for b in plain:
+            e = raw[b] * hit / total * level
+            want = math.log((target[b] + 5) / (e + 5)) * max(0.0, 1 - 4 / max((target[b] - e) ** 2 / max(e, 1), 1e-9))
+            assert abs(got[b] - want) < 1e-4
+    assert got.min() < -2 and got.max() > 0.3
+
+
+def test_log_weight_does_not_grow_with_the_text(spark):
+    ratios = np.zeros(quality_model.BUCKETS, np.float32)
+    texts = spark.createDataFrame([("one bad word " * n,) for n in (1, 10, 500)] + [("",), (None,)], "text string")
+    block = next(bytescan.blocks(pa.array(["bad"])))
+    ratios[quality_model.ngrams(block)[0]] = -1.0
+    got = [x[0] for x in texts.select(quality_model.log_weight(texts, ratios)).collect()]
+    assert max(abs(g + quality_model.LENGTH / 6) for g in got[:3]) < 0.1 * quality_model.LENGTH and got[3:] == [0.0, 0.0]
+
+
+def test_gumbel_keys_sample_by_weight(spark):
+    """Of two rows, the one with log weight 1 has the larger key in a share e / (1 + e) of the cases."""
+    pairs = spark.range(20000).select((quality_model.gumbel(F.col("id") * 2) + 1 > quality_model.gumbel(F.col("id") * 2 + 1)).cast("int").alias("x"))
+    assert abs(pairs.agg(F.avg("x")).first()[0] - math.e / (1 + math.e)) < 0.01
+
+
 def test_smallest_kept_is_the_kth_largest(spark):
     r = random.Random(8)
     values = [r.gauss(0, 3) for _ in range(3000)] + [1.5] * 50
