@@ -145,16 +145,29 @@ def test_token_trees():
         for _ in range(500):
             some = r.choice(["ab  \n", "abc 12 's.", "a\t  b", "é ñ!  x"])
             text = "".join(r.choice(some) for _ in range(r.choice([0, 1, 5, 40, 200])))
-            tree = token_count.TokenTree.of(text, counter)
-            for _ in range(4):
+            tree = token_count.TokenTree(text, counter)
+            for _ in range(6):
                 a = r.randint(0, len(text))
                 b = r.randint(a, min(len(text), a + r.choice([0, 1, 3, 30])))
-                text, _ = tree.edit(text, (a, b, "".join(r.choice(some) for _ in range(r.choice([0, 1, 4])))), counter)
-                assert tree.total == len(counter.encoding.encode_ordinary(text)) and tree.chars[1] == len(text)
+                change = (a, b, "".join(r.choice(some) for _ in range(r.choice([0, 1, 4, 30]))))
+                text = text[:a] + change[2] + text[b:]
+                tree.edit(change)
+                assert tree.total == len(counter.encoding.encode_ordinary(text)) and tree.text == text and tree.chars == len(text)
     finally:
         token_count.LEAF = leaf
 
 
+@pytest.mark.parametrize("spot", [lambda n, r: n // 2, lambda n, r: 0, lambda n, r: n, lambda n, r: r.randrange(n)])
+def test_work_of_an_edit_stays_bounded(spot):
+    """10,000 inserts at one place or anywhere: characters encoded by the last ones, and the depth of the tree."""
+    counter, r = token_count.Counter(*token_count.default_vocabulary()), random.Random(3)
+    tree = token_count.TokenTree("some words of a text, 12 of them. " * 3000, counter)
+    work = [tree.edit((x := spot(tree.chars, r), x, " and 7")) for _ in range(10000)]
+    assert max(work) < 40 * token_count.LEAF and sum(work[-1000:]) < 2 * sum(work[:1000]) + 10000
+    depth = lambda n: 1 + max(depth(n.left), depth(n.right)) if n.left else 0
+    assert depth(tree.root) <= 3 * math.log2(tree.root.leaves) and tree.total == len(counter.encoding.encode_ordinary(tree.text))
+
+
 def test_token_counts(docs):
     counter = token_count.Counter(*token_count.default_vocabulary())
     count = lambda t: len(counter.encoding.encode_ordinary(t))
