@@ -1,10 +1,10 @@
 """BPE encoding and decoding by tree concatenation.
 
-White space never joins two tokens here, so a word is encoded once and remembered. A long unsplit word
-is cut into leaves of equal length. Neighbours are joined up a binary tree: the text around each cut
+White space never joins two tokens here, so a word is encoded once and remembered. A long word falls into
+units at the tokenizer's own splits; a long unit is cut into leaves of equal length. Neighbours are joined up a binary tree: the text around each cut
 is encoded again in a window that grows until a token at each end of it agrees, in place and id, with the
 token that its side has. Two tokens side by side in one encoding may stand side by side in any, so the
-joined ids are those of the whole word.
+joined ids are those of the whole unit.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-#: Words longer than this many characters are encoded as trees, from leaves of half the size.
+#: Units of a word longer than this many characters are encoded as trees, from leaves of half the size.
 LONG = 2048
 #: Characters on each side of a cut in the first window.
 WINDOW = 64
@@ -56,6 +56,9 @@ class TreeEncoder:
         self.tokenizer.no_padding()
         self.long, self.window = long, window
         self.held: dict[str, tuple[str, str, int]] = {}
+        self.trees = 0  # units encoded as trees
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.added = re.compile("(" + "|".join(map(re.escape, sorted(added, key=len, reverse=True))) + ")") if added else None
         self.names = {i: t for t, i in self.tokenizer.get_vocab(with_added_tokens=True).items()}
 
     def ids(self, text: str) -> list[int]:
@@ -69,13 +72,13 @@ class TreeEncoder:
             at += len(token.removesuffix("</w>"))
         return out
 
-    def _join(self, word: str, left: list, right: list, cut: int, first: int, last: int) -> list:
-        """Tokens of word[first:last] from those of word[first:cut] and word[cut:last]; cut, first and last count characters."""
+    def _join(self, word: str, left: list, right: list, cut: int, first: int, last: int, byte: int) -> list:
+        """Tokens of word[first:last] from those of word[first:cut] and word[cut:last]; cut, first and last count characters, byte the bytes before first."""
         size = self.window
         before, after = {x: n for n, x in enumerate(left)}, {x: n for n, x in enumerate(right)}
         while True:
             lo, hi = max(first, cut - size), min(last, cut + size)
-            middle = self._tokens(self.tokenizer.encode(word[lo:hi], add_special_tokens=False), len(word[:lo].encode()))
+            middle = self._tokens(self.tokenizer.encode(word[lo:hi], add_special_tokens=False), byte + len(word[first:lo].encode()))
             head = 0 if lo == first else next((m for m, x in enumerate(middle) if x in before), None)
             tail = len(middle) - 1 if hi == last else next((m for m in range(len(middle) - 1, -1, -1) if middle[m] in after), None)
             if head is not None and tail is not None and head <= tail:
@@ -85,29 +88,40 @@ class TreeEncoder:
             size *= 2
 
     def long_word(self, word: str) -> list[int]:
-        """Ids of one unsplit, normalised word, encoded as a tree of halves."""
+        """Ids of one normalised unit, encoded as a tree of halves."""
+        self.trees += 1
         step = max(2, self.long // 2)
-        parts = []
-        for a, e in zip(range(0, len(word), step), self.tokenizer.encode_batch([word[a : a + step] for a in range(0, len(word), step)], add_special_tokens=False)):
-            parts.append((a, min(len(word), a + step), self._tokens(e, len(word[:a].encode()))))
+        spots, byte, parts = range(0, len(word), step), 0, []
+        for a, e in zip(spots, self.tokenizer.encode_batch([word[a : a + step] for a in spots], add_special_tokens=False)):
+            parts.append((a, min(len(word), a + step), byte, self._tokens(e, byte)))
+            byte += len(word[a : a + step].encode())
         while len(parts) > 1:
-            paired = []
-            for (a, cut, x), (_, b, y) in zip(parts[0::2], parts[1::2]):
-                paired.append((a, b, self._join(word, x, y, cut, a, b)))
+            paired = [(a, b, byte, self._join(word, x, y, cut, a, b, byte)) for (a, cut, byte, x), (_, b, _, y) in zip(parts[0::2], parts[1::2])]
             parts = paired + parts[len(parts) - len(parts) % 2 :]
-        return [i for _, i in parts[0][2]]
+        return [i for _, i in parts[0][3]]
+
+    def units(self, part: str) -> list[int]:
+        """Ids of a part of a long word: long units as trees, the shorter ones between them together."""
+        if len(part) <= self.long:
+            return self.ids(part)
+        plain = self.tokenizer.normalizer.normalize_str(part) if self.tokenizer.normalizer else part
+        out, done = [], 0
+        for _, (a, b) in self.tokenizer.pre_tokenizer.pre_tokenize_str(plain):
+            if b - a > self.long:
+                out += self.ids(plain[done:a]) + self.long_word(plain[a:b])
+                done = b
+        return out + self.ids(plain[done:])
 
     def word(self, word: str, split: bool = False) -> tuple[str, str, int]:
         """(ids joined by a space, tokens joined by a space, number) of a word, remembered; split: it is one unit before the merges, lower case."""
-        plain = self.tokenizer.normalizer.normalize_str(word) if len(word) > self.long and self.tokenizer.normalizer else ""
-        if plain and (plain.isalpha() or plain.isascii() and not any(map(str.isalnum, plain))):
-            ids = self.long_word(plain)
+        if len(word) > self.long:
+            ids = [i for part in (self.added.split(word) if self.added else [word]) for i in self.units(part)]
         elif split:
             ids = [t.id for t in self.tokenizer.model.tokenize(word if word.isascii() else "".join([_BYTE[b] for b in word.encode()]))]
         else:
             ids = self.ids(word)
         got = " ".join(map(str, ids)), " ".join([self.names[i] for i in ids]), len(ids)
-        if len(word) <= 64:
+        if len(word) <= min(64, self.long):
             self.held[word] = got
         return got
 
@@ -148,8 +162,8 @@ def _run(path: str, texts: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = encoder(path)
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                ids, some = batch.column(0).slice(at, 512), batch.column(1).slice(at, 512)
+            for at in range(0, batch.num_rows, 256):
+                ids, some = batch.column(0).slice(at, 256), batch.column(1).slice(at, 256)
                 got = [coder.encode(t or "") for t in some.to_pylist()]
                 count = pa.array([g[2] for g in got], pa.int64())
                 if texts:
@@ -170,7 +184,8 @@ def _id_type(docs: DataFrame) -> str:
 def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, n_tokens, ids, decoded of every document; null texts count as empty and have no tokens.
 
-    Repeated rows give repeated results; other columns are ignored; no length of text is cut.
+    Repeated rows and rows without an id give results of their own; other columns are ignored; an empty
+    table gives none; no length of text is cut.
     """
     return docs.select("doc_id", "text").mapInArrow(_run(path or default_vocabulary(), True), f"doc_id {_id_type(docs)}, n_tokens long, ids array<int>, decoded string")
 

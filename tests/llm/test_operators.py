@@ -354,6 +354,14 @@ def test_bpe(docs):
         text = "".join(r.choice(some) for _ in range(r.choice([3, 30, 80, 500])))
         ids = t.encode(text, add_special_tokens=False).ids
         assert coder.encode(text) == (" ".join(map(str, ids)), t.decode(ids, skip_special_tokens=False), len(ids))
+    for n in range(600):
+        # long units inside words of letters, digits, marks, apostrophes and special tokens
+        unit = lambda: "".join(r.choices(r.choice(["aberthing", "éßüñaeσ", "#$%&*", "日本語テ", "'"]), k=r.choice([1, 5, 40, 90, 300])))
+        text = r.choice(["", "A ", "x1 "]) + "".join(unit() + r.choice(["", "1", "'s", "<|endoftext|>", ".", "(", "é", "0987", "\u0301", " "]) for _ in range(r.choice([1, 2, 6])))
+        before, ids = coder.trees, t.encode(text, add_special_tokens=False).ids
+        assert coder.encode(text) == (" ".join(map(str, ids)), t.decode(ids, skip_special_tokens=False), len(ids)), text
+        long_units = [b - a for part in text.split("<|endoftext|>") for _, (a, b) in t.pre_tokenizer.pre_tokenize_str(t.normalizer.normalize_str(part)) if b - a > 32]
+        assert coder.trees - before == len(long_units), text
     sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
     want = Counter()
     for row in rows():
