@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 
 #: A taxonomy of more leaves than this is joined as a table, not looked up in a literal.
 MOST_LITERALS = 4096
+#: A taxonomy of more nodes than this has no table over pairs of nodes.
+MOST_PAIRED = 1024
 
 
 class Taxonomy:
@@ -26,6 +28,8 @@ class Taxonomy:
         self.name, self.ancestors, self.labels, self.widths = name, ancestors.astype(np.int32), list(labels), list(widths) if widths else None
         self.n_leaves, self.height = ancestors.shape[0], ancestors.shape[1] - 1
         self.counts = np.stack([np.bincount(a, minlength=self.n_leaves)[a] for a in self.ancestors.T], axis=1).astype(np.int64)
+        self._greatest: np.ndarray | None = None
+        self.starred = False  # labels hide trailing characters instead of naming ranges
 
     # ---- builders
 
@@ -36,6 +40,16 @@ class Taxonomy:
         levels = [codes, *((codes // w) * w for w in widths), np.zeros_like(codes)]
         return cls(name, np.stack(levels, axis=1), [str(v) for v in range(lo, hi + 1)], widths)
 
+    @classmethod
+    def codes(cls, name: str, lo: int, hi: int, digits: int) -> "Taxonomy":
+        """Codes lo..hi of a number of digits, as postal codes: each level hides one more trailing digit. Arithmetic only, for any size."""
+        step = 10 ** max(1, len(str(hi - lo + 1)) - 1)
+        if lo % step:
+            raise ValueError("the first code must be round")
+        out = cls.fixed_width(name, lo, hi, [10**d for d in range(1, digits) if 10**d < hi - lo + 1])
+        out.labels, out.starred = [f"{v:0{digits}d}" for v in range(lo, hi + 1)], True
+        return out
+
     @classmethod
     def from_level_columns(cls, name: str, rows: Sequence[Sequence]) -> "Taxonomy":
         """Rows of (leaf, parent, grandparent, ...), sorted by their order here; the top level is added."""
@@ -128,8 +142,20 @@ class Taxonomy:
         """The published name of a node: a value, or the range of its first and last leaf."""
         if level == 0:
             return self.labels[leaf]
-        below = np.flatnonzero(self.ancestors[:, level] == self.ancestors[leaf, level])
-        return self.labels[below[0]] if len(below) == 1 else f"[{self.labels[below[0]]}:{self.labels[below[-1]]}]"
+        if self.starred:
+            hidden = level if level < self.height else len(str(self.widths[-1] if self.widths else 1))
+            return self.labels[leaf][: len(self.labels[leaf]) - hidden] + "*" * hidden
+        first = int(self.ancestors[leaf, level])
+        last = int(self._last()[first, level])
+        return self.labels[first] if first == last else f"[{self.labels[first]}:{self.labels[last]}]"
+
+    def _last(self) -> np.ndarray:
+        """The greatest leaf below each node, by its smallest leaf and level."""
+        if self._greatest is None:
+            self._greatest = np.zeros(self.ancestors.shape, np.int32)
+            for level in range(self.height + 1):
+                np.maximum.at(self._greatest[:, level], self.ancestors[:, level], np.arange(self.n_leaves, dtype=np.int32))
+        return self._greatest
 
     # ---- dense tables for the clustering kernel
 
@@ -138,33 +164,70 @@ class Taxonomy:
 
 
 class Dense:
-    """Nodes numbered 0..n-1, leaves first: leaf counts, and the node that two nodes' leaves meet in."""
+    """Nodes numbered 0..n-1, leaves first: leaf counts, and the node that two nodes' leaves meet in.
+
+    A node's row of `chain` holds its ancestors by level, and below its own level a number that no other
+    node has. Two nodes meet at the lowest level where their rows agree: nodes times levels of memory. Up to
+    MOST_PAIRED nodes, a table over pairs of nodes answers at once.
+    """
 
     def __init__(self, tax: Taxonomy):
         self.tax = tax
-        known: dict[tuple[int, int], int] = {}
-        self.leaf, self.level = [], []
-        at = np.zeros(tax.ancestors.shape, np.int32)
-        for level in range(tax.height + 1):
-            for leaf in range(tax.n_leaves):
-                first, count = int(tax.ancestors[leaf, level]), int(tax.counts[leaf, level])
-                key = (first, count)
-                if key not in known:
-                    known[key] = len(self.leaf)
-                    self.leaf.append(first)
-                    self.level.append(level)
-                at[leaf, level] = known[key]
-        self.at, self.size = at, len(self.leaf)
+        span = tax.ancestors.astype(np.int64) * (tax.n_leaves + 1) + tax.counts
+        first_seen, at = {}, np.zeros(tax.ancestors.shape, np.int32)
+        leaf, level = [], []
+        for lv in range(tax.height + 1):
+            values, first, inverse = np.unique(span[:, lv], return_index=True, return_inverse=True)
+            numbers = np.empty(len(values), np.int32)
+            for i in np.argsort(first, kind="stable"):
+                key = int(values[i])
+                if key not in first_seen:
+                    first_seen[key] = len(leaf)
+                    leaf.append(key // (tax.n_leaves + 1))
+                    level.append(lv)
+                numbers[i] = first_seen[key]
+            at[:, lv] = numbers[inverse.ravel()]
+        self.leaf, self.level = np.array(leaf), np.array(level)
+        self.at, self.size = at, len(leaf)
         self.leaves = tax.counts[self.leaf, self.level]
-        self._chain = at[self.leaf]
-        chain = np.where(np.arange(tax.height + 1)[None, :] >= np.array(self.level)[:, None], self._chain, -np.arange(1, self.size + 1)[:, None])
-        self.meet = np.full((self.size, self.size), at[0, tax.height], np.int32)
-        for level in range(tax.height, -1, -1):
-            same = (chain[:, level][:, None] == chain[:, level][None, :]) & (chain[:, level] >= 0)[:, None]
-            self.meet[same] = np.broadcast_to(chain[:, level][:, None], same.shape)[same]
+        own = np.arange(tax.height + 1)[None, :] >= self.level[:, None]
+        self.chain = np.ascontiguousarray(np.where(own, at[self.leaf], -np.arange(1, self.size + 1, dtype=np.int32)[:, None]).T)
+        self._meet: np.ndarray | None = None
+
+    @property
+    def paired(self) -> bool:
+        return self.size <= MOST_PAIRED
+
+    @property
+    def meet(self) -> np.ndarray:
+        """The table over pairs of nodes, made when it is first asked for."""
+        if self._meet is None:
+            if not self.paired:
+                raise ValueError(f"{self.tax.name} has too many nodes for a table over pairs")
+            every = np.arange(self.size)
+            self._meet = self._by_levels(every[:, None], every[None, :])
+        return self._meet
+
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"_meet": None}
+
+    def _by_levels(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        out = np.broadcast_to(self.chain[-1][a], np.broadcast_shapes(np.shape(a), np.shape(b))).copy()
+        for row in self.chain[-2::-1]:
+            up = row[a]
+            np.copyto(out, up, where=(up == row[b]) & (up >= 0))
+        return out
+
+    def join(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """The lowest common ancestors of nodes a and b, which broadcast against each other."""
+        return self.meet[a, b] if self.paired else self._by_levels(a, b)
+
+    def names(self) -> list[str]:
+        """Published names of all nodes, by number."""
+        return [self.tax.label(int(i), int(lv)) for i, lv in zip(self.leaf, self.level)]
 
     def name(self, node: int) -> str:
-        return self.tax.label(self.leaf[node], self.level[node])
+        return self.tax.label(int(self.leaf[node]), int(self.level[node]))
 
 
 def units(taxonomies: Sequence[Taxonomy]) -> int:

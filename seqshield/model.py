@@ -59,11 +59,11 @@ class SequenceSpec:
         return df
 
     def check_values(self, df: DataFrame) -> None:
-        """Raises ValueError if a leaf code is null or outside its taxonomy; one pass, one row to the driver."""
+        """Raises ValueError if an id is null, or a leaf code is null or outside its taxonomy; one pass, one row to the driver."""
         from pyspark.sql import functions as F
 
         wrong = [F.count_if(F.col(q.name).isNull() | (F.col(q.name) < 0) | (F.col(q.name) >= q.taxonomy.n_leaves)).alias(q.name) for q in self.qis]
-        found = self.bind(df).agg(*wrong).first().asDict()
+        found = self.bind(df).agg(F.count_if(F.col(self.sid).isNull()).alias("the individual's id"), *wrong).first().asDict()
         bad = [n for n, c in found.items() if c]
         if bad:
             raise ValueError(f"null or unknown values in {', '.join(bad)}")

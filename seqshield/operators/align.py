@@ -1,8 +1,12 @@
 """Alignment of two sequences at least loss: as a column expression, and as a numpy kernel over many pairs.
 
 The expression keeps one row of the cost table and folds it over the events of the left sequence, so it
-stays on the JVM. The kernel treats one left sequence and many right ones at a time; within a row the
-drops of right events chain up, which a running minimum over prefix sums replaces.
+stays on the JVM.
+
+The kernel treats one left sequence and many right ones at a time, by what an alignment saves. Dropping
+everything costs wx drops(X) + wy drops(Y); pairing x with y instead of dropping both saves (wx + wy) times
+what lies between the root and their common ancestor. So the cost is that sum less (wx + wy) times the
+greatest saving, the saving doesn't depend on the weights, and neither does the best alignment.
 """
 
 from __future__ import annotations
@@ -85,7 +89,10 @@ def random_keep(cid: int, length: int, kept: int, seed: int = 42) -> np.ndarray:
 
 
 class Kernel:
-    """Costs and merges of representatives, arrays (events, quasi-identifiers) of dense node numbers."""
+    """Costs and merges of representatives, arrays (events, quasi-identifiers) of dense node numbers.
+
+    Unweighted alignment (weighted False) finds the same alignments, as savings don't depend on weights.
+    """
 
     def __init__(self, dense: Sequence[Dense], suppress_cost: str = "root", weighted: bool = True, qi_weights: Sequence[int] = ()):
         self.dense = dense
@@ -95,95 +102,108 @@ class Kernel:
         self.weighted = weighted
         self.lost = [s * d.leaves for s, d in zip(self.scale, dense)]
         self.root = [s * (d.tax.n_leaves + self.extra) for s, d in zip(self.scale, dense)]
-        self.joint = [lost[d.meet] for lost, d in zip(self.lost, dense)]
+        # what a node as common ancestor saves, and the table of it over pairs of nodes where there is one
+        self.saved = [root - lost for root, lost in zip(self.root, self.lost)]
+        self.most = sum(self.root)
+        small = np.int32 if self.most < 1 << 31 else np.int64
+        self.joint = [saved[d.meet].astype(small) if d.paired else None for saved, d in zip(self.saved, dense)]
 
     def drops(self, reps: np.ndarray) -> np.ndarray:
         """Units lost when an event goes, for each event."""
-        return sum(self.root[q] - self.lost[q][reps[..., q]] for q in range(len(self.dense)))
+        return sum(saved[reps[..., q]] for q, saved in enumerate(self.saved))
+
+    def savings(self, x: np.ndarray, y: np.ndarray, split: bool = False):
+        """What events x and y save when they are paired, per sequence; x and y broadcast against each other."""
+        out = [saved[d.join(x[..., q], y[..., q])] for q, (saved, d) in enumerate(zip(self.saved, self.dense))]
+        return out if split else sum(out)
 
     def pairs(self, x: np.ndarray, y: np.ndarray, wx, wy, split: bool = False):
         """Units lost when events x and y take their common ancestors; x and y broadcast against each other."""
-        out = []
-        for q, joint in enumerate(self.joint):
-            a, b = x[..., q], y[..., q]
-            up = joint[a, b]
-            out.append(wx * (up - self.lost[q][a]) + wy * (up - self.lost[q][b]))
+        out = [wx * saved[x[..., q]] + wy * saved[y[..., q]] - (wx + wy) * s for q, (saved, s) in enumerate(zip(self.saved, self.savings(x, y, split=True)))]
         return out if split else sum(out)
 
+    def _gain(self, event: np.ndarray, columns: Sequence[np.ndarray]) -> np.ndarray:
+        """Savings of one event with many, given as one array of nodes per quasi-identifier."""
+        out = None
+        for q, (joint, column) in enumerate(zip(self.joint, columns)):
+            one = joint[event[q]].take(column) if joint is not None else self.saved[q][self.dense[q].join(event[q], column)]
+            out = one if out is None else np.add(out, one, out=out if out.dtype == one.dtype else None)
+        return out
+
+    def best_savings(self, x: np.ndarray, columns: Sequence[np.ndarray], lengths: np.ndarray) -> np.ndarray:
+        """The greatest saving of x with each of many sequences; columns (events, sequences) are padded with any node."""
+        width, n = columns[0].shape
+        kind = np.int32 if self.most * max(1, len(x)) < 1 << 31 else np.int64
+        row = np.zeros((width + 1, n), kind)
+        for event in x:
+            paired = row[:-1] + self._gain(event, columns)
+            np.maximum(row[1:], paired, out=row[1:])
+            np.maximum.accumulate(row, axis=0, out=row)
+        return row[lengths, np.arange(n)].astype(np.int64)
+
     def costs(self, x: np.ndarray, wx: int, y: np.ndarray, lengths: np.ndarray, wy: np.ndarray) -> np.ndarray:
         """Alignment costs of x with each of y[:, :lengths]; y is padded with any node."""
-        n, width = y.shape[:2]
-        if not self.weighted:
-            plain = self._table(x, np.ones(1, np.int64), y, lengths, np.ones(n, np.int64))
-            if np.all(wy == 1) and wx == 1:
-                return plain
-            out = np.empty(n, np.int64)
-            for i in range(n):
-                out[i] = self.align(x, wx, y[i, : lengths[i]], int(wy[i]))[0]
-            return out
-        return self._table(x, np.full(1, wx, np.int64), y, lengths, wy)
-
-    def _table(self, x, wx, y, lengths, wy) -> np.ndarray:
-        n, width = y.shape[:2]
-        drop_y = np.where(np.arange(width)[None, :] < lengths[:, None], self.drops(y), 0) * wy[:, None]
-        chain = np.zeros((n, width + 1), np.int64)
-        np.cumsum(drop_y, axis=1, out=chain[:, 1:])
-        row = chain.copy()
-        drop_x = self.drops(x) * wx[0]
-        columns, both = [np.ascontiguousarray(y[..., q]) for q in range(len(self.dense))], wx[0] + wy[:, None]
-        own_y = sum(lost[c] for lost, c in zip(self.lost, columns)) * wy[:, None]
-        for i in range(len(x)):
-            # one row of each table of common ancestors, as the left event is the same for all
-            up = sum(joint[a].take(c) for joint, a, c in zip(self.joint, x[i], columns))
-            match = up * both - own_y - wx[0] * sum(int(lost[a]) for lost, a in zip(self.lost, x[i]))
-            new = row + drop_x[i]
-            np.minimum(new[:, 1:], row[:, :-1] + match, out=new[:, 1:])
-            row = chain + np.minimum.accumulate(new - chain, axis=1)
-        return row[np.arange(n), lengths]
+        columns = [np.ascontiguousarray(y[..., q].T) for q in range(len(self.dense))]
+        own = (self.drops(y) * (np.arange(y.shape[1]) < lengths[:, None])).sum(axis=1)
+        return self.drops(x).sum() * wx + own * wy - (wx + wy) * self.best_savings(x, columns, lengths)
 
     def align(self, x: np.ndarray, wx: int, y: np.ndarray, wy: int) -> tuple[int, np.ndarray, np.ndarray]:
         """(loss, kept positions of x, kept positions of y); ties go to match, then dropping from x, then from y."""
-        cells, moves = self.detail(x, wx if self.weighted else 1, y, wy if self.weighted else 1)
-        i, j, kept = len(x), len(y), []
-        while i or j:
-            move = moves[i, j]
-            if move == 0:
+        l, t = len(x), len(y)
+        table = np.zeros((l + 1, t + 1), np.int64)
+        gain = self.savings(x[:, None, :], y[None, :, :]) if l and t else np.zeros((l, t), np.int64)
+        for i in range(l):
+            np.maximum(table[i, 1:], table[i, :-1] + gain[i], out=table[i + 1, 1:])
+            np.maximum.accumulate(table[i + 1], out=table[i + 1])
+        rows, gains, kx, ky, i, j = table.tolist(), gain.tolist(), [], [], l, t
+        while i and j:
+            here = rows[i][j]
+            if here == rows[i - 1][j - 1] + gains[i - 1][j - 1]:
                 i, j = i - 1, j - 1
-                kept.append((i, j))
-            elif move == 1:
+                kx.append(i)
+                ky.append(j)
+            elif here == rows[i - 1][j]:
                 i -= 1
             else:
                 j -= 1
-        kx, ky = (np.array([p[s] for p in reversed(kept)], np.int64) for s in (0, 1))
-        return self.price(x, wx, y, wy, kx, ky), kx, ky
+        cost = int(self.drops(x).sum()) * wx + int(self.drops(y).sum()) * wy - (wx + wy) * rows[l][t]
+        return cost, np.array(kx[::-1], np.int64), np.array(ky[::-1], np.int64)
 
-    def detail(self, x: np.ndarray, wx: int, y: np.ndarray, wy: int) -> tuple[np.ndarray, np.ndarray]:
-        """The table of least costs and of moves: 0 match, 1 drop from x, 2 drop from y."""
+    def detail(self, x: np.ndarray, wx: int, y: np.ndarray, wy: int) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+        """Least costs of all pairs of prefixes, the moves that end them (0 match, 1 drop from x, 2 drop from y),
+        and one score matrix per quasi-identifier: what each contributes along those moves."""
         l, t = len(x), len(y)
         cost, move = np.zeros((l + 1, t + 1), np.int64), np.zeros((l + 1, t + 1), np.int8)
-        gx, gy = self.drops(x) * wx, self.drops(y) * wy
-        cost[1:, 0], move[1:, 0] = np.cumsum(gx), 1
-        cost[0, 1:], move[0, 1:] = np.cumsum(gy), 2
-        match = self.pairs(x[:, None, :], y[None, :, :], wx, wy) if l and t else np.zeros((l, t), np.int64)
-        for i in range(1, l + 1):
-            for j in range(1, t + 1):
-                options = (cost[i - 1, j - 1] + match[i - 1, j - 1], cost[i - 1, j] + gx[i - 1], cost[i, j - 1] + gy[j - 1])
-                move[i, j] = int(np.argmin(options))
-                cost[i, j] = options[move[i, j]]
-        return cost, move
+        score = [np.zeros((l + 1, t + 1), np.int64) for _ in self.dense]
+        gx, gy = [wx * saved[x[:, q]] for q, saved in enumerate(self.saved)], [wy * saved[y[:, q]] for q, saved in enumerate(self.saved)]
+        match = self.pairs(x[:, None, :], y[None, :, :], wx, wy, split=True) if l and t else [np.zeros((l, t), np.int64)] * len(self.dense)
+        for i in range(l + 1):
+            for j in range(t + 1):
+                if not i and not j:
+                    continue
+                options = []
+                if i and j:
+                    options.append((0, i - 1, j - 1, [m[i - 1, j - 1] for m in match]))
+                if i:
+                    options.append((1, i - 1, j, [g[i - 1] for g in gx]))
+                if j:
+                    options.append((2, i, j - 1, [g[j - 1] for g in gy]))
+                move[i, j], a, b, parts = min(options, key=lambda o: cost[o[1], o[2]] + sum(o[3]))
+                cost[i, j] = cost[a, b] + sum(parts)
+                for q, part in enumerate(parts):
+                    score[q][i, j] = score[q][a, b] + part
+        return cost, move, score
 
     def price(self, x, wx, y, wy, kx, ky) -> int:
         """Units lost when wx sequences like x and wy like y keep and pair the given positions and drop the rest."""
-        gone_x, gone_y = np.ones(len(x), bool), np.ones(len(y), bool)
-        gone_x[kx], gone_y[ky] = False, False
-        total = wx * self.drops(x[gone_x]).sum() + wy * self.drops(y[gone_y]).sum()
+        total = wx * self.drops(x).sum() + wy * self.drops(y).sum()
         if len(kx):
-            total += self.pairs(x[kx], y[ky], wx, wy).sum()
+            total -= (wx + wy) * self.savings(x[kx], y[ky]).sum()
         return int(total)
 
     def merge(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
         """The representative of paired events: their common ancestors."""
-        return np.stack([d.meet[x[:, q], y[:, q]] for q, d in enumerate(self.dense)], axis=1) if len(x) else x[:0]
+        return np.stack([d.join(x[:, q], y[:, q]) for q, d in enumerate(self.dense)], axis=1) if len(x) else x[:0]
 
 
 def positional_kept(x_cid: int, l: int, y_cid: int, t: int, seed: int) -> tuple[np.ndarray, np.ndarray]:

@@ -23,6 +23,8 @@ from seqshield.sources.io import stage
 
 #: Clusters of a block, and clusters up to which one block holds all.
 BLOCK, MOST_EXACT = 1000, 5000
+#: Clusters that strategy 'exact' takes into one block; their distances fill 7 GiB.
+FORCED = 30_000
 
 STATE = "block long, cid long, rep array<int>, n long, sids array<long>, kept array<int>, high array<boolean>, frozen boolean, units long, alignments long, fallbacks long"
 
@@ -45,169 +47,192 @@ class Cluster:
         return int(self.high.any(axis=1).sum())
 
 
+#: A pair that a merge would leave with too large a share carries this on top of its distance, so it comes after all others.
+BANNED = 1 << 61
+FAR = np.iinfo(np.int64).max
+#: Others whose distances are worked out at a time, and clusters from which finished ones are cleared away.
+CHUNK, CLEARED = 2048, 256
+
+
 class Block:
-    """The merge loop over one block's clusters, in the order of their smallest sid."""
+    """The merge loop over one block's clusters, in the order of their smallest sid.
+
+    Distances fill the upper triangle of one matrix of 8 bytes a pair; every row keeps its nearest. Once half
+    of the clusters are done, matrix and columns shrink to those that are left.
+    """
 
     def __init__(self, clusters: Sequence[Cluster], kernel: Kernel, params: PrivacyParams, last: bool = True):
-        self.clusters = sorted(clusters, key=lambda c: c.cid)
+        self.live = sorted(clusters, key=lambda c: c.cid)
         self.kernel, self.params, self.last = kernel, params, last
-        self.n = len(self.clusters)
+        self.done: list[Cluster] = []
         self.alignments = self.fallbacks = 0
-        self.active = np.ones(self.n, bool)
-        self.size = np.array([c.size for c in self.clusters], np.int64)
-        self.n_high = np.array([c.n_high for c in self.clusters], np.int64)
-        self.length = np.array([len(c.rep) for c in self.clusters], np.int64)
-        self.width = max([1, *self.length])
-        self.reps = np.zeros((self.n, self.width, len(kernel.dense)), np.int32)
-        for i, c in enumerate(self.clusters):
-            self.reps[i, : len(c.rep)] = c.rep
-        self.place = np.zeros((self.n, self.width), np.int64)
-        if params.method == "positional":
-            for i in range(self.n):
-                self._order(i)
-        self.far = np.iinfo(np.int64).max
-        self.cost = np.full((self.n, self.n), self.far, np.int64)
+        self.prefer = not last or params.prefer_confident and params.c < 1
+        self.size = np.array([c.size for c in self.live], np.int64)
+        self.n_high = np.array([c.n_high for c in self.live], np.int64)
+        self.length = np.array([len(c.rep) for c in self.live], np.int64)
+        width = max([1, *self.length])
+        self.columns = [np.zeros((width, len(self.live)), np.int32) for _ in kernel.dense]
+        self.place = np.zeros((len(self.live), width), np.int64)
+        self.drops = np.zeros(len(self.live), np.int64)
+        for i in range(len(self.live)):
+            self._note(i)
+
+    def _note(self, i: int) -> None:
+        """Take over the representative of cluster i."""
+        c = self.live[i]
+        for q, column in enumerate(self.columns):
+            column[: len(c.rep), i] = c.rep[:, q]
+        self.size[i], self.n_high[i], self.length[i] = c.size, c.n_high, len(c.rep)
+        self.drops[i] = self.kernel.drops(c.rep).sum()
+        if self.params.method == "positional":
+            pos = np.arange(len(c.rep))
+            # the places of its events in its random order; those of the first places go first
+            self.place[i, np.lexsort((pos, random_rank(c.cid, pos, self.params.seed)))] = pos
 
     def distances(self, i: int, others: np.ndarray) -> np.ndarray:
         """Distances of cluster i to others."""
         self.alignments += len(others)
-        me, rep = self.clusters[i], self.clusters[i].rep
-        if self.params.method == "positional":
-            out = self._positional_many(i, others) if len(others) else np.zeros(0, np.int64)
-        else:
-            width = max(1, int(self.length[others].max())) if len(others) else 1
-            out = self.kernel.costs(rep, me.size, self.reps[others, :width], self.length[others], self.size[others])
+        out = np.zeros(len(others), np.int64)
+        # others of like length go together, so little padding is aligned
+        order = np.argsort(self.length[others], kind="stable") if len(others) > CHUNK else np.arange(len(others))
+        for a in range(0, len(others), CHUNK):
+            some = others[order[a : a + CHUNK]]
+            out[order[a : a + CHUNK]] = self._positional_many(i, some) if self.params.method == "positional" else self._aligned_many(i, some)
         if self.params.linkage == "literal":
-            out = out - me.units - np.array([self.clusters[j].units for j in others], np.int64)
+            out -= self.live[i].units + np.array([self.live[j].units for j in others], np.int64)
         return out
 
-    def _positional(self, i: int, j: int) -> tuple[int, np.ndarray, np.ndarray]:
-        a, b = self.clusters[i], self.clusters[j]
-        kx, ky = positional_kept(a.cid, len(a.rep), b.cid, len(b.rep), self.params.seed)
-        return self.kernel.price(a.rep, a.size, b.rep, b.size, kx, ky), kx, ky
+    def _aligned_many(self, i: int, others: np.ndarray) -> np.ndarray:
+        width = max(1, int(self.length[others].max()))
+        columns = [c[:width].take(others, axis=1) for c in self.columns]
+        saved = self.kernel.best_savings(self.live[i].rep, columns, self.length[others])
+        return self.drops[i] * self.size[i] + (self.drops[others] - saved) * self.size[others] - saved * self.size[i]
 
     def _positional_many(self, i: int, others: np.ndarray) -> np.ndarray:
-        """As _positional() for many others at once."""
-        me = self.clusters[i]
+        """As the price of positional_kept() for many others at once."""
+        me = self.live[i]
         l, t, w = len(me.rep), self.length[others], self.size[others]
         m, width = np.minimum(l, t), max(1, int(t.max()))
-        at = np.arange(width)
-        inside = at < t[:, None]
-        y = self.reps[others, :width]
-        stays = inside & (self.place[others, :width] >= (t - m)[:, None])
-        lost_y = ((self.kernel.drops(y) * (inside & ~stays)).sum(axis=1)) * w
-        own = self.kernel.drops(me.rep) * me.size
-        kept = [np.flatnonzero(self.place[i, :l] >= l - n) for n in range(l + 1)]
-        lost_x = own.sum() - np.array([own[k].sum() for k in kept])[m]
         span = min(l, width)
+        whole = self.drops[i] * me.size + self.drops[others] * w
         if not span:
-            return lost_x + lost_y
+            return whole
+        stays = (np.arange(width) < t[:, None]) & (self.place[others, :width] >= (t - m)[:, None])
         table = np.zeros((l + 1, l), np.int64)
-        for n, k in enumerate(kept):
-            table[n, :n] = k
+        for n in range(l + 1):
+            table[n, :n] = np.flatnonzero(self.place[i, :l] >= l - n)
         keep = np.argsort(~stays, axis=1, kind="stable")[:, :span]
-        paired = self.kernel.pairs(me.rep[table[m][:, :span]], np.take_along_axis(y, keep[:, :, None], axis=1), me.size, w[:, None])
-        return (paired * (np.arange(span) < m[:, None])).sum(axis=1) + lost_x + lost_y
-
-    def _order(self, i: int) -> None:
-        """The places of a cluster's events in its random order; those of the first places go first."""
-        c = self.clusters[i]
-        pos = np.arange(len(c.rep))
-        self.place[i, np.lexsort((pos, random_rank(c.cid, pos, self.params.seed)))] = pos
+        x, y = me.rep[table[m][:, :span]], np.stack([c[keep, others[:, None]] for c in self.columns], axis=-1)
+        saved = (self.kernel.savings(x, y) * (np.arange(span) < m[:, None])).sum(axis=1)
+        return whole - saved * (me.size + w)
 
     def plan(self, i: int, j: int) -> tuple[int, np.ndarray, np.ndarray]:
+        a, b = self.live[i], self.live[j]
         if self.params.method == "positional":
-            return self._positional(i, j)
-        a, b = self.clusters[i], self.clusters[j]
+            kx, ky = positional_kept(a.cid, len(a.rep), b.cid, len(b.rep), self.params.seed)
+            return self.kernel.price(a.rep, a.size, b.rep, b.size, kx, ky), kx, ky
         return self.kernel.align(a.rep, a.size, b.rep, b.size)
 
     def confident(self, i: int, j: int) -> bool:
         """Whether the merged cluster's share of highly sensitive sequences is at most c; suppression can only lower it."""
-        c, total = self.params.c, self.size[i] + self.size[j]
-        if self.n_high[i] + self.n_high[j] <= c * total + 1e-9:
+        limit = self.params.c * (self.size[i] + self.size[j]) + 1e-9
+        if self.n_high[i] + self.n_high[j] <= limit:
             return True
         _, kx, ky = self.plan(i, j)
-        a, b = self.clusters[i], self.clusters[j]
-        return a.high[:, kx].any(axis=1).sum() + b.high[:, ky].any(axis=1).sum() <= c * total + 1e-9
-
-    def meets(self, i: int) -> bool:
-        return self.size[i] >= self.params.k and self.n_high[i] <= self.params.c * self.size[i] + 1e-9
-
-    def _row(self, i: int, preferred: np.ndarray) -> None:
-        """Distances of cluster i to every active one, in the upper triangle."""
-        others = np.flatnonzero(self.active)
-        others = others[others != i]
-        got = self.distances(i, others)
-        low, high = others < i, others > i
-        for m in (self.cost, preferred):
-            m[others[low], i] = got[low]
-            m[i, others[high]] = got[high]
+        return self.live[i].high[:, kx].any(axis=1).sum() + self.live[j].high[:, ky].any(axis=1).sum() <= limit
+
+    def meets(self, c: Cluster) -> bool:
+        return c.size >= self.params.k and c.n_high <= self.params.c * c.size + 1e-9
 
     def run(self) -> None:
-        """Merge until no more than one active cluster is left or, in an early round, no confident pair."""
-        for i in range(self.n):
-            if self.meets(i):
-                self.active[i] = False
-        live = np.flatnonzero(self.active)
-        for n, i in enumerate(live[:-1]):
-            self.cost[i, live[n + 1 :]] = self.distances(int(i), live[n + 1 :])
-        prefer = self.params.prefer_confident and self.params.c < 1
-        wanted = self.cost.copy() if prefer or not self.last else self.cost
-        near = np.argmin(wanted, axis=1) if self.n else np.zeros(0, int)
-        least = wanted[np.arange(self.n), near] if self.n else np.zeros(0, np.int64)
-        while self.active.sum() > 1:
-            i = int(np.argmin(least))
-            if least[i] == self.far:
-                if not self.last:
-                    return
-                flat = int(np.argmin(self.cost))
-                i, j = divmod(flat, self.n)
+        """Merge until no more than one unfinished cluster is left or, in an early round, no confident pair."""
+        self._leave(np.array([not self.meets(c) for c in self.live], bool))
+        n = len(self.live)
+        self.cost = np.full((n, n), FAR, np.int64)
+        every = np.arange(n)
+        for i in range(n - 1):
+            self.cost[i, i + 1 :] = self.distances(i, every[i + 1 :])
+        self.open = np.ones(n, bool)
+        self.near = np.argmin(self.cost, axis=1) if n else every
+        self.least = self.cost[every, self.near]
+        left = n
+        while left > 1:
+            i = int(np.argmin(self.least))
+            j = int(self.near[i])
+            if self.least[i] < BANNED:
+                if self.prefer and not self.confident(i, j):
+                    self.cost[i, j] += BANNED
+                    self._nearest(i)
+                    continue
+            elif self.last:
                 self.fallbacks += 1
             else:
-                j = int(near[i])
-                if wanted is not self.cost and not self.confident(i, j):
-                    wanted[i, j] = self.far
-                    near[i] = np.argmin(wanted[i])
-                    least[i] = wanted[i, near[i]]
-                    continue
-            self._merge(i, j)
-            for m in {id(self.cost): self.cost, id(wanted): wanted}.values():
-                m[j, :], m[:, j] = self.far, self.far
-                m[i, :], m[:, i] = self.far, self.far
-            if self.active[i]:
-                self._row(i, wanted)
-            stale = np.flatnonzero((near == i) | (near == j) | (wanted[:, i] < least) | ((wanted[:, i] == least) & (i < near)))
-            stale = np.union1d(stale, [i, j])
-            near[stale] = np.argmin(wanted[stale], axis=1)
-            least[stale] = wanted[stale, near[stale]]
-
-    def _merge(self, i: int, j: int) -> None:
-        a, b = self.clusters[i], self.clusters[j]
+                break
+            left -= 1 + self._merge(i, j)
+            if left * 2 < len(self.live) > CLEARED:
+                self._shrink()
+        self.live = [c for c, o in zip(self.live, self.open) if o]
+
+    def _leave(self, stays: np.ndarray) -> None:
+        """Finished clusters and their entries go; the others keep their order."""
+        self.done += [c for c, s in zip(self.live, stays) if not s]
+        self.live = [c for c, s in zip(self.live, stays) if s]
+        self.size, self.n_high, self.length, self.drops, self.place = (v[stays] for v in (self.size, self.n_high, self.length, self.drops, self.place))
+        self.columns = [c[:, stays] for c in self.columns]
+
+    def _shrink(self) -> None:
+        kept = np.flatnonzero(self.open)
+        self.cost = self.cost[np.ix_(kept, kept)]
+        self.live = [self.live[i] for i in kept]
+        self.size, self.n_high, self.length, self.drops, self.place = (v[kept] for v in (self.size, self.n_high, self.length, self.drops, self.place))
+        width = max(1, int(self.length.max()))
+        self.columns = [np.ascontiguousarray(c[:width, kept]) for c in self.columns]
+        self.near, self.least, self.open = np.searchsorted(kept, self.near[kept]), self.least[kept], np.ones(len(kept), bool)
+
+    def _nearest(self, i: int) -> None:
+        self.near[i] = np.argmin(self.cost[i])
+        self.least[i] = self.cost[i, self.near[i]]
+
+    def _merge(self, i: int, j: int) -> bool:
+        """Merge cluster j into i < j; whether the outcome is finished."""
+        a, b = self.live[i], self.live[j]
         lost, kx, ky = self.plan(i, j)
         rep = self.kernel.merge(a.rep[kx], b.rep[ky])
         units = lost if self.params.linkage == "literal" else a.units + b.units + lost
         merged = Cluster(a.cid, rep, np.concatenate((a.sids, b.sids)), np.vstack((a.kept[:, kx], b.kept[:, ky])), np.vstack((a.high[:, kx], b.high[:, ky])), units)
-        assert merged.kept.shape == (merged.size, len(rep))
-        self.clusters[i] = merged
-        self.size[i], self.n_high[i], self.length[i] = merged.size, merged.n_high, len(rep)
-        self.reps[i, : len(rep)] = rep
-        if self.params.method == "positional":
-            self._order(i)
-        self.active[j] = False
-        self.active[i] = not self.meets(i)
-
-    def finished(self) -> list[int]:
-        """Clusters that meet (k, c); those merged into others aren't clusters any more."""
-        return [i for i in self.alive() if self.meets(i)]
-
-    def alive(self) -> list[int]:
-        seen, out = set(), []
-        for i in range(self.n):
-            first = int(self.clusters[i].sids[0])
-            if first not in seen:
-                out.append(i)
-            seen.update(map(int, self.clusters[i].sids))
-        return out
+        self.live[i] = merged
+        over = self.meets(merged)
+        self.open[j] = False
+        self.cost[j, :], self.cost[:j, j], self.least[j] = FAR, FAR, FAR
+        stale = (self.near == i) | (self.near == j)
+        if over:
+            self.done.append(merged)
+            self.open[i] = False
+            self.cost[i, :], self.cost[:i, i], self.least[i] = FAR, FAR, FAR
+        else:
+            self._note(i)
+            others = np.flatnonzero(self.open)
+            others = others[others != i]
+            got = self.distances(i, others)
+            low, high = others < i, others > i
+            before, value = others[low], got[low]
+            self.cost[before, i] = value
+            self.cost[i, others[high]] = got[high]
+            # a row whose nearest isn't one of the two has a new one only if the outcome is nearer
+            closer = ~stale[before] & ((value < self.least[before]) | ((value == self.least[before]) & (i < self.near[before])))
+            self.near[before[closer]], self.least[before[closer]] = i, value[closer]
+            self._nearest(i)
+            stale[i] = False
+        for r in np.flatnonzero(stale & self.open):
+            self._nearest(int(r))
+        return over
+
+    def finished(self) -> list[Cluster]:
+        """Clusters that meet (k, c)."""
+        return sorted(self.done, key=lambda c: c.cid)
+
+    def unfinished(self) -> list[Cluster]:
+        return sorted(self.live, key=lambda c: c.cid)
 
 
 def _read(pdf: pd.DataFrame, n_qi: int) -> list[Cluster]:
@@ -225,9 +250,9 @@ def run_block(pdf: pd.DataFrame, dense: Sequence[Dense], params: PrivacyParams,
     block = Block(_read(pdf, len(dense)), kernel, params, last)
     block.run()
     rows, number = [], int(pdf.block.iloc[0])
-    for place, i in enumerate(block.alive()):
-        c = block.clusters[i]
-        rows.append((number, c.cid, c.rep.ravel().tolist(), c.size, c.sids.tolist(), c.kept.ravel().tolist(), c.high.ravel().tolist(), bool(block.meets(i)), c.units, block.alignments if not place else 0, block.fallbacks if not place else 0))
+    for frozen, clusters in ((True, block.finished()), (False, block.unfinished())):
+        for c in clusters:
+            rows.append((number, c.cid, c.rep.ravel().tolist(), c.size, c.sids.tolist(), c.kept.ravel().tolist(), c.high.ravel().tolist(), frozen, c.units, 0 if rows else block.alignments, 0 if rows else block.fallbacks))
     return pd.DataFrame(rows, columns=["block", "cid", "rep", "n", "sids", "kept", "high", "frozen", "units", "alignments", "fallbacks"])
 
 
@@ -259,22 +284,25 @@ def signature(spec: SequenceSpec, depth: int):
     return F.xxhash64(F.floor(F.log2(F.size("kept") + 1.0)), *nodes)
 
 
-def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams, strategy: str = "auto", block: int = BLOCK, most_exact: int = MOST_EXACT) -> tuple[DataFrame, DataFrame, int]:
-    """(frozen clusters, removed clusters, rounds) of sequences (sid, ev), staged.
+def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams, strategy: str = "auto", block: int = BLOCK, most_exact: int = MOST_EXACT) -> tuple[DataFrame, DataFrame, int, DataFrame]:
+    """(frozen clusters, removed clusters, rounds, all states) of sequences (sid, ev), staged.
 
-    'exact' is one block; 'blocked' starts with blocks of about `block` sequences of one signature,
-    salted by hash where a signature is frequent; 'auto' takes one block up to `most_exact` sequences.
-    Each round stages its clusters, and one number per round reaches the driver.
+    'exact' is one block, of FORCED sequences at most; 'blocked' starts with blocks of about `block`
+    sequences of one signature, salted by hash where a signature is frequent; 'auto' takes one block up to
+    `most_exact` sequences. Each round stages its clusters, and one number per round reaches the driver. A
+    last round in several blocks leaves at most one cluster each; those meet again until one block is left.
     """
     dense = [q.taxonomy.dense() for q in spec.qis]
     start = stage(singletons(sequences, spec), "singletons")
     left = start.count()
+    if strategy == "exact" and left > FORCED:
+        raise ValueError(f"an exact run of {left} sequences needs {left * left * 8 >> 30} GiB in one task; use strategy='blocked'")
     exact = strategy == "exact" or strategy == "auto" and left <= most_exact
-    pending, frozen, rounds, depth, before = start, [], 0, 0, None
+    pending, states, rounds, depth, final, before = start, [], 0, 0, False, None
     while True:
-        last = exact or left <= block or before is not None and depth > 2 and left > before // 2
-        parts = 1 if last and (exact or left <= most_exact) else 0
-        if parts:
+        final = final or exact or left <= block or before is not None and depth > 2 and left > before // 2
+        single = final and (exact or left <= most_exact)
+        if single:
             blocked = pending.withColumn("block", F.lit(0).cast("long"))
         elif depth < 2 and "first" in pending.columns:
             keyed = pending.withColumn("signature", signature(spec, depth))
@@ -284,17 +312,16 @@ def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams,
             chunks = -(-left // block)
             blocked = pending.withColumn("block", F.pmod(F.xxhash64("cid", F.lit(rounds)), F.lit(chunks)))
         columns = ["block", "cid", "rep", "n", "sids", "kept", "high", "units"]
-        final = bool(parts) or last
         done = stage(blocked.select(*columns).groupBy("block").applyInPandas(kernel_for(dense, params, final), STATE), f"round{rounds}")
-        frozen.append(done.where("frozen"))
+        states.append(done)
         pending = done.where("NOT frozen").select("cid", "rep", "n", "sids", "kept", "high", "units")
         rounds, depth, before = rounds + 1, depth + 1, left
-        if final:
+        if single:
             break
         left = pending.count()
-        if not left:
+        if not left or final and left == 1:
             break
-    out = frozen[0]
-    for f in frozen[1:]:
-        out = out.unionByName(f)
-    return out, pending, rounds
+    every = states[0]
+    for more in states[1:]:
+        every = every.unionByName(more)
+    return every.where("frozen"), pending, rounds, every

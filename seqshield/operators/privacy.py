@@ -11,8 +11,9 @@ from seqshield.model import PrivacyParams
 
 
 def signatures(flat: DataFrame, labels: Sequence[str], params: PrivacyParams, sens: str = "sens", person: str | None = None) -> DataFrame:
-    """(sid, qi_sig, is_high, ...): what an attacker who knows everything sees of each sequence."""
+    """(sid, qi_sig, is_high, ...): what an attacker who knows everything sees of each sequence, as a digest."""
     seen = F.to_json(F.transform(F.sort_array(F.collect_list(F.struct("pos", *labels))), lambda e: F.struct(*[e[n].alias(n) for n in labels])))
+    seen = F.sha2(seen, 256)
     extra = [F.first(person).alias("person")] if person else []
     if params.confidence == "per_value" and params.omega:
         values = F.collect_set(F.when(params.is_high(F.col(sens)), F.col(sens)))

@@ -3,22 +3,27 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from seqshield.functions.loss import suppressed_loss
 from seqshield.functions.taxonomy import units
-from seqshield.model import PrivacyParams, SequenceSpec
+from seqshield.model import QI, PrivacyParams, SequenceSpec
 from seqshield.operators import privacy
-from seqshield.operators.assemble import to_events, to_sequences
+from seqshield.operators.assemble import to_sequences
 from seqshield.operators.cluster import BLOCK, MOST_EXACT, run_rounds
 from seqshield.sources.io import stage
 
 
 @dataclass
 class Release:
-    """A finished run. Only `published` may leave the house; everything else holds the ids of individuals."""
+    """A finished run. Only `published` may leave the house; everything else holds the ids of individuals.
+
+    Where the ids aren't whole numbers, sid is a number that keeps their order, and `individuals` has both.
+    """
 
     spec: SequenceSpec
     params: PrivacyParams
@@ -27,22 +32,42 @@ class Release:
     removed: DataFrame  # sid of the sequences of the last, unsatisfied clusters
     rounds: int
     all_states: DataFrame
+    people: DataFrame | None = None  # sid, person: where a sequence is finer than a person
+    individuals: DataFrame | None = None  # sid, individual: where sid is a number made here
 
     @property
-    def map(self) -> DataFrame:
-        """(sid, cid, rep_pos, orig_pos, one node number per quasi-identifier): kept events only."""
+    def _nodes(self) -> list[str]:
+        return [f"{q.name}_node" for q in self.spec.qis]
+
+    @cached_property
+    def rows(self) -> DataFrame:
+        """(sid, cid, rep_pos, orig_pos, one node number per quasi-identifier, sens): kept events only, staged.
+
+        Each member takes its own slice of the cluster's positions and meets its events once, by sid.
+        """
         width = len(self.spec.qis)
-        member = self.clusters.select("cid", "rep", "kept", F.posexplode("sids").alias("m", "sid"))
         length = F.floor(F.size("rep") / F.lit(width)).cast("int")
-        at = member.withColumn("length", length).where("length > 0").select("*", F.explode(F.sequence(F.lit(0), F.col("length") - 1)).alias("rep_pos"))
-        nodes = [F.get("rep", F.col("rep_pos") * width + i).alias(f"{q.name}_node") for i, q in enumerate(self.spec.qis)]
-        return at.select("sid", "cid", "rep_pos", F.get("kept", F.col("m") * F.col("length") + F.col("rep_pos")).alias("orig_pos"), *nodes)
+        own = F.transform("sids", lambda sid, m: F.struct(sid.alias("sid"), F.slice("kept", m.cast("int") * length + 1, length).alias("kept")))
+        member = self.clusters.where(F.size("rep") > 0).select("cid", "rep", F.explode(own).alias("x")).select("x.sid", "cid", "rep", "x.kept")
+        placed = member.join(self.sequences, "sid").select("sid", "cid", "rep", "ev", F.posexplode("kept").alias("rep_pos", "orig_pos"))
+        nodes = [F.get("rep", F.col("rep_pos") * width + i).alias(n) for i, n in enumerate(self._nodes)]
+        return stage(placed.select("sid", "cid", "rep_pos", "orig_pos", *nodes, F.get("ev", F.col("orig_pos"))["sens"].alias("sens")), "release")
+
+    @property
+    def map(self) -> DataFrame:
+        """(sid, cid, rep_pos, orig_pos, one node number per quasi-identifier): kept events only."""
+        return self.rows.drop("sens")
 
     @property
     def flat(self) -> DataFrame:
         """(sid, pos, one node number per quasi-identifier, sens): the published events, sensitive values as they were."""
-        source = to_events(self.sequences).select("sid", F.col("pos").alias("orig_pos"), "sens")
-        return self.map.join(source, ["sid", "orig_pos"]).select("sid", F.col("rep_pos").alias("pos"), *[f"{q.name}_node" for q in self.spec.qis], "sens")
+        return self.rows.select("sid", F.col("rep_pos").alias("pos"), *self._nodes, "sens")
+
+    def _known(self, q: QI) -> DataFrame:
+        """(node, label, leaves) of a taxonomy, for a broadcast: as many rows as it has nodes."""
+        d = q.taxonomy.dense()
+        rows = list(zip(range(d.size), d.names(), map(int, d.leaves)))
+        return self.sequences.sparkSession.createDataFrame(rows, f"{q.name}_node int, {q.name} string, {q.name}_leaves long")
 
     @property
     def published(self) -> DataFrame:
@@ -50,25 +75,28 @@ class Release:
         # random ids are staged, so they stay the same once made
         ids = stage(self.clusters.select(F.explode("sids").alias("sid")).select("sid", F.expr("uuid()").alias("gid")), "pseudonyms")
         out = self.flat.join(ids, "sid")
-        labels = []
         for q in self.spec.qis:
-            d = q.taxonomy.dense()
-            names = out.sparkSession.createDataFrame([(i, d.name(i)) for i in range(d.size)], f"{q.name}_node int, {q.name} string")
-            out = out.join(F.broadcast(names), f"{q.name}_node")
-            labels.append(q.name)
-        return out.select("gid", "pos", *labels, "sens")
+            out = out.join(F.broadcast(self._known(q)), f"{q.name}_node")
+        return out.select("gid", "pos", *[q.name for q in self.spec.qis], "sens")
 
     def audit(self) -> DataFrame:
-        return privacy.audit(self.flat, [f"{q.name}_node" for q in self.spec.qis], self.params)
+        """Groups of sequences that look the same, and whether they meet (k, c)."""
+        return privacy.audit(self.flat, self._nodes, self.params)
+
+    def audit_people(self) -> DataFrame:
+        """As audit(), counting people; only where the specification names a person."""
+        if self.people is None:
+            raise ValueError("the specification names no person")
+        return privacy.audit(self.flat.join(self.people, "sid"), self._nodes, self.params, person="person")
 
     def losses(self) -> DataFrame:
         """(sid, units): recomputed from the release, suppressed events and removed sequences at the price of suppression."""
         unit, gone = units([q.taxonomy for q in self.spec.qis]), suppressed_loss(self.spec.qis, self.params.suppress_cost, self.params.weights)
-        cost = F.lit(0).cast("long")
+        priced, cost = self.rows.select("sid", *self._nodes), F.lit(0).cast("long")
         for q, weight in zip(self.spec.qis, self.params.weights or [1] * len(self.spec.qis)):
-            d = q.taxonomy.dense()
-            cost = cost + (F.get(F.array(*[F.lit(int(n)) for n in d.leaves]), F.col(f"{q.name}_node")) - 1) * F.lit(weight * unit // q.taxonomy.n_leaves).cast("long")
-        kept = self.map.withColumn("cost", cost).groupBy("sid").agg(F.sum("cost").alias("cost"), F.count("*").alias("n_kept"))
+            priced = priced.join(F.broadcast(self._known(q).drop(q.name)), f"{q.name}_node")
+            cost = cost + (F.col(f"{q.name}_leaves") - 1) * F.lit(weight * unit // q.taxonomy.n_leaves).cast("long")
+        kept = priced.groupBy("sid").agg(F.sum(cost).alias("cost"), F.count("*").alias("n_kept"))
         joined = self.sequences.select("sid", F.size("ev").cast("long").alias("n")).join(kept, "sid", "left")
         return joined.select("sid", (F.coalesce("cost", F.lit(0)) + (F.col("n") - F.coalesce("n_kept", F.lit(0))) * F.lit(gone)).cast("long").alias("units"))
 
@@ -76,49 +104,64 @@ class Release:
         """One row: sizes, losses under both conventions, and what the run did.
 
         loss_full charges removed sequences as wholly suppressed, loss_exclude leaves them out; both are
-        divided by all sequences.
+        divided by all sequences. n_empty counts sequences of groups that keep no event, which are never
+        published. n_people_failed counts groups that don't meet (k, c) in people, null without a person.
         """
         unit = float(units([q.taxonomy for q in self.spec.qis]))
         source = self.sequences.agg(F.count("*").alias("n_sequences"), F.coalesce(F.sum(F.size("ev")), F.lit(0)).cast("long").alias("n_events"))
         lost = self.losses().join(self.removed.withColumn("out", F.lit(True)), "sid", "left").agg(F.coalesce(F.sum("units"), F.lit(0)).alias("units_full"), F.coalesce(F.sum(F.when(F.col("out").isNull(), F.col("units"))), F.lit(0)).alias("units_exclude"), F.count("out").alias("n_removed"))
-        kernel = self.clusters.agg(F.count("*").alias("n_clusters"), F.coalesce(F.sum("units"), F.lit(0)).alias("units_kernel"), F.coalesce(F.sum(F.col("n") * F.size("rep") / len(self.spec.qis)), F.lit(0)).cast("long").alias("n_kept"))
+        kernel = self.clusters.agg(F.count("*").alias("n_clusters"), F.coalesce(F.sum("units"), F.lit(0)).alias("units_kernel"), F.coalesce(F.sum(F.col("n") * F.size("rep") / len(self.spec.qis)), F.lit(0)).cast("long").alias("n_kept"), F.coalesce(F.sum(F.when(F.size("rep") == 0, F.col("n"))), F.lit(0)).alias("n_empty"))
         work = self.all_states.agg(F.coalesce(F.sum("alignments"), F.lit(0)).alias("alignments"), F.coalesce(F.sum("fallbacks"), F.lit(0)).alias("fallbacks"))
         checked = privacy.verdict(self.audit()).select("n_failed")
+        people = self.clusters.sparkSession.range(1).select(F.lit(None).cast("long").alias("n_people_failed")) if self.people is None else privacy.verdict(self.audit_people()).select(F.col("n_failed").alias("n_people_failed"))
         per = F.greatest(F.col("n_sequences"), F.lit(1))
-        return source.crossJoin(lost).crossJoin(kernel).crossJoin(work).crossJoin(checked).select(
-            "n_sequences", "n_events", "n_removed", "n_clusters", (F.col("n_events") - F.col("n_kept")).alias("n_suppressed"), F.round(F.col("units_full") / unit / per, 6).alias("loss_full"),
-            F.round(F.col("units_exclude") / unit / per, 6).alias("loss_exclude"), (F.col("units_exclude") - F.col("units_kernel")).alias("unit_gap"), "alignments", "fallbacks", "n_failed", F.lit(self.rounds).alias("rounds"),
+        return source.crossJoin(lost).crossJoin(kernel).crossJoin(work).crossJoin(checked).crossJoin(people).select(
+            "n_sequences", "n_events", "n_removed", "n_clusters", "n_empty", (F.col("n_events") - F.col("n_kept")).alias("n_suppressed"), F.round(F.col("units_full") / unit / per, 6).alias("loss_full"),
+            F.round(F.col("units_exclude") / unit / per, 6).alias("loss_exclude"), (F.col("units_exclude") - F.col("units_kernel")).alias("unit_gap"), "alignments", "fallbacks", "n_failed", "n_people_failed", F.lit(self.rounds).alias("rounds"),
         )
 
 
 def anonymize(df: DataFrame, spec: SequenceSpec, params: PrivacyParams, strategy: str = "auto", block: int = BLOCK, most_exact: int = MOST_EXACT, premerge: bool = False) -> Release:
     """A (k, c) release of flat event rows, by aligned or positional agglomeration.
 
-    Values are checked before any clustering starts. premerge publishes groups that are equal and meet
-    (k, c) as they are, at no loss, before clusters form.
+    Values are checked before any clustering starts; ids may have any type that sorts, but none may be null.
+    premerge publishes groups that are equal and meet (k, c) as they are, at no loss, before clusters form.
     """
     spec.check_values(df)
-    sequences = stage(to_sequences(df, spec, params), "sequences")
+    sequences, individuals, people = to_sequences(df, spec, params), None, None
+    if not isinstance(df.schema[spec.sid].dataType, T.IntegralType):
+        sequences = stage(sequences.withColumnRenamed("sid", "individual"), "named")
+        # numbers rise with the ids: partitions are ranges, sorted inside
+        ranged = sequences.select("individual").repartitionByRange("individual").sortWithinPartitions("individual")
+        individuals = stage(ranged.select(F.monotonically_increasing_id().alias("sid"), "individual"), "individuals")
+        sequences = sequences.join(individuals, "individual").select("sid", "ev")
+    sequences = stage(sequences, "sequences")
+    if spec.person:
+        people = df.groupBy(F.col(spec.sid).alias("sid" if individuals is None else "individual")).agg(F.min(spec.person).alias("person"))
+        people = stage(people if individuals is None else people.join(individuals, "individual").select("sid", "person"), "people")
     rest, ready = sequences, None
     if premerge:
-        rest, ready = _premerged(sequences, spec, params)
-    frozen, pending, rounds = run_rounds(rest, spec, params, strategy, block, most_exact)
-    states = frozen.unionByName(pending.withColumn("block", F.lit(0).cast("long")).withColumn("frozen", F.lit(False)).withColumn("alignments", F.lit(0).cast("long")).withColumn("fallbacks", F.lit(0).cast("long")))
+        rest, ready = _premerged(sequences, spec, params, block)
+    frozen, pending, rounds, states = run_rounds(rest, spec, params, strategy, block, most_exact)
     clusters = frozen if ready is None else frozen.unionByName(ready)
     removed = pending.select(F.explode("sids").alias("sid"))
-    return Release(spec, params, sequences, clusters, removed, rounds, states)
+    return Release(spec, params, sequences, clusters, removed, rounds, states, people, individuals)
+
 
+def _premerged(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams, most: int) -> tuple[DataFrame, DataFrame]:
+    """(the rest, ready clusters) of sequences: groups with equal quasi-identifiers that meet (k, c).
 
-def _premerged(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams) -> tuple[DataFrame, DataFrame]:
-    """(the rest, ready clusters) of sequences: groups with equal quasi-identifiers that meet (k, c)."""
+    A group is one cluster; one of over `most` sequences is dealt by hash into clusters of about that many.
+    """
     rep = F.flatten(F.transform("ev", lambda e: F.array(*[e[q.name] for q in spec.qis])))
     keyed = stage(sequences.select("sid", "ev", rep.alias("rep"), F.exists("ev", lambda e: e["is_high"]).alias("h")), "keyed")
-    good = keyed.groupBy("rep").agg(F.count("*").alias("n"), F.count_if("h").alias("n_high"), F.min("sid").alias("cid")).where((F.col("n") >= params.k) & (F.col("n_high") <= params.c * F.col("n") + 1e-9)).select("rep", "n", "cid")
+    good = keyed.groupBy("rep").agg(F.count("*").alias("members"), F.count_if("h").alias("n_high")).where((F.col("members") >= params.k) & (F.col("n_high") <= params.c * F.col("members") + 1e-9)).select("rep", F.ceil(F.col("members") / most).alias("parts"))
     rest = keyed.join(good.select("rep"), "rep", "left_anti").select("sid", "ev")
-    # chunks of a frequent group are clusters of their own: any k of equal sequences form a group
-    member = keyed.join(good, "rep")
-    one = member.select(
-        F.lit(0).cast("long").alias("block"), "cid", "rep", F.lit(1).cast("long").alias("n"), F.array(F.col("sid").cast("long")).alias("sids"), F.transform("ev", lambda e: e["pos"]).alias("kept"),
-        F.transform("ev", lambda e: e["is_high"]).alias("high"), F.lit(True).alias("frozen"), F.lit(0).cast("long").alias("units"), F.lit(0).cast("long").alias("alignments"), F.lit(0).cast("long").alias("fallbacks"),
+    one = F.struct(F.col("sid").cast("long").alias("sid"), F.transform("ev", lambda e: e["pos"]).alias("kept"), F.transform("ev", lambda e: e["is_high"]).alias("high"))
+    dealt = keyed.join(good, "rep").groupBy("rep", F.pmod(F.xxhash64("sid"), F.col("parts")).alias("part")).agg(F.array_sort(F.collect_list(one)).alias("m"))
+    ready = dealt.select(
+        F.lit(0).cast("long").alias("block"), F.element_at("m", 1)["sid"].alias("cid"), "rep", F.size("m").cast("long").alias("n"), F.transform("m", lambda x: x["sid"]).alias("sids"),
+        F.flatten(F.transform("m", lambda x: x["kept"])).alias("kept"), F.flatten(F.transform("m", lambda x: x["high"])).alias("high"), F.lit(True).alias("frozen"),
+        F.lit(0).cast("long").alias("units"), F.lit(0).cast("long").alias("alignments"), F.lit(0).cast("long").alias("fallbacks"),
     )
-    return rest, one
+    return rest, stage(ready, "premerged")

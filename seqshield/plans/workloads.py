@@ -42,8 +42,10 @@ def ship_lines(spark: SparkSession, d: str, keep, sid: str = "o_custkey") -> Dat
     joined = line.join(order, line.l_orderkey == order.o_orderkey).join(supplier, line.l_suppkey == supplier.s_suppkey).join(part, line.l_partkey == part.p_partkey).where(keep)
     per_year = Window.partitionBy(sid, F.year("l_shipdate"))
     ordered = Window.partitionBy(sid).orderBy(*SHIP_ORDER)
-    return joined.select(
-        F.col(sid).alias("sid"), (F.row_number().over(ordered) - 1).alias("pos"), F.datediff("l_shipdate", F.min("l_shipdate").over(per_year)).alias("gap"),
+    # the window by sid comes first, so rows meet by sid once and the years of a sid lie together
+    numbered = joined.select(sid, "l_shipdate", "l_quantity", "s_nationkey", "p_type", "l_returnflag", (F.row_number().over(ordered) - 1).alias("pos"))
+    return numbered.select(
+        F.col(sid).alias("sid"), "pos", F.datediff("l_shipdate", F.min("l_shipdate").over(per_year)).alias("gap"),
         (F.col("l_quantity").cast("int") - 1).alias("qty"), F.col("s_nationkey").alias("geo"), (F.year("l_shipdate") - 1995).alias("year"), F.concat_ws("/", "p_type", "l_returnflag").alias("sens"),
     )
 
@@ -105,13 +107,61 @@ def turn_spec() -> SequenceSpec:
     return SequenceSpec("sid", ("pos",), TURN_QIS, "sens")
 
 
+#: Fixed values of the generated claims: days since the year's first claim, days of stay, postal code, year.
+STAY = Taxonomy.fixed_width("stay", 0, 60, [7, 28])
+ZIP = Taxonomy.codes("zip", 56000, 56999, 5)
+CLAIM_YEAR = Taxonomy.from_level_columns("year", [(2007, "07-08", "07-08"), (2008, "07-08", "07-08"), (2009, "09-10", "09-12"), (2010, "09-10", "09-12"), (2011, "11-12", "09-12"), (2012, "11-12", "09-12")])
+CLAIM_QIS = (QI("gap", GAP), QI("stay", STAY), QI("zip", ZIP), QI("year", CLAIM_YEAR))
+#: Diseases with their shares in thousandths, the most sensitive ones first.
+DISEASES = (("HIV", 40), ("Cancer", 60), ("Depression", 100), ("Flu", 250), ("Fever", 250), ("Infection", 300))
+CLAIM_OMEGA_1, CLAIM_OMEGA_2 = frozenset({"HIV"}), frozenset({"HIV", "Cancer"})
+
+
+def claim_spec(n_qi: int = 3) -> SequenceSpec:
+    return SequenceSpec("sid", ("pos",), CLAIM_QIS[:n_qi], "sens")
+
+
 def generated(spark: SparkSession, n: int, mean_events: int, seed: int = 42) -> DataFrame:
-    """Synthetic ship sequences for sizes beyond the tables: hashed lengths 1..2*mean-1 and values."""
-    h = lambda *c: F.pmod(F.xxhash64(*c, F.lit(seed)), F.lit(1 << 30))
-    pos = F.explode(F.sequence(F.lit(0), (h(F.col("id"), F.lit(0)) % (2 * mean_events - 1)).cast("int"))).alias("pos")
-    e = spark.range(n).select(F.col("id").alias("sid"), pos)
-    value = lambda k, m: (h(F.col("sid"), F.col("pos"), F.lit(k)) % m).cast("int")
-    return e.select("sid", "pos", value(1, 366).alias("gap"), value(2, 50).alias("qty"), value(3, 25).alias("geo"), value(4, 7).alias("year"), F.when(value(5, 20) == 0, "PROMO/R").otherwise("STANDARD/N").alias("sens"))
+    """Synthetic claims of n people, 1 to 2 * mean - 1 each: sid, pos, gap, stay, zip, year (leaf codes) and sens.
+
+    Every value is a digest of seed, person and place, so any partition can make its rows and any seed is a
+    data set of its own. Stays are mostly short; people are seen where they live or near by.
+    """
+    def h(*keys):
+        digest = F.md5(F.concat_ws(":", F.lit(str(seed)), *[F.lit(k) if isinstance(k, str) else k.cast("string") for k in keys]))
+        return F.conv(F.substring(digest, 1, 8), 16, 10).cast("long")
+
+    sid = F.col("id")
+    e = spark.range(n).select(sid, F.explode(F.sequence(F.lit(0), (h(sid, "n") % (2 * mean_events - 1)).cast("int"))).alias("j"))
+    j, u, more = F.col("j"), h(sid, F.col("j"), "s") % 100, h(sid, F.col("j"), "t")
+    home = h(sid, "z") % 1000
+    sens, at = None, 0
+    for name, share in DISEASES:
+        at += share
+        sens = F.when(F.col("v") < at, name) if sens is None else sens.when(F.col("v") < at, name)
+    drawn = e.select(
+        F.col("id").alias("sid"), "j", (h(sid, j, "d") % 2190).cast("int").alias("day"), F.when(u < 60, 0).when(u < 85, 1 + more % 6).otherwise(7 + more % 54).cast("int").alias("stay"),
+        F.when(h(sid, j, "v") % 10 < 7, home).otherwise(home - home % 100 + h(sid, j, "w") % 100).cast("int").alias("zip"), (h(sid, j, "c") % 1000).alias("v"),
+    )
+    year = F.floor(F.col("day") / 365).cast("int")
+    numbered = drawn.withColumn("pos", F.row_number().over(Window.partitionBy("sid").orderBy("day", "j")) - 1).withColumn("year", year)
+    return numbered.select("sid", "pos", (F.col("day") - F.min("day").over(Window.partitionBy("sid", "year"))).alias("gap"), "stay", "zip", "year", sens.alias("sens"))
+
+
+def generated_sql(n: int, mean_events: int, seed: int = 42) -> str:
+    """DuckDB text of generated() as WITH entries up to ev."""
+    def h(*keys: str) -> str:
+        return f"CAST('0x' || substr(md5(concat_ws(':', '{seed}', {', '.join(keys)})), 1, 8) AS BIGINT)"
+
+    arms, at = "", 0
+    for name, share in DISEASES:
+        at += share
+        arms += f" WHEN v < {at} THEN '{name}'"
+    home = f"({h('sid', chr(39) + 'z' + chr(39))} % 1000)"
+    return f"""e AS (SELECT sid, unnest(range(0, 1 + {h('sid', "'n'")} % {2 * mean_events - 1})) AS j FROM (SELECT unnest(range(0, {n})) AS sid)),
+drawn AS (SELECT sid, j, {h('sid', 'j', "'d'")} % 2190 AS day, CASE WHEN {h('sid', 'j', "'s'")} % 100 < 60 THEN 0 WHEN {h('sid', 'j', "'s'")} % 100 < 85 THEN 1 + {h('sid', 'j', "'t'")} % 6 ELSE 7 + {h('sid', 'j', "'t'")} % 54 END AS stay,
+CASE WHEN {h('sid', 'j', "'v'")} % 10 < 7 THEN {home} ELSE {home} - {home} % 100 + {h('sid', 'j', "'w'")} % 100 END AS zip, {h('sid', 'j', "'c'")} % 1000 AS v FROM e),
+ev AS (SELECT sid, row_number() OVER (PARTITION BY sid ORDER BY day, j) - 1 AS pos, day - min(day) OVER (PARTITION BY sid, day // 365) AS gap, stay, zip, day // 365 AS year, CASE{arms} END AS sens FROM drawn)"""
 
 
 def ship_sql(keep: str = "true", sid: str = "o_custkey") -> str:

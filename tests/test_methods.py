@@ -10,6 +10,7 @@ from hypothesis import strategies as st
 
 from seqshield.functions.taxonomy import Taxonomy, units
 from seqshield.model import PrivacyParams, SequenceSpec
+from seqshield.operators import cluster
 from seqshield.operators.align import Kernel, positional_kept
 from seqshield.operators.cluster import Block, Cluster
 from seqshield.plans import workloads as W
@@ -129,17 +130,20 @@ def naive(seqs, highs, params):
     return sorted((sorted(c.sids.tolist()), c.units) for c in done), sorted(s for c in live for s in c.sids.tolist())
 
 
-@pytest.mark.parametrize("change", [{}, {"linkage": "literal"}, {"suppress_cost": "unit"}, {"weighted_dp": False}, {"prefer_confident": False}, {"method": "positional"}])
-def test_kernel_equals_the_naive_loop(change):
+@pytest.mark.parametrize("change", [{}, {"linkage": "literal"}, {"suppress_cost": "unit"}, {"weighted_dp": False}, {"prefer_confident": False}, {"method": "positional"}, {"c": 0.15}])
+@pytest.mark.parametrize("cleared", [4, 256])
+def test_kernel_equals_the_naive_loop(change, cleared, monkeypatch):
+    monkeypatch.setattr(cluster, "CLEARED", cleared)
+    monkeypatch.setattr(cluster, "CHUNK", 7 if cleared == 4 else 2048)
     for seed in range(6):
         seqs = sequences(22, 4, seed)
         r = random.Random(seed + 100)
         highs = [np.array([r.random() < 0.3 for _ in s]) for s in seqs]
-        params = PrivacyParams(3, 0.5, frozenset({"x"}), **change)
+        params = PrivacyParams(**({"k": 3, "c": 0.5, "omega": frozenset({"x"})} | change))
         block = Block([Cluster(i, s, np.array([i]), np.arange(len(s))[None], h[None]) for i, (s, h) in enumerate(zip(seqs, highs))], Kernel(YG, params.suppress_cost, params.weighted_dp), params)
         block.run()
-        got = sorted((sorted(block.clusters[i].sids.tolist()), block.clusters[i].units) for i in block.finished())
-        rest = sorted(s for i in block.alive() if not block.meets(i) for s in block.clusters[i].sids.tolist())
+        got = sorted((sorted(c.sids.tolist()), c.units) for c in block.finished())
+        rest = sorted(s for c in block.unfinished() for s in c.sids.tolist())
         assert (got, rest) == naive(seqs, highs, params)
 
 
@@ -151,7 +155,7 @@ def run_block(seqs, highs, params):
 
 def test_suppressing_the_only_high_event_clears_the_sequence():
     b = run_block([X, Y], [[True, False], [False]], PrivacyParams(2, 0.4, frozenset({"h"})))
-    assert len(b.finished()) == 1 and b.fallbacks == 0 and b.clusters[0].n_high == 0
+    assert len(b.finished()) == 1 and b.fallbacks == 0 and b.finished()[0].n_high == 0
 
 
 def test_degenerate_inputs():
@@ -159,9 +163,9 @@ def test_degenerate_inputs():
     assert run_block([[(1, 1)], [(2, 2)], [(3, 3)]], [[True]] * 3, p).finished() == []
     assert run_block([[(1, 1)]], [[False]], p).finished() == []
     same = run_block([[(1, 1)]] * 4, [[True]] * 4, PrivacyParams(2, 1.0))
-    assert len(same.finished()) == 2 and all(same.clusters[i].units == 0 for i in same.finished())
+    assert len(same.finished()) == 2 and all(c.units == 0 for c in same.finished())
     long = run_block([[(1, 1)], [(1, 1), (2, 2), (3, 3), (4, 4), (5, 5)]], [[False], [False] * 5], PrivacyParams(2))
-    assert long.clusters[0].rep.shape == (1, 2)
+    assert long.finished()[0].rep.shape == (1, 2)
     for bad in ({"k": 1}, {"k": 2, "c": 0}, {"k": 2, "c": 1.1}, {"k": 2, "linkage": "?"}):
         with pytest.raises(ValueError):
             PrivacyParams(**bad)
