@@ -116,7 +116,11 @@ def assign(docs: DataFrame) -> DataFrame:
 
 
 def deduplicate(docs: DataFrame) -> DataFrame:
-    """The first document (smallest doc_id, null last) of each component, with all its columns."""
+    """The first document (smallest doc_id, null last) of each component, with all its columns.
+
+    Null and empty texts, ties and clashing names as in assign(); of repeated rows one stays; an empty table
+    gives none. Links are those of fingerprints of three-word shingles, not of Jaccard similarity.
+    """
     rows = stage(docs.select(row_number_once().alias("__row"), "doc_id", F.xxhash64(text_or_empty()).alias("text_hash"), fingerprint("text").alias("fp")), "fingerprints")
     stays = group(rows).where(F.col("least.row") == F.col("__row")).select(F.col("doc_id").alias("__sq_id"), F.col("text_hash").alias("__sq_text"))
     full = docs.withColumn("__sq_hash", F.xxhash64(text_or_empty()))

@@ -93,13 +93,18 @@ def mix(docs: DataFrame) -> DataFrame:
 
 
 def mixture(docs: DataFrame) -> DataFrame:
-    """The mix itself: documents with all their columns, each as often as the mix uses it."""
+    """The mix itself: documents with all their columns, each as often as the mix uses it.
+
+    Nulls and ties as in mix(); documents without words go, unless their source is used whole. Repeated rows
+    of one id, source and text share what the mix takes of them; columns may have any name; an empty table
+    gives none.
+    """
     used = sample(_sized(docs, F.xxhash64(text_or_empty()).alias("text_hash"))).groupBy("doc_id", "source", "text_hash").agg(F.sum("uses").alias("uses"), F.count("*").alias("rows"))
-    used = used.where("uses > 0").select(F.col("doc_id").alias("__sq_id"), F.col("source").alias("__sq_source"), F.col("text_hash").alias("__sq_text"), "uses", "rows")
+    used = used.where("uses > 0").select(F.col("doc_id").alias("__sq_id"), F.col("source").alias("__sq_source"), F.col("text_hash").alias("__sq_text"), F.col("uses").alias("__sq_all"), F.col("rows").alias("__sq_rows"))
     full = docs.withColumn("__sq_hash", F.xxhash64(text_or_empty()))
     same = (F.col("__sq_hash") == F.col("__sq_text")) & F.col("doc_id").eqNullSafe(F.col("__sq_id")) & F.col("source").eqNullSafe(F.col("__sq_source"))
     place = F.row_number().over(Window.partitionBy("doc_id", "source", "__sq_hash").orderBy(F.lit(1)))
-    own = F.floor((F.col("uses") + F.col("rows") - F.col("__sq_place")) / F.col("rows")).cast("int")
+    own = F.floor((F.col("__sq_all") + F.col("__sq_rows") - F.col("__sq_place")) / F.col("__sq_rows")).cast("int")
     repeated = full.join(used, same).withColumn("__sq_place", place).withColumn("__sq_uses", own).where("__sq_uses > 0")
     return repeated.withColumn("__sq_copy", F.explode(F.sequence(F.lit(1), F.col("__sq_uses")))).select(*docs.columns)
 
