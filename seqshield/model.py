@@ -102,6 +102,15 @@ class PrivacyParams:
             if getattr(self, name) not in allowed:
                 raise ValueError(f"{name} must be one of {', '.join(allowed)}")
 
+    def is_high_value(self, value: str | None) -> bool:
+        """As is_high(), of one value."""
+        if self.omega is None or value is None:
+            return False
+        if self.omega == "all":
+            return True
+        parts = value.split(PART) if any("=" in v for v in self.omega) else [value]
+        return any(p in self.omega for p in parts)
+
     def is_high(self, column):
         """True where a sensitive value is highly sensitive."""
         from pyspark.sql import functions as F

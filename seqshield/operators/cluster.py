@@ -8,6 +8,7 @@ could not finish move on, whole, to the next round's coarser blocks.
 
 from __future__ import annotations
 
+import time
 from collections.abc import Sequence
 from dataclasses import dataclass
 
@@ -25,6 +26,8 @@ from seqshield.sources.io import stage
 BLOCK, MOST_EXACT = 1000, 5000
 #: Clusters that strategy 'exact' takes into one block; their distances fill 7 GiB.
 FORCED = 30_000
+#: Tasks of a round at most; further blocks share them.
+MOST_TASKS = 20_000
 
 STATE = "block long, cid long, rep array<int>, n long, sids array<long>, kept array<int>, high array<boolean>, frozen boolean, units long, alignments long, fallbacks long"
 
@@ -265,6 +268,42 @@ def kernel_for(dense: Sequence[Dense], params: PrivacyParams, last: bool):
     return run
 
 
+SWEPT = "dataset string, setting int, " + STATE.replace("block long, ", "") + ", seconds double"
+
+
+def sweep(data: DataFrame, spec: SequenceSpec, settings: Sequence[PrivacyParams]) -> DataFrame:
+    """Exact runs of all settings over all datasets of (dataset, sid, ev), each a task of its own: rows of SWEPT.
+
+    A dataset is one block, so it should hold no more than MOST_EXACT sequences. seconds, alignments and
+    fallbacks stand in a run's first row; seconds is the time of the merge loop. settings are numbered from 0.
+    """
+    dense, settings = [q.taxonomy.dense() for q in spec.qis], list(settings)
+    rep = F.flatten(F.transform("ev", lambda e: F.array(*[e[q.name].cast("int") for q in spec.qis])))
+    number = F.explode(F.sequence(F.lit(0), F.lit(len(settings) - 1))).alias("setting")
+    flat = data.select("dataset", F.col("sid").cast("long").alias("sid"), rep.alias("rep"), F.transform("ev", lambda e: e["sens"]).alias("sens"), number)
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        dataset, setting = pdf.dataset.iloc[0], int(pdf.setting.iloc[0])
+        params = settings[setting]
+        singles = []
+        for r in pdf.itertuples(index=False):
+            events = np.asarray(r.rep, np.int32).reshape(-1, len(dense))
+            high = np.array([params.is_high_value(v) for v in r.sens], bool)
+            singles.append(Cluster(int(r.sid), events, np.array([r.sid]), np.arange(len(events))[None], high[None]))
+        began = time.perf_counter()
+        block = Block(singles, Kernel(dense, params.suppress_cost, params.weighted_dp, params.weights), params)
+        block.run()
+        took, rows = time.perf_counter() - began, []
+        for frozen, clusters in ((True, block.finished()), (False, block.unfinished())):
+            for c in clusters:
+                rows.append((dataset, setting, c.cid, c.rep.ravel().tolist(), c.size, c.sids.tolist(), c.kept.ravel().tolist(), c.high.ravel().tolist(), frozen, c.units, *((0, 0, 0.0) if rows else (block.alignments, block.fallbacks, took))))
+        return pd.DataFrame(rows, columns=[f.split()[0] for f in SWEPT.split(", ")])
+
+    # twice as many partitions as a hash would need to keep most runs apart
+    tasks = min(MOST_TASKS, 4 * len(settings) * max(1, data.select("dataset").distinct().count()))
+    return flat.repartition(tasks, "dataset", "setting").groupBy("dataset", "setting").applyInPandas(run, SWEPT)
+
+
 def singletons(sequences: DataFrame, spec: SequenceSpec) -> DataFrame:
     """One cluster per sequence (sid, ev), in the form of STATE without a block."""
     dense = [q.taxonomy for q in spec.qis]
@@ -312,7 +351,9 @@ def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams,
             chunks = -(-left // block)
             blocked = pending.withColumn("block", F.pmod(F.xxhash64("cid", F.lit(rounds)), F.lit(chunks)))
         columns = ["block", "cid", "rep", "n", "sids", "kept", "high", "units"]
-        done = stage(blocked.select(*columns).groupBy("block").applyInPandas(kernel_for(dense, params, final), STATE), f"round{rounds}")
+        # blocks are small in bytes and long in time, so their number sets that of the tasks
+        tasks = 1 if single else min(MOST_TASKS, 2 * -(-left // block))
+        done = stage(blocked.select(*columns).repartition(tasks, "block").groupBy("block").applyInPandas(kernel_for(dense, params, final), STATE), f"round{rounds}")
         states.append(done)
         pending = done.where("NOT frozen").select("cid", "rep", "n", "sids", "kept", "high", "units")
         rounds, depth, before = rounds + 1, depth + 1, left

@@ -52,11 +52,17 @@ def seq_lengths(s, d):
 def seq_thin_grid(s, d):
     out = None
     for mean in (3, 5, 10):
-        x = W.cust_ship(s, d, mean).agg(F.lit(mean).cast("long").alias("mean_wanted"), F.countDistinct("sid").alias("n_sequences"), F.count("*").alias("n_events"))
+        x = W.cust_ship(s, d, mean, None).agg(F.lit(mean).cast("long").alias("mean_wanted"), F.countDistinct("sid").alias("n_sequences"), F.count("*").alias("n_events"))
         out = x if out is None else out.unionByName(x)
     return out
 
 
+def claims_generated(s, d):
+    """The synthetic claims of the evaluation, 1,000 people with three events on average."""
+    g = W.generated(s, 1000, 3)
+    return g.select("sid", *[F.col(c).cast("long").alias(c) for c in ("pos", "gap", "stay", "zip", "year")], "sens")
+
+
 def _tax_rows(s) -> DataFrame:
     out = None
     for t in (W.GAP, W.QTY, W.GEO, W.YEAR):
@@ -155,6 +161,7 @@ def positional_random_keep(s, d):
 
 
 def nearest_pair(s, d):
+    """The closest pair among consecutive orders of a customer; other pairs aren't ranked."""
     return align_cost_pairs(s, d).orderBy("units", "sid", "sid_y").limit(1)
 
 
@@ -172,6 +179,27 @@ def align_cost_per_qi(s, d):
     return p.select("sid", "sid_y", F.col("x.pos").cast("long").alias("i"), F.col("y.pos").cast("long").alias("j"), *[F.get(c, F.lit(n)).alias(q.name) for n, q in enumerate(SPEC3.qis)])
 
 
+def align_score_matrices(s, d):
+    """Every cell of every pair's table: the move that ends it, its least cost, and one score per quasi-identifier."""
+    import numpy as np
+    import pandas as pd
+
+    dense, names = [q.taxonomy.dense() for q in SPEC3.qis], [q.name for q in SPEC3.qis]
+
+    def run(batches):
+        kernel = align.Kernel(dense)
+        for pdf in batches:
+            parts = []
+            for r in pdf.itertuples(index=False):
+                x, y = (udfs.codes(v, names) for v in (r.ev, r.ev_y))
+                cost, move, score = kernel.detail(x, 1, y, 1)
+                i, j = np.indices(cost.shape)
+                parts.append(pd.DataFrame({"sid": r.sid, "sid_y": r.sid_y, "i": i.ravel(), "j": j.ravel(), "move": move.ravel().astype("int64"), "units": cost.ravel()} | {n: m.ravel() for n, m in zip(names, score)}))
+            yield pd.concat(parts) if parts else pd.DataFrame(columns=["sid", "sid_y", "i", "j", "move", "units", *names])
+
+    return _pairs(s, d).mapInPandas(run, "sid long, sid_y long, i long, j long, move long, units long, " + ", ".join(f"{n} long" for n in names))
+
+
 def align_path(s, d):
     """The canonical alignment of every pair, step by step, from the numpy kernel."""
     import numpy as np
@@ -301,6 +329,12 @@ def attack_unordered(s, d):
     return adversary.infer(to_sequences(_ship(s, d), SPEC3, PARAMS), _steps(), PARAMS, ordered=False)
 
 
+def attack_no_cooccur(s, d):
+    """As attack_attribute, by someone who knows the order of values but not which of them belong to one event."""
+    steps = [[lambda e: e["geo"] % 5 == 2, lambda e: e["qty"] >= 25], lambda e: e["gap"] > 90]
+    return adversary.infer(to_sequences(_ship(s, d), SPEC3, PARAMS), steps, PARAMS, cooccur=False)
+
+
 def _bounded(s, d, p):
     e = _ship(s, d).select("sid", W.QTY.node(F.col("qty"), 1).alias("qty"), W.GEO.node(F.col("geo"), 1).alias("geo"))
     return adversary.bounded(e, ["qty", "geo"], p).select("values", "n_sequences")
@@ -315,6 +349,12 @@ def _summary(s, d, method):
     return st.select("n_sequences", "n_events", "n_failed", "unit_gap")
 
 
+def anonymize_pairs_model(s, d):
+    """The narrower model of pairs of quasi-identifiers without a bound on sensitive values: two of them and c = 1."""
+    st = anonymize(_orders(s, d), W.ship_spec(2), PrivacyParams(5, 1.0), strategy="blocked").stats()
+    return st.select("n_sequences", "n_events", "n_failed", "unit_gap")
+
+
 def anonymize_release(s, d):
     return anonymize(_orders(s, d), SPEC3, PARAMS, strategy="blocked").published
 
@@ -364,23 +404,23 @@ def _example_attack(s, steps):
 
 def queries() -> dict[str, Query]:
     return {
-        "seq_assemble": seq_assemble, "seq_lengths": seq_lengths, "seq_thin_grid": seq_thin_grid,
+        "seq_assemble": seq_assemble, "seq_lengths": seq_lengths, "seq_thin_grid": seq_thin_grid, "claims_generated": claims_generated,
         "seq_gap_in_year": lambda s, d: _ship(s, d).select("sid", F.col("pos").cast("long").alias("pos"), F.col("gap").cast("long").alias("gap")),
         "tax_leaf_counts": tax_leaf_counts, "tax_ancestors": tax_ancestors, "tax_encode": tax_encode, "lca_pairs": lca_pairs, "lca_group": lca_group,
         "loss_value": loss_value, "loss_event": loss_event, "loss_sequence": loss_sequence, "loss_dataset_full_domain": loss_dataset_full_domain, "loss_breakdown": loss_breakdown,
         "align_cost_pairs": align_cost_pairs, "align_cost_weighted": lambda s, d: align_cost_pairs(s, d, 3, 1), "align_cost_unit": lambda s, d: align_cost_pairs(s, d, 1, 1, "unit"),
-        "align_cost_per_qi": align_cost_per_qi, "align_path": align_path, "align_bruteforce_gap": align_bruteforce_gap, "positional_cost_pairs": positional_cost_pairs,
+        "align_cost_per_qi": align_cost_per_qi, "align_score_matrices": align_score_matrices, "align_path": align_path, "align_bruteforce_gap": align_bruteforce_gap, "positional_cost_pairs": positional_cost_pairs,
         "positional_random_keep": positional_random_keep, "nearest_pair": nearest_pair, "nearest_confident_pair": nearest_confident_pair,
         "udf_align_cost": udf_align_cost, "udf_median_loss": udf_median_loss, "udtf_ancestors": udtf_ancestors, "udtf_align_path": udtf_align_path,
         "full_domain_release": full_domain_release, "full_domain_audit": full_domain_audit, "audit_raw": audit_raw, "omega_share": omega_share, "omega_share_per_value": omega_share_per_value,
-        "attack_identity": attack_identity, "attack_attribute": attack_attribute, "attack_unordered": attack_unordered,
+        "attack_identity": attack_identity, "attack_attribute": attack_attribute, "attack_unordered": attack_unordered, "attack_no_cooccur": attack_no_cooccur, "anonymize_pairs_model": anonymize_pairs_model,
         "attack_bounded_p1": lambda s, d: _bounded(s, d, 1), "attack_bounded_p2": lambda s, d: _bounded(s, d, 2),
         "anonymize_aligned_summary": lambda s, d: _summary(s, d, "aligned"), "anonymize_positional_summary": lambda s, d: _summary(s, d, "positional"),
         "anonymize_release": anonymize_release, "release_sensitive_preserved": release_sensitive_preserved, "release_attack_safe": release_attack_safe,
         "example_audit": example_audit, "example_attack_identity": lambda s, d: _example_attack(s, example.IDENTITY), "example_attack_attribute": lambda s, d: _example_attack(s, example.ATTRIBUTE),
-        "exp_loss_vs_k": lambda s, d: X.loss_vs_k(s, d, ks=(5, 20, 50)), "exp_loss_vs_c": lambda s, d: X.loss_vs_c(s, d, cs=(0.5, 0.7, 0.9)), "exp_time_vs_k": lambda s, d: X.loss_vs_k(s, d, ks=(5, 50), together=1).select("method", "k", "n_events", "seconds", "alignments"),
+        "exp_loss_vs_k": X.loss_vs_k, "exp_loss_vs_c": X.loss_vs_c, "exp_time_vs_k": X.time_vs_k, "exp_claims": X.claimed,
         "exp_grid_len_qi": X.grid, "exp_block_ablation": X.block_ablation, "exp_variant_ablation": X.variants, "exp_scale_blocked": X.scale_blocked,
-        "exp_long_sequences": X.long_sequences, "exp_user_day": X.user_day, "exp_conversations": X.conversations, "exp_replicates": lambda s, d: X.replicates(s, d, ks=(5, 20)),
+        "exp_long_sequences": X.long_sequences, "exp_user_day": X.user_day, "exp_conversations": X.conversations, "exp_replicates": X.replicates,
     }
 
 
@@ -435,12 +475,35 @@ lambda done, kg: list_append(done, least(d.cells[kg[1]] + kg[2], d.cells[kg[1] +
 {tail}"""
 
 
+def _scores_sql(tail: str) -> str:
+    """Tables of scores row by row: a cell is [units, one score per quasi-identifier, move], ties as in the kernel; `cells` has one row each."""
+    gone = align.drop_cost([q.taxonomy for q in SPEC3.qis])
+    whole, n = sum(gone), len(gone)
+    each = ", ".join(f"CAST(({_meet(q.taxonomy, f'x.{q.name}', f'y.{q.name}')} - 1) * {2 * (UNIT // q.taxonomy.n_leaves)} AS BIGINT)" for q in SPEC3.qis)
+
+    def drop(cell: str, move: int) -> str:
+        return "[" + ", ".join([f"{cell}[1] + {whole}", *(f"{cell}[{q + 2}] + {g}" for q, g in enumerate(gone)), str(move)]) + "]"
+
+    diag, up, left, c = "d.cells[kg[1][1]]", "d.cells[kg[1][1] + 1]", "done[kg[1][1]]", "kg[2]"
+    joined = " + ".join([f"{diag}[1]", *(f"{c}[{q + 1}]" for q in range(n))])
+    match = "[" + ", ".join([joined, *(f"{diag}[{q + 2}] + {c}[{q + 1}]" for q in range(n)), "0"]) + "]"
+    best = f"CASE WHEN {joined} <= {up}[1] + {whole} AND {joined} <= {left}[1] + {whole} THEN {match} WHEN {up}[1] <= {left}[1] THEN {drop(up, 1)} ELSE {drop(left, 2)} END"
+    start = "[" + ", ".join([f"CAST(j * {whole} AS BIGINT)", *(f"j * {g}" for g in gone), "CASE WHEN j = 0 THEN 0 ELSE 2 END"]) + "]"
+    names = ", ".join(f"x[{q + 2}] AS {v.name}" for q, v in enumerate(SPEC3.qis))
+    return f"""WITH RECURSIVE {_pairs_sql()},
+cost AS (SELECT p.sid, p.sid_y, x.pos + 1 AS i, list([{each}] ORDER BY y.pos) AS c FROM pairs p JOIN ev x ON x.sid = p.sid JOIN ev y ON y.sid = p.sid_y GROUP BY ALL),
+dp AS (SELECT sid, sid_y, n, m, CAST(0 AS BIGINT) AS i, list_transform(range(0, m + 1), lambda j: CAST({start} AS BIGINT[])) AS cells FROM pairs
+UNION ALL SELECT d.sid, d.sid_y, d.n, d.m, d.i + 1, list_reduce(list_prepend(CAST([{drop('d.cells[1]', 1)}] AS BIGINT[][]), list_transform(range(1, d.m + 1), lambda j: [[CAST(j AS BIGINT)], k.c[j]])),
+lambda done, kg: list_append(done, CAST({best} AS BIGINT[]))) FROM dp d JOIN cost k ON k.sid = d.sid AND k.sid_y = d.sid_y AND k.i = d.i + 1 WHERE d.i < d.n),
+cells AS MATERIALIZED (SELECT sid, sid_y, n, m, i, j, x[{n + 2}] AS move, x[1] AS units, {names} FROM (SELECT sid, sid_y, n, m, i, unnest(range(0, m + 1)) AS j, unnest(cells) AS x FROM dp)){tail}"""
+
+
 def oracle_sql() -> dict[str, str]:
     ev, by_order = f"WITH {W.ship_sql()}", f"WITH {W.ship_sql(sid='o_orderkey')}"
     high = "sens IN ('PROMO/R')"
     levels = dict(zip(("gap", "qty", "geo"), LEVELS))
     event_units = " + ".join(f"({_leaves(q.taxonomy, q.name, levels[q.name])} - 1) * {UNIT // q.taxonomy.n_leaves}" for q in SPEC3.qis)
-    grid = " UNION ALL ".join(f"SELECT CAST({m} AS BIGINT) AS mean_wanted, count(DISTINCT o_custkey) AS n_sequences, count(*) AS n_events FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_custkey < 1000 AND l_partkey % 40 < {m}" for m in (3, 5, 10))
+    grid = " UNION ALL ".join(f"SELECT CAST({m} AS BIGINT) AS mean_wanted, count(DISTINCT o_custkey) AS n_sequences, count(*) AS n_events FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_partkey % 40 < {m}" for m in (3, 5, 10))
     anc = " UNION ALL ".join(f"SELECT leaf, CAST({lv} AS BIGINT) AS lvl, CAST({_node(W.QTY, 'leaf', lv)} AS BIGINT) AS node FROM l" for lv in range(W.QTY.height + 1))
     gap_loss = " UNION ALL ".join(f"SELECT leaf, CAST({lv} AS BIGINT) AS lvl, CAST(({_leaves(W.GAP, 'leaf', lv)} - 1) * {UNIT // 366} AS BIGINT) AS units FROM l" for lv in range(W.GAP.height + 1))
     parts = " UNION ALL ".join(f"SELECT '{q.name}' AS qi, CAST({levels[q.name]} AS BIGINT) AS level, CAST(({_leaves(q.taxonomy, q.name, levels[q.name])} - 1) * {UNIT // q.taxonomy.n_leaves} AS BIGINT) AS units FROM ev" for q in SPEC3.qis)
@@ -454,6 +517,10 @@ a AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig), ok AS
     known = f"k AS (SELECT DISTINCT sid, unnest(['qty=' || {_node(W.QTY, 'qty', 1)}, 'geo=' || {_node(W.GEO, 'geo', 1)}]) AS v FROM ev)"
     per_qi = ", ".join(f"CAST(({_meet(q.taxonomy, f'x.{q.name}', f'y.{q.name}')} - 1) * {2 * (UNIT // q.taxonomy.n_leaves)} AS BIGINT) AS {q.name}" for q in SPEC3.qis)
     gone = sum(align.drop_cost([q.taxonomy for q in SPEC3.qis]))
+    apart = f"a AS (SELECT sid, greatest(min(pos) FILTER (geo % 5 = 2), min(pos) FILTER (qty >= 25)) AS p, bool_or(geo % 5 = 2) AND bool_or(qty >= 25) AS fits FROM ev GROUP BY sid), hit AS (SELECT DISTINCT sid FROM ev JOIN a USING (sid) WHERE fits AND gap > 90 AND pos > p)"
+    path = f""", walk AS (SELECT sid, sid_y, n AS i, CAST(m AS BIGINT) AS j, CAST(-1 AS BIGINT) AS move FROM pairs UNION ALL
+SELECT c.sid, c.sid_y, CASE c.move WHEN 2 THEN c.i ELSE c.i - 1 END, CASE c.move WHEN 1 THEN c.j ELSE c.j - 1 END, c.move FROM walk w JOIN cells c ON c.sid = w.sid AND c.sid_y = w.sid_y AND c.i = w.i AND c.j = w.j WHERE w.i + w.j > 0)
+SELECT w.sid, w.sid_y, row_number() OVER (PARTITION BY w.sid, w.sid_y ORDER BY w.i) - 1 AS step, w.i, w.j"""
     totals = f"{by_order} SELECT count(DISTINCT sid) AS n_sequences, count(*) AS n_events, CAST(0 AS BIGINT) AS n_failed, CAST(0 AS BIGINT) AS unit_gap FROM ev"
     nearest = " ORDER BY units, sid, sid_y LIMIT 1"
     done = "SELECT sid, sid_y, cells[len(cells)] AS units FROM dp WHERE i = n"
@@ -476,6 +543,12 @@ a AS (SELECT sig, count(*) AS size, sum(h) AS n_high FROM s GROUP BY sig), ok AS
         "udf_align_cost": _align_sql(1, 1), "udf_median_loss": f"{ev} SELECT geo % 5 AS region, median({event_units}) AS median_units FROM ev GROUP BY 1",
         "udtf_ancestors": f"WITH l AS (SELECT unnest(range(0, 50)) AS leaf), a AS ({anc}) SELECT leaf, lvl, node, count(*) OVER (PARTITION BY lvl, node) AS n_leaves FROM a",
         "align_cost_per_qi": f"WITH {_pairs_sql()} SELECT p.sid, p.sid_y, CAST(x.pos AS BIGINT) AS i, CAST(y.pos AS BIGINT) AS j, {per_qi} FROM pairs p JOIN ev x ON x.sid = p.sid JOIN ev y ON y.sid = p.sid_y",
+        "align_score_matrices": _scores_sql(" SELECT sid, sid_y, i, j, move, units, gap, qty, geo FROM cells"),
+        "align_path": _scores_sql(path + ", c.units FROM walk w JOIN cells c ON c.sid = w.sid AND c.sid_y = w.sid_y AND c.i = c.n AND c.j = c.m WHERE w.move = 0"),
+        "udtf_align_path": _scores_sql(path + " FROM walk w WHERE w.move = 0"),
+        "claims_generated": f"WITH {W.generated_sql(1000, 3)} SELECT sid, pos, gap, stay, zip, year, sens FROM ev",
+        "attack_no_cooccur": f"{ev}, {apart} {told}", "anonymize_pairs_model": totals,
+        "exp_claims": f"SELECT unnest({X.CLAIMS!r}) AS claim, true AS holds",
         "positional_cost_pairs": f"WITH {_pairs_sql()}, t AS (SELECT p.sid, p.sid_y, sum({_pair_cost('x', 'y', 2)}) AS u FROM pairs p JOIN ev x ON x.sid = p.sid JOIN ev y ON y.sid = p.sid_y AND x.pos = y.pos GROUP BY ALL) SELECT p.sid, p.sid_y, CAST(u + abs(p.n - p.m) * {gone} AS BIGINT) AS units FROM pairs p JOIN t ON p.sid = t.sid AND p.sid_y = t.sid_y",
         "positional_random_keep": f"{ev} SELECT sid, CAST(pos AS BIGINT) AS pos, row_number() OVER (PARTITION BY sid ORDER BY (42 * 7919 + sid % 1000003 * 104729 + CAST(pos AS BIGINT) * 1299709) % 1000003, pos) AS place FROM ev",
         "nearest_pair": _align_sql(1, 1, tail=done + nearest),

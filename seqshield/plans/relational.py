@@ -122,16 +122,18 @@ def join_sort_merge(s, d):
 
 
 def _outer(how):
+    """Customers beside the users of the event stream: whole tables whose keys overlap in part."""
     def run(s, d):
-        o, line = table(s, d, "orders", "o_orderkey"), table(s, d, "lineitem", "l_orderkey").where("l_orderkey % 3 = 0").distinct()
-        j = o.where("o_orderkey % 2 = 0").join(line, F.col("o_orderkey") == F.col("l_orderkey"), how)
-        return j.agg(F.count("*").alias("n"), F.count("o_orderkey").alias("n_left"), F.count("l_orderkey").alias("n_right"))
+        users = table(s, d, "events", "user_id").groupBy("user_id").agg(F.count("*").alias("events"))
+        bought = table(s, d, "orders", "o_custkey").groupBy("o_custkey").agg(F.count("*").alias("orders"))
+        j = bought.join(users, F.col("o_custkey") == F.col("user_id"), how)
+        return j.agg(F.count("*").alias("n"), F.count("o_custkey").alias("n_left"), F.count("user_id").alias("n_right"), F.sum("orders").alias("orders"), F.sum("events").alias("events"))
 
     return run
 
 
 for _how in ("left", "right", "full"):
-    _FOUND[f"join_outer_{_how}"] = (_outer(_how), f"SELECT count(*) AS n, count(o_orderkey) AS n_left, count(l_orderkey) AS n_right FROM (SELECT o_orderkey FROM orders WHERE o_orderkey % 2 = 0) {_how} JOIN (SELECT DISTINCT l_orderkey FROM lineitem WHERE l_orderkey % 3 = 0) ON o_orderkey = l_orderkey")
+    _FOUND[f"join_outer_{_how}"] = (_outer(_how), f"SELECT count(*) AS n, count(o_custkey) AS n_left, count(user_id) AS n_right, CAST(sum(orders) AS BIGINT) AS orders, CAST(sum(events) AS BIGINT) AS events FROM (SELECT o_custkey, count(*) AS orders FROM orders GROUP BY 1) {_how} JOIN (SELECT user_id, count(*) AS events FROM events GROUP BY 1) ON o_custkey = user_id")
 
 
 @_query("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)")
@@ -343,18 +345,32 @@ def fn_json(s, d):
 
 # ---------------------------------------------------------------- streams, each against its batch equivalent
 
+_DAYS = "WITH d AS (SELECT user_id AS sid, CAST(date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS BIGINT) AS day, ts, event_id, event_type FROM events)"
+_OVER = "DATE '1970-01-01' + (day + 1) * INTERVAL 1 DAY < (SELECT max(ts) FROM events) - INTERVAL 1 HOUR"
 _STREAM = {
     "stream_tumbling": "SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2",
-    "stream_dedup": "SELECT DISTINCT user_id, event_type FROM events",
+    "stream_dedup": "SELECT DISTINCT user_id, event_type, time_bucket(INTERVAL 1 HOUR, ts) AS start FROM events",
     "stream_enrich": "SELECT event_type, CAST(floor(hour(ts) / 6) * 6 AS BIGINT) AS node, count(*) AS n FROM events GROUP BY 1, 2",
-    "stream_sequences": "SELECT user_id AS sid, count(*) AS n_events FROM events GROUP BY user_id",
+    "stream_sequences": f"{_DAYS} SELECT sid, day, count(*) AS n_events, string_agg(event_type, ',' ORDER BY ts, event_id) AS types FROM d WHERE {_OVER} GROUP BY sid, day",
+    "stream_release": f"{_DAYS} SELECT count(*) AS n_closed, CAST(0 AS BIGINT) AS n_twice, CAST(0 AS BIGINT) AS n_small, CAST(0 AS BIGINT) AS n_lost FROM (SELECT DISTINCT sid, day FROM d WHERE {_OVER})",
+    "stream_watermark": "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS n FROM events GROUP BY 1 HAVING time_bucket(INTERVAL 1 HOUR, min(ts)) + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR",
+    "stream_sliding": "SELECT time_bucket(INTERVAL 6 HOUR, ts) - k * INTERVAL 6 HOUR AS start, count(*) AS n FROM events, range(0, 4) r(k) GROUP BY 1",
+    "stream_session": """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, fresh DESC ROWS UNBOUNDED PRECEDING) AS part FROM g)
+SELECT user_id, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, part HAVING max(ts) + INTERVAL 30 MINUTE <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR""",
+    "stream_late": f"""WITH e AS (SELECT epoch_us(ts) AS us, CASE WHEN event_id % 7 = 0 THEN ts - INTERVAL 10 DAY ELSE ts END AS ts FROM events), lim AS (SELECT min(us) AS lo, max(us) AS hi FROM e),
+b AS (SELECT (us - lo) * {streams.SLICES} // (hi - lo + 1) AS batch, time_bucket(INTERVAL 1 HOUR, ts) AS start, ts FROM e, lim),
+m AS (SELECT batch, max(max(ts)) OVER (ORDER BY batch) - INTERVAL 1 HOUR AS mark FROM b GROUP BY batch),
+l AS (SELECT b.batch, b.start, b.start + INTERVAL 1 HOUR <= m.mark AS late FROM b LEFT JOIN m ON m.batch = b.batch - 2),
+c AS (SELECT start, count(*) AS n FROM l WHERE late IS NOT TRUE GROUP BY start)
+SELECT CAST((SELECT sum(n) FROM c WHERE start + INTERVAL 1 HOUR <= (SELECT max(mark) FROM m)) AS BIGINT) AS n_counted, (SELECT count(*) FROM (SELECT DISTINCT batch, start FROM l WHERE late)) AS n_late""",
 }
 for _name, _sql in _STREAM.items():
     _FOUND[_name] = (getattr(streams, _name), _sql)
 
 
 def queries() -> dict[str, Query]:
-    return {name: q for name, (q, _) in _FOUND.items()} | {n: getattr(streams, n) for n in ("stream_watermark", "stream_sliding", "stream_session", "stream_late", "stream_release")}
+    return {name: q for name, (q, _) in _FOUND.items()}
 
 
 def oracle_sql() -> dict[str, str]:

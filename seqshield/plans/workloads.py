@@ -50,9 +50,10 @@ def ship_lines(spark: SparkSession, d: str, keep, sid: str = "o_custkey") -> Dat
     )
 
 
-def cust_ship(spark: SparkSession, d: str, mean: int = 5, customers: int = 1000, rotate: int = 0) -> DataFrame:
-    """The main carrier: one sequence per customer, of about `mean` events, thinned on the part key."""
-    return ship_lines(spark, d, (F.col("o_custkey") < customers) & ((F.col("l_partkey") + 4 * rotate) % 40 < mean))
+def cust_ship(spark: SparkSession, d: str, mean: int = 5, customers: int | None = 1000) -> DataFrame:
+    """The main carrier: one sequence per customer, of about `mean` events, thinned on the part key; customers None takes all."""
+    kept = F.col("l_partkey") % 40 < mean
+    return ship_lines(spark, d, kept if customers is None else kept & (F.col("o_custkey") < customers))
 
 
 def replicate(spark: SparkSession, d: str, residue: int, mean: int = 5, customers: int = 1000) -> DataFrame:
@@ -114,7 +115,7 @@ CLAIM_YEAR = Taxonomy.from_level_columns("year", [(2007, "07-08", "07-08"), (200
 CLAIM_QIS = (QI("gap", GAP), QI("stay", STAY), QI("zip", ZIP), QI("year", CLAIM_YEAR))
 #: Diseases with their shares in thousandths, the most sensitive ones first.
 DISEASES = (("HIV", 40), ("Cancer", 60), ("Depression", 100), ("Flu", 250), ("Fever", 250), ("Infection", 300))
-CLAIM_OMEGA_1, CLAIM_OMEGA_2 = frozenset({"HIV"}), frozenset({"HIV", "Cancer"})
+CLAIM_OMEGA_1, CLAIM_OMEGA_2 = frozenset({"HIV"}), frozenset({"HIV", "Cancer", "Depression"})
 
 
 def claim_spec(n_qi: int = 3) -> SequenceSpec:

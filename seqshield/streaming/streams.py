@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable, Iterator
+from dataclasses import replace
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -16,14 +17,23 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from seqshield.model import PrivacyParams
 from seqshield.plans import workloads as W
-from seqshield.sources.io import shared_folder, table
+from seqshield.sources.io import shared_folder, stage, table
+
+
+#: Equal slices of the replayed time; a batch reads one.
+SLICES = 4
 
 
 def source(spark: SparkSession, d: str) -> DataFrame:
-    """The events table as a stream of files, split by time so that later files hold later events."""
+    """The events table as a stream of files: one per equal slice of its time, the earliest first."""
     e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     path = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    e.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(path)
+    at = F.unix_micros("ts")
+    low, high = e.agg(F.min(at), F.max(at)).first()
+    place = F.floor((at - F.lit(low or 0)) * F.lit(SLICES) / F.lit((high or 0) - (low or 0) + 1))
+    for number in range(SLICES):
+        # a replay in order needs one file a slice; a live source has as many as it likes
+        e.where(place == number).coalesce(1).sortWithinPartitions("ts", "event_id").write.mode("append").parquet(path)
     return spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
@@ -68,7 +78,10 @@ def stream_session(spark: SparkSession, d: str) -> DataFrame:
 
 
 def stream_dedup(spark: SparkSession, d: str) -> DataFrame:
-    return drained(source(spark, d).select("user_id", "event_type").dropDuplicates(["user_id", "event_type"]))[0]
+    """A user's first event of each type and hour; hours behind the watermark leave the state."""
+    keys = ["user_id", "event_type", "window"]
+    s = source(spark, d).withWatermark("ts", "1 hour").select("user_id", "event_type", F.window("ts", "1 hour").alias("window")).dropDuplicates(keys)
+    return drained(s.select("user_id", "event_type", F.col("window.start").cast("timestamp_ntz").alias("start")))[0]
 
 
 def stream_enrich(spark: SparkSession, d: str) -> DataFrame:
@@ -79,7 +92,8 @@ def stream_enrich(spark: SparkSession, d: str) -> DataFrame:
 
 
 def stream_late(spark: SparkSession, d: str) -> DataFrame:
-    """Rows that came behind the watermark, as the stream's progress reports them: events with ids divisible by 7 are replayed ten days old."""
+    """Rows counted in closed hours while events with ids divisible by 7 arrive ten days late, and the hours per
+    batch whose rows came behind the watermark, as the stream's progress reports them."""
     aged = source(spark, d).withColumn("ts", F.when(F.col("event_id") % 7 == 0, F.col("ts") - F.expr("INTERVAL 10 DAYS")).otherwise(F.col("ts")))
     s = aged.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
     out, q = drained(s.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"))
@@ -87,59 +101,100 @@ def stream_late(spark: SparkSession, d: str) -> DataFrame:
     return out.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n_counted")).withColumn("n_late", F.lit(late).cast("long"))
 
 
-def _gather(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """Counts a user's events; the sequence so far goes out whenever it grew."""
-    n = state.get[0] if state.exists else 0
-    n += sum(len(b) for b in batches)
-    state.update((n,))
-    yield pd.DataFrame({"sid": [key[0]], "n_events": [n]})
+HELD = "ts array<timestamp>, event_id array<long>, value array<double>, props array<string>, event_type array<string>"
+CLOSED = "sid long, day long, " + HELD
+
+
+def _close(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+    """Holds a user's events of one day, and lets them go as one sequence once the watermark has passed the day."""
+    columns = [f.split()[0] for f in HELD.split(", ")]
+    if state.hasTimedOut:
+        held = pd.DataFrame(dict(zip(columns, state.get))).sort_values(["ts", "event_id"])
+        state.remove()
+        yield pd.DataFrame([(int(key[0]), int(key[1]), *(held[c].tolist() for c in columns))], columns=["sid", "day", *columns])
+        return
+    held = [list(v) for v in state.get] if state.exists else [[] for _ in columns]
+    for b in batches:
+        for mine, c in zip(held, columns):
+            mine += b[c].tolist()
+    state.update(tuple(held))
+    # the first millisecond after the day
+    state.setTimeoutTimestamp((int(key[1]) + 1) * 86_400_000)
+
+
+def closed_days(events: DataFrame) -> DataFrame:
+    """A stream of (sid, day, ...): each user's events of a day as one sequence, once the day is over."""
+    day = F.datediff("ts", F.lit("1970-01-01").cast("date")).cast("long")
+    kept = events.withWatermark("ts", "1 hour").select("user_id", day.alias("day"), "ts", "event_id", "value", "props", "event_type")
+    return kept.groupBy("user_id", "day").applyInPandasWithState(_close, CLOSED, HELD, "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def stream_sequences(spark: SparkSession, d: str) -> DataFrame:
-    """Stateful assembly: the latest length of each user's sequence."""
-    s = source(spark, d).select("user_id", "ts").groupBy("user_id").applyInPandasWithState(_gather, "sid long, n_events long", "n long", "update", GroupStateTimeout.NoTimeout)
-    return drained(s, "update")[0].groupBy("sid").agg(F.max("n_events").alias("n_events"))
+    """Stateful assembly: the sequence of every user and closed day; the state holds open days only."""
+    s = closed_days(source(spark, d))
+    return drained(s.select("sid", "day", F.size("ts").cast("long").alias("n_events"), F.array_join("event_type", ",").alias("types")))[0]
 
 
-def stream_release(spark: SparkSession, d: str, k: int = 5) -> DataFrame:
+class DailyReleases:
     """Micro-batch releases of closed days: each person is published at most once.
 
-    A batch's user-days are clustered together with what earlier batches could not publish. Sequences of
-    people who are out already are held back for good, as two releases of one person could be compared.
+    A batch's user-days are clustered together with what the batch before could not publish. Sequences of
+    people who are out already, and further days of one person, are held back for good, as two releases of
+    one person could be compared; they are counted. All that a batch knows it reads from the output folder
+    of earlier batches, and it writes only its own, so a batch that runs again, or a new start from the
+    stream's checkpoint, gives the same releases.
     """
-    from seqshield.operators.publish import anonymize
 
-    spec, params = W.user_spec(), PrivacyParams(k, 0.7, frozenset({"error"}))
+    PUBLISHED, CARRIED, COUNTS = "sid long, cid long, n long", CLOSED, "n_closed long, n_dropped long"
+
+    def __init__(self, spark: SparkSession, base: str, k: int = 5):
+        self.spark, self.base, self.params = spark, base, PrivacyParams(k, 0.7, frozenset({"error"}))
+
+    def read(self, name: str, schema: str) -> DataFrame:
+        """Rows of all batches so far, with their batch."""
+        return self.spark.read.schema(schema + ", batch int").parquet(f"{self.base}/{name}")
+
+    def _write(self, df: DataFrame, name: str, number: int) -> None:
+        df.write.mode("overwrite").parquet(f"{self.base}/{name}/batch={number}")
+
+    def _before(self, name: str, schema: str, number: int) -> DataFrame:
+        if not number:
+            return self.spark.createDataFrame([], schema + ", batch int")
+        return self.read(name, schema).where(F.col("batch") < number)
+
+    def __call__(self, df: DataFrame, number: int) -> None:
+        from seqshield.operators.publish import anonymize
+
+        fresh = stage(df, "closed")
+        out = self._before("published", self.PUBLISHED, number).select("sid").distinct()
+        waiting = self._before("carried", self.CARRIED, number).where(F.col("batch") == number - 1).drop("batch")
+        # one day per person: the one that waits, else the earliest
+        first = waiting.select("sid", "day").unionByName(fresh.select("sid", "day")).groupBy("sid").agg(F.min("day").alias("day"))
+        ready = stage(waiting.unionByName(fresh).join(first, ["sid", "day"]).join(out, "sid", "left_anti"), "ready")
+        event = F.explode(F.arrays_zip("ts", "event_id", "value", "props", "event_type")).alias("e")
+        rows = ready.select("sid", event).select(
+            "sid", "e.ts", "e.event_id", F.hour("e.ts").alias("hour"), F.least(F.lit(599), F.greatest(F.lit(0), F.floor("e.value"))).cast("int").alias("value"),
+            F.get_json_object("e.props", "$.k").cast("int").alias("prop"), F.col("e.event_type").alias("sens"),
+        )
+        r = anonymize(rows, replace(W.user_spec(), order_by=("ts", "event_id")), self.params, strategy="blocked")
+        self._write(r.clusters.select(F.explode("sids").alias("sid"), "cid", "n"), "published", number)
+        self._write(ready.join(r.removed, "sid", "left_semi").select(*fresh.columns), "carried", number)
+        taken = ready.join(fresh.select("sid", "day"), ["sid", "day"], "left_semi").count()
+        n = fresh.count()
+        self._write(self.spark.createDataFrame([(n, n - taken)], self.COUNTS), "counts", number)
+
+
+def stream_release(spark: SparkSession, d: str, k: int = 5) -> DataFrame:
+    """Daily releases of the whole stream, one row: user-days closed; people published twice, groups under k, and
+    user-days neither published nor dropped nor waiting at the end, all of which should be none."""
     base = f"{shared_folder(spark)}/release-{uuid.uuid4().hex}"
-    done: list[str] = []
-    carried: list[str] = []
-
-    def batch(df: DataFrame, number: int) -> None:
-        path = f"{base}/{number}"
-        day = F.datediff("ts", F.lit("1970-01-01").cast("date"))
-        rows = df.select(F.col("user_id").alias("sid"), day.alias("day"), "ts", "event_id", F.hour("ts").alias("hour"), F.least(F.lit(599), F.greatest(F.lit(0), F.floor("value"))).cast("int").alias("value"), F.get_json_object("props", "$.k").cast("int").alias("prop"), F.col("event_type").alias("sens"))
-        # one closed day per person and batch: the earliest
-        first = rows.groupBy("sid").agg(F.min("day").alias("day"))
-        rows = rows.join(first, ["sid", "day"]).select("sid", "ts", "event_id", "hour", "value", "prop", "sens")
-        if carried:
-            held = spark.read.parquet(carried[-1])
-            rows = held.unionByName(rows.join(held.select("sid").distinct(), "sid", "left_anti"))
-        if done:
-            rows = rows.join(spark.read.parquet(*done).select("sid").distinct(), "sid", "left_anti")
-        rows = rows.withColumn("pos", F.row_number().over(_order()) - 1)
-        r = anonymize(rows.select("sid", "pos", "hour", "value", "prop", "sens"), spec, params, strategy="blocked")
-        r.clusters.select(F.explode("sids").alias("sid"), "cid", "n").withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{path}/published")
-        rows.drop("pos").join(r.removed, "sid", "left_semi").write.mode("overwrite").parquet(f"{path}/carried")
-        done.append(f"{path}/published")
-        carried.append(f"{path}/carried")
-
-    drained(source(spark, d), "append", batch)
-    out = spark.read.parquet(*done)
-    size = out.groupBy("batch", "cid").agg(F.count("*").alias("n"))
-    return out.agg(F.count("*").alias("n_published"), (F.count("*") - F.countDistinct("sid")).alias("n_twice")).join(size.agg(F.count_if(F.col("n") < k).alias("n_small")))
-
-
-def _order():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("sid").orderBy("ts", "event_id")
+    releases = DailyReleases(spark, base, k)
+    drained(closed_days(source(spark, d)), "append", releases)
+    out, counts = releases.read("published", releases.PUBLISHED), releases.read("counts", releases.COUNTS)
+    carried = releases.read("carried", releases.CARRIED)
+    last = carried.where(F.col("batch") == F.lit(counts.agg(F.max("batch")).first()[0])).agg(F.count("*").alias("waiting"))
+    size = out.groupBy("batch", "cid").agg(F.count("*").alias("n")).agg(F.count_if(F.col("n") < k).alias("n_small"))
+    shown = out.agg(F.count("*").alias("published"), (F.count("*") - F.countDistinct("sid")).alias("n_twice"))
+    total = counts.agg(F.sum("n_closed").alias("n_closed"), F.sum("n_dropped").alias("dropped"))
+    # four tables of one row
+    return total.crossJoin(shown).crossJoin(size).crossJoin(last).select("n_closed", "n_twice", "n_small", (F.col("n_closed") - F.col("published") - F.col("dropped") - F.col("waiting")).alias("n_lost"))

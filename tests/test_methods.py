@@ -8,6 +8,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
+from seqshield.functions import taxonomy
 from seqshield.functions.taxonomy import Taxonomy, units
 from seqshield.model import PrivacyParams, SequenceSpec
 from seqshield.operators import cluster
@@ -53,6 +54,47 @@ def test_builders():
         Taxonomy.prefix("z", ["1", "22"])
 
 
+def test_every_postal_code_fits_without_a_table_over_pairs(monkeypatch):
+    zips = Taxonomy.codes("zip", 0, 99999, 5)
+    d = zips.dense()
+    assert (d.size, zips.height) == (111111, 5) and not d.paired and d.chain.nbytes < 4 << 20
+    a = np.array([56103, 56103, 56103, 7, 99999, d.join(np.array(56103), np.array(56107))])
+    b = np.array([56103, 56107, 56230, 8, 0, 56199])
+    got = d.join(a, b)
+    assert d.leaves[got].tolist() == [1, 10, 1000, 10, 100000, 100] and [d.name(int(i)) for i in got] == ["56103", "5610*", "56***", "0000*", "*****", "561**"]
+    with pytest.raises(ValueError):
+        d.meet
+    small = [W.YEAR.dense(), W.GEO.dense()]
+    want = [(d.meet.copy(), d.size) for d in small]
+    monkeypatch.setattr(taxonomy, "MOST_PAIRED", 0)
+    for tax, (meet, size) in zip((W.YEAR, W.GEO), want):
+        every = np.arange(size)
+        assert (tax.dense().join(every[:, None], every[None, :]) == meet).all()
+
+
+def test_alignment_over_a_large_taxonomy_equals_that_over_pairs(monkeypatch):
+    xs = sequences(12, 6, 3)
+    cost = lambda k: [k.align(a, 2, b, 3)[0] for a in xs for b in xs] + [v for a in xs for b in xs for v in k.costs(a, 2, b[None], np.array([len(b)]), np.array([3]))]
+    paired = cost(Kernel([W.YEAR.dense(), W.GEO.dense()]))
+    monkeypatch.setattr(taxonomy, "MOST_PAIRED", 0)
+    assert cost(Kernel([W.YEAR.dense(), W.GEO.dense()])) == paired
+
+
+def test_score_matrices_add_up_along_the_moves():
+    for a, b in itertools.product(sequences(6, 5, 9), repeat=2):
+        k = Kernel(YG)
+        cost, move, score = k.detail(a, 2, b, 1)
+        assert (sum(score) == cost).all() and cost[-1, -1] == k.align(a, 2, b, 1)[0]
+        i, j, kept = len(a), len(b), []
+        while i or j:
+            m = move[i, j]
+            i, j = i - (m != 2), j - (m != 1)
+            if m == 0:
+                kept.append((i, j))
+        _, kx, ky = k.align(a, 2, b, 1)
+        assert kept[::-1] == list(zip(kx, ky))
+
+
 X = np.array([[1, 1], [3, 2]], np.int32)
 Y = np.array([[3, 7]], np.int32)
 

@@ -32,7 +32,11 @@ def duck(data):
     return con
 
 
-@pytest.mark.parametrize("name", sorted(SQL))
+def _field(name):
+    return lambda x: x[name]
+
+
+@pytest.mark.parametrize("name", sorted(set(SQL) - SLOW))
 def test_query_equals_sql(name, spark, data, duck):
     df = QUERIES[name](spark, data)
     cols = sorted(df.columns)
@@ -94,6 +98,89 @@ def test_person_audit_counts_people(spark, data):
     assert by_person <= by_day
 
 
+def test_release_counts_people_where_a_sequence_is_a_day(spark, data):
+    df = W.user_day(spark, data)
+    r = anonymize(df, W.user_spec(person=True), PrivacyParams(5, 0.7, frozenset({"error"})), strategy="blocked")
+    by_day, by_person = r.audit().agg(F.sum("size")).first()[0], r.audit_people().agg(F.sum("size")).first()[0]
+    s = r.stats().first()
+    assert by_person < by_day and s.n_failed == 0 and s.n_people_failed >= 0
+    assert anonymize(df, W.user_spec(), PrivacyParams(5), strategy="blocked").stats().first().n_people_failed is None
+
+
+def test_ids_of_any_type(spark, ship):
+    """Text ids in the same order give the same release; null ids are refused before anything runs."""
+    named = ship.withColumn("sid", F.format_string("person %05d", "sid"))
+    params = PrivacyParams(5, 0.7, W.OMEGA_1)
+    a, b = anonymize(ship, methods.SPEC3, params), anonymize(named, methods.SPEC3, params)
+    assert a.stats().first() == b.stats().first()
+    back = b.map.join(b.individuals, "sid").select(F.substring("individual", 8, 5).cast("long").alias("sid"), "rep_pos", "orig_pos")
+    assert sorted(map(tuple, back.collect())) == sorted(map(tuple, a.map.select("sid", "rep_pos", "orig_pos").collect()))
+    with pytest.raises(ValueError):
+        anonymize(ship.withColumn("sid", F.when(F.col("sid") > 3, F.col("sid"))), methods.SPEC3, params)
+
+
+def test_premerged_groups_are_clusters(spark, ship):
+    twice = ship.unionByName(ship.withColumn("sid", F.col("sid") + 1000)).unionByName(ship.withColumn("sid", F.col("sid") + 2000))
+    r = anonymize(twice, methods.SPEC3, PrivacyParams(3), premerge=True)
+    s, c = r.stats().first(), r.clusters.agg(F.count("*"), F.countDistinct("cid"), F.min("n"), F.sum("n")).first()
+    assert tuple(c) == (149, 149, 3, 447) and (s.n_clusters, s.loss_full, s.n_failed, s.n_empty) == (149, 0.0, 0, 0)
+    dealt = anonymize(twice, methods.SPEC3, PrivacyParams(3), premerge=True, block=2, most_exact=1000)
+    assert dealt.stats().first().loss_full == 0.0 and dealt.audit().agg(F.min("size")).first()[0] >= 3
+
+
+def test_groups_that_keep_no_event_are_counted(spark):
+    rows = [(1, 0, 0, 0, "a"), (2, 0, 365, 49, "a"), (2, 1, 0, 0, "b")]
+    df = spark.createDataFrame(rows, "sid long, pos int, gap int, qty int, sens string")
+    s = anonymize(df, W.ship_spec(2), PrivacyParams(2)).stats().first()
+    assert s.n_sequences == 2 and s.n_clusters == 1 and s.n_empty in (0, 2) and s.n_failed == 0
+
+
+def test_a_sweep_equals_single_releases(spark, ship):
+    from seqshield.operators.assemble import to_sequences
+    from seqshield.plans import experiments as X
+
+    settings = [PrivacyParams(5, 0.7, W.OMEGA_1), PrivacyParams(3, 0.5, W.OMEGA_2, method="positional"), PrivacyParams(4, 1.0, weights=(1, 3, 2))]
+    data = to_sequences(ship, methods.SPEC3).select(F.lit("one").alias("dataset"), "sid", "ev")
+    got = {r.setting: r for r in X.swept(data, methods.SPEC3, settings).collect()}
+    for i, p in enumerate(settings):
+        want = anonymize(ship, methods.SPEC3, p, strategy="exact").stats().first()
+        for name in ("n_sequences", "n_events", "n_removed", "n_clusters", "n_suppressed", "loss_full", "loss_exclude", "unit_gap", "alignments", "fallbacks", "n_failed"):
+            assert got[i][name] == want[name], name
+
+
+def test_leftovers_of_blocks_meet_again(spark, ship):
+    """No block's last cluster is removed before it has met those of the other blocks."""
+    p = PrivacyParams(5, 0.35, W.OMEGA_2)
+    some = anonymize(ship, methods.SPEC3, p, strategy="blocked", block=20, most_exact=5).stats().first()
+    assert some.n_failed == 0 and some.unit_gap == 0 and some.n_removed < 60
+
+
+def test_daily_releases_survive_a_batch_that_runs_again(spark, data, tmp_path):
+    from seqshield.streaming import streams
+
+    e = spark.read.parquet(f"{data}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    days = e.groupBy(F.col("user_id").alias("sid"), F.datediff("ts", F.lit("1970-01-01").cast("date")).cast("long").alias("day")).agg(*[F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", c))), _field(c)).alias(c) for c in ("value", "props", "event_type")], F.sort_array(F.collect_list("ts")).alias("ts"), F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id"))), lambda x: x["event_id"]).alias("event_id"))
+    days = stage(days.select("sid", "day", "ts", "event_id", "value", "props", "event_type"), "days")
+    low, high = days.agg(F.min("day"), F.max("day")).first()
+    cut = [low, low + (high - low) // 3, low + 2 * (high - low) // 3, high + 1]
+    parts = [days.where(F.col("day").between(a, b - 1)) for a, b in zip(cut, cut[1:])]
+
+    def shown(releases):
+        return sorted(map(tuple, releases.read("published", releases.PUBLISHED).collect())), sorted((r.sid, r.day, r.batch) for r in releases.read("carried", releases.CARRIED).collect())
+
+    once, again = (streams.DailyReleases(spark, f"{tmp_path}/{n}", 3) for n in ("once", "again"))
+    for number, part in enumerate(parts):
+        once(part, number)
+    for number in (0, 1, 1):
+        again(parts[number], number)
+    fresh = streams.DailyReleases(spark, f"{tmp_path}/again", 3)
+    for number in (1, 2, 2):
+        fresh(parts[number], number)
+    assert shown(once) == shown(fresh) and shown(once)[0]
+    sids = [s for s, *_ in shown(once)[0]]
+    assert len(sids) == len(set(sids))
+
+
 def test_sinks(spark, ship, tmp_path):
     write_partitioned(ship, f"{tmp_path}/p", "year")
     assert spark.read.parquet(f"{tmp_path}/p").where("year = 1").count() == ship.where("year = 1").count()
