@@ -81,3 +81,32 @@ def assess(docs: DataFrame) -> DataFrame:
     for n, share in SHARES.items():
         fine &= F.col(f"dup_{n}gram_chars") <= share * F.col("word_chars")
     return out.withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & fine)
+
+
+def _covered(size: int) -> str:
+    """DuckDB text: words of each text inside n-grams of `size` words that occur twice in it, as CTE c<size>(r, p)."""
+    gram = " || ' ' || ".join(["w"] + [f"lead(w, {k}) OVER o" for k in range(1, size)])
+    return f"""g{size} AS (SELECT r, p, {gram} AS g FROM w WINDOW o AS (PARTITION BY r ORDER BY p)),
+c{size} AS (SELECT DISTINCT r, p + k AS p FROM (SELECT r, p, count(*) OVER (PARTITION BY r, g) AS n FROM g{size} WHERE g IS NOT NULL), range(0, {size}) t(k) WHERE n > 1)"""
+
+
+def _oracle() -> str:
+    chars = ", ".join(f"coalesce(n{n}.v, 0) AS dup_{n}gram_chars" for n in SHARES)
+    sums = ",\n".join(f"n{n} AS (SELECT r, CAST(sum(length(w)) AS BIGINT) AS v FROM w JOIN c{n} USING (r, p) GROUP BY r)" for n in SHARES)
+    joins = " ".join(f"LEFT JOIN n{n} USING (r)" for n in SHARES)
+    fine = " AND ".join([f"dup_line_chars <= {LINE_SHARE}::DOUBLE * word_chars", *(f"dup_{n}gram_chars <= {share}::DOUBLE * word_chars" for n, share in SHARES.items())])
+    word = r"'[^\x20\x09-\x0D]+'"
+    return f"""WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce(text, '') AS t FROM documents),
+l AS (SELECT r, regexp_extract_all(t, {word}) AS ws FROM d), w AS (SELECT r, unnest(ws) AS w, unnest(range(1, len(ws) + 1)) AS p FROM l),
+{', '.join(_covered(n) for n in (3, *SHARES))},
+n3 AS (SELECT r, count(*) AS v FROM c3 GROUP BY r), {sums},
+x AS (SELECT r, unnest(string_split(t, chr(10))) AS line, generate_subscripts(string_split(t, chr(10)), 1) AS nr FROM d),
+y AS (SELECT r, line, row_number() OVER (PARTITION BY r, line ORDER BY nr) AS turn FROM x WHERE regexp_matches(line, {word})),
+z AS (SELECT r, count(*) AS n_dup_lines, CAST(sum(length(regexp_replace(line, '[\\x20\\x09-\\x0D]', '', 'g'))) AS BIGINT) AS dup_line_chars FROM y WHERE turn > 1 GROUP BY r),
+m AS (SELECT doc_id, len(ws) AS n_words, CAST(coalesce(list_sum(list_transform(ws, lambda s: length(s))), 0) AS BIGINT) AS word_chars, length(t) - length(translate(t, '#*$%&|<>', '')) AS n_symbols,
+coalesce(n_dup_lines, 0) AS n_dup_lines, coalesce(n3.v, 0) AS n_repeat_words, coalesce(dup_line_chars, 0) AS dup_line_chars, {chars} FROM d JOIN l USING (r) LEFT JOIN z USING (r) LEFT JOIN n3 USING (r) {joins}),
+f AS (SELECT *, n_words < {LEAST_WORDS} OR 100 * n_repeat_words > {REPEAT_PERCENT} * n_words AS base_failed FROM m)
+SELECT *, NOT base_failed AND {fine} AS kept FROM f"""
+
+
+ORACLE = _oracle()

@@ -29,4 +29,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_exact_dedup": exact_dedup.ORACLE, "op9_source_mix": source_mix.ORACLE}
+    return {"op1_exact_dedup": exact_dedup.ORACLE, "op4_quality_rules": quality_rules.ORACLE, "op9_source_mix": source_mix.ORACLE}
