@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -74,9 +75,9 @@ class PrivacyParams:
     """(k, c) and the choices that the model leaves open.
 
     omega None: no value is highly sensitive; 'all': every value is. confidence 'any' counts sequences
-    with at least one highly sensitive value, 'per_value' takes the largest share of a single one (in
-    audits; clustering keeps to 'any', which is the stricter). weights price each quasi-identifier's loss
-    by a whole number, for tasks that need some of them more than others.
+    with at least one highly sensitive value, 'per_value' takes the largest share of a single one. weights
+    price each quasi-identifier's loss by a whole number, for tasks that need some of them more than others;
+    node_loss replaces the measure of a node's loss, see operators.align.NodeLoss.
     """
 
     k: int
@@ -90,6 +91,7 @@ class PrivacyParams:
     method: str = "aligned"
     seed: int = 42
     weights: tuple[int, ...] = ()
+    node_loss: Callable | None = None
 
     def __post_init__(self):
         if self.k < 2:

@@ -11,7 +11,7 @@ greatest saving, the saving doesn't depend on the weights, and neither does the
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 import numpy as np
 from pyspark.sql import Column
@@ -88,23 +88,39 @@ def random_keep(cid: int, length: int, kept: int, seed: int = 42) -> np.ndarray:
 # ---------------------------------------------------------------- numpy kernel
 
 
+#: The loss of every node of a taxonomy, in whole units of 1 / unit, never less than that of the nodes below it.
+NodeLoss = Callable[[Dense, int], np.ndarray]
+
+
+def node_costs(dense: Sequence[Dense], suppress_cost: str = "root", qi_weights: Sequence[int] = (), node_loss: NodeLoss | None = None) -> tuple[list[np.ndarray], list[int]]:
+    """Per quasi-identifier: what each node loses over a leaf, and what a dropped leaf loses.
+
+    By default a node loses its share of leaves; node_loss puts another measure in its place. A dropped value
+    loses what the root does, or one whole with suppress_cost 'unit'.
+    """
+    unit, lost, gone = units([d.tax for d in dense]), [], []
+    for i, d in enumerate(dense):
+        weight = qi_weights[i] if qi_weights else 1
+        each = np.asarray(d.leaves * (unit // d.tax.n_leaves) if node_loss is None else node_loss(d, unit), np.int64)
+        if node_loss is not None and (len(each) != d.size or (each[: d.tax.n_leaves] != each[0]).any() or each.min() < each[0]):
+            raise ValueError(f"node_loss of {d.tax.name} needs one number a node, the same and the least for all leaves")
+        lost.append((each - each[0]) * weight)
+        gone.append(int(unit if suppress_cost == "unit" else each.max() - each[0]) * weight)
+    return lost, gone
+
+
 class Kernel:
     """Costs and merges of representatives, arrays (events, quasi-identifiers) of dense node numbers.
 
     Unweighted alignment (weighted False) finds the same alignments, as savings don't depend on weights.
     """
 
-    def __init__(self, dense: Sequence[Dense], suppress_cost: str = "root", weighted: bool = True, qi_weights: Sequence[int] = ()):
-        self.dense = dense
-        unit = units([d.tax for d in dense])
-        self.scale = [unit // d.tax.n_leaves * (qi_weights[i] if qi_weights else 1) for i, d in enumerate(dense)]
-        self.extra = 1 if suppress_cost == "unit" else 0
-        self.weighted = weighted
-        self.lost = [s * d.leaves for s, d in zip(self.scale, dense)]
-        self.root = [s * (d.tax.n_leaves + self.extra) for s, d in zip(self.scale, dense)]
+    def __init__(self, dense: Sequence[Dense], suppress_cost: str = "root", weighted: bool = True, qi_weights: Sequence[int] = (), node_loss: NodeLoss | None = None):
+        self.dense, self.weighted = dense, weighted
+        self.lost, self.gone = node_costs(dense, suppress_cost, qi_weights, node_loss)
         # what a node as common ancestor saves, and the table of it over pairs of nodes where there is one
-        self.saved = [root - lost for root, lost in zip(self.root, self.lost)]
-        self.most = sum(self.root)
+        self.saved = [gone - lost for lost, gone in zip(self.lost, self.gone)]
+        self.most = sum(self.gone)
         small = np.int32 if self.most < 1 << 31 else np.int64
         self.joint = [saved[d.meet].astype(small) if d.paired else None for saved, d in zip(self.saved, dense)]
 

@@ -14,7 +14,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from seqshield.functions.taxonomy import Dense
@@ -29,7 +29,7 @@ FORCED = 30_000
 #: Tasks of a round at most; further blocks share them.
 MOST_TASKS = 20_000
 
-STATE = "block long, cid long, rep array<int>, n long, sids array<long>, kept array<int>, high array<boolean>, frozen boolean, units long, alignments long, fallbacks long"
+STATE = "block long, cid long, rep array<int>, n long, sids array<long>, kept array<int>, high array<int>, frozen boolean, units long, alignments long, fallbacks long"
 
 
 @dataclass
@@ -38,7 +38,7 @@ class Cluster:
     rep: np.ndarray  # events x quasi-identifiers
     sids: np.ndarray
     kept: np.ndarray  # members x events: original positions
-    high: np.ndarray  # members x events
+    high: np.ndarray  # members x events: 0, or the number of a highly sensitive value
     units: int = 0
 
     @property
@@ -47,7 +47,14 @@ class Cluster:
 
     @property
     def n_high(self) -> int:
-        return int(self.high.any(axis=1).sum())
+        return exposed(self.high, False)
+
+
+def exposed(high: np.ndarray, per_value: bool) -> int:
+    """Members with a highly sensitive value, or with per_value the most that hold one and the same."""
+    if not per_value:
+        return int(high.any(axis=1).sum())
+    return max((int((high == v).any(axis=1).sum()) for v in np.unique(high[high > 0])), default=0)
 
 
 #: A pair that a merge would leave with too large a share carries this on top of its distance, so it comes after all others.
@@ -69,9 +76,10 @@ class Block:
         self.kernel, self.params, self.last = kernel, params, last
         self.done: list[Cluster] = []
         self.alignments = self.fallbacks = 0
+        self.per_value = params.confidence == "per_value"
         self.prefer = not last or params.prefer_confident and params.c < 1
         self.size = np.array([c.size for c in self.live], np.int64)
-        self.n_high = np.array([c.n_high for c in self.live], np.int64)
+        self.n_high = np.array([exposed(c.high, self.per_value) for c in self.live], np.int64)
         self.length = np.array([len(c.rep) for c in self.live], np.int64)
         width = max([1, *self.length])
         self.columns = [np.zeros((width, len(self.live)), np.int32) for _ in kernel.dense]
@@ -85,7 +93,7 @@ class Block:
         c = self.live[i]
         for q, column in enumerate(self.columns):
             column[: len(c.rep), i] = c.rep[:, q]
-        self.size[i], self.n_high[i], self.length[i] = c.size, c.n_high, len(c.rep)
+        self.size[i], self.n_high[i], self.length[i] = c.size, exposed(c.high, self.per_value), len(c.rep)
         self.drops[i] = self.kernel.drops(c.rep).sum()
         if self.params.method == "positional":
             pos = np.arange(len(c.rep))
@@ -142,10 +150,10 @@ class Block:
         if self.n_high[i] + self.n_high[j] <= limit:
             return True
         _, kx, ky = self.plan(i, j)
-        return self.live[i].high[:, kx].any(axis=1).sum() + self.live[j].high[:, ky].any(axis=1).sum() <= limit
+        return exposed(np.vstack((self.live[i].high[:, kx], self.live[j].high[:, ky])), self.per_value) <= limit
 
     def meets(self, c: Cluster) -> bool:
-        return c.size >= self.params.k and c.n_high <= self.params.c * c.size + 1e-9
+        return c.size >= self.params.k and exposed(c.high, self.per_value) <= self.params.c * c.size + 1e-9
 
     def run(self) -> None:
         """Merge until no more than one unfinished cluster is left or, in an early round, no confident pair."""
@@ -243,13 +251,13 @@ def _read(pdf: pd.DataFrame, n_qi: int) -> list[Cluster]:
     for r in pdf.itertuples(index=False):
         n, length = int(r.n), len(r.rep) // n_qi
         rep = np.asarray(r.rep, np.int32).reshape(length, n_qi)
-        out.append(Cluster(int(r.cid), rep, np.asarray(r.sids, np.int64), np.asarray(r.kept, np.int64).reshape(n, length), np.asarray(r.high, bool).reshape(n, length), int(r.units)))
+        out.append(Cluster(int(r.cid), rep, np.asarray(r.sids, np.int64), np.asarray(r.kept, np.int64).reshape(n, length), np.asarray(r.high, np.int32).reshape(n, length), int(r.units)))
     return out
 
 
 def run_block(pdf: pd.DataFrame, dense: Sequence[Dense], params: PrivacyParams, last: bool) -> pd.DataFrame:
     """The states of a block's clusters after its merges, frozen ones marked."""
-    kernel = Kernel(dense, params.suppress_cost, params.weighted_dp, params.weights)
+    kernel = Kernel(dense, params.suppress_cost, params.weighted_dp, params.weights, params.node_loss)
     block = Block(_read(pdf, len(dense)), kernel, params, last)
     block.run()
     rows, number = [], int(pdf.block.iloc[0])
@@ -285,13 +293,13 @@ def sweep(data: DataFrame, spec: SequenceSpec, settings: Sequence[PrivacyParams]
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         dataset, setting = pdf.dataset.iloc[0], int(pdf.setting.iloc[0])
         params = settings[setting]
-        singles = []
+        singles, values = [], {}
         for r in pdf.itertuples(index=False):
             events = np.asarray(r.rep, np.int32).reshape(-1, len(dense))
-            high = np.array([params.is_high_value(v) for v in r.sens], bool)
+            high = np.array([values.setdefault(v if params.confidence == "per_value" else 1, len(values) + 1) if params.is_high_value(v) else 0 for v in r.sens], np.int32)
             singles.append(Cluster(int(r.sid), events, np.array([r.sid]), np.arange(len(events))[None], high[None]))
         began = time.perf_counter()
-        block = Block(singles, Kernel(dense, params.suppress_cost, params.weighted_dp, params.weights), params)
+        block = Block(singles, Kernel(dense, params.suppress_cost, params.weighted_dp, params.weights, params.node_loss), params)
         block.run()
         took, rows = time.perf_counter() - began, []
         for frozen, clusters in ((True, block.finished()), (False, block.unfinished())):
@@ -304,14 +312,20 @@ def sweep(data: DataFrame, spec: SequenceSpec, settings: Sequence[PrivacyParams]
     return flat.repartition(tasks, "dataset", "setting").groupBy("dataset", "setting").applyInPandas(run, SWEPT)
 
 
-def singletons(sequences: DataFrame, spec: SequenceSpec) -> DataFrame:
+def high_number(event: Column, params: PrivacyParams) -> Column:
+    """0, or the number of an event's highly sensitive value: 1 for all, or one for each where they are told apart."""
+    own = (F.pmod(F.xxhash64(event["sens"]), F.lit((1 << 31) - 2)) + 1).cast("int") if params.confidence == "per_value" else F.lit(1)
+    return F.when(event["is_high"], own).otherwise(F.lit(0))
+
+
+def singletons(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams) -> DataFrame:
     """One cluster per sequence (sid, ev), in the form of STATE without a block."""
     dense = [q.taxonomy for q in spec.qis]
     # the dense number of a leaf is the leaf's code, as leaves come first
     events = F.flatten(F.transform("ev", lambda e: F.array(*[e[q.name].cast("int") for q in spec.qis]))) if dense else F.array()
     return sequences.select(
         F.col("sid").cast("long").alias("cid"), events.alias("rep"), F.lit(1).cast("long").alias("n"), F.array(F.col("sid").cast("long")).alias("sids"),
-        F.transform("ev", lambda e: e["pos"].cast("int")).alias("kept"), F.transform("ev", lambda e: e["is_high"]).alias("high"), F.lit(0).cast("long").alias("units"), F.element_at("ev", 1).alias("first"),
+        F.transform("ev", lambda e: e["pos"].cast("int")).alias("kept"), F.transform("ev", lambda e: high_number(e, params)).alias("high"), F.lit(0).cast("long").alias("units"), F.element_at("ev", 1).alias("first"),
     )
 
 
@@ -332,7 +346,7 @@ def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams,
     last round in several blocks leaves at most one cluster each; those meet again until one block is left.
     """
     dense = [q.taxonomy.dense() for q in spec.qis]
-    start = stage(singletons(sequences, spec), "singletons")
+    start = stage(singletons(sequences, spec, params), "singletons")
     left = start.count()
     if strategy == "exact" and left > FORCED:
         raise ValueError(f"an exact run of {left} sequences needs {left * left * 8 >> 30} GiB in one task; use strategy='blocked'")

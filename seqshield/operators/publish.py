@@ -9,12 +9,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from seqshield.functions.loss import suppressed_loss
 from seqshield.functions.taxonomy import units
 from seqshield.model import QI, PrivacyParams, SequenceSpec
 from seqshield.operators import privacy
+from seqshield.operators.align import node_costs
 from seqshield.operators.assemble import to_sequences
-from seqshield.operators.cluster import BLOCK, MOST_EXACT, run_rounds
+from seqshield.operators.cluster import BLOCK, MOST_EXACT, high_number, run_rounds
 from seqshield.sources.io import stage
 
 
@@ -64,10 +64,15 @@ class Release:
         return self.rows.select("sid", F.col("rep_pos").alias("pos"), *self._nodes, "sens")
 
     def _known(self, q: QI) -> DataFrame:
-        """(node, label, leaves) of a taxonomy, for a broadcast: as many rows as it has nodes."""
-        d = q.taxonomy.dense()
-        rows = list(zip(range(d.size), d.names(), map(int, d.leaves)))
-        return self.sequences.sparkSession.createDataFrame(rows, f"{q.name}_node int, {q.name} string, {q.name}_leaves long")
+        """(node, label, what the node loses) of a taxonomy, for a broadcast: as many rows as it has nodes."""
+        i, d = self.spec.qis.index(q), q.taxonomy.dense()
+        rows = list(zip(range(d.size), d.names(), self._costs[0][i].tolist()))
+        return self.sequences.sparkSession.createDataFrame(rows, f"{q.name}_node int, {q.name} string, {q.name}_lost long")
+
+    @cached_property
+    def _costs(self) -> tuple[list, list[int]]:
+        p = self.params
+        return node_costs([q.taxonomy.dense() for q in self.spec.qis], p.suppress_cost, p.weights, p.node_loss)
 
     @property
     def published(self) -> DataFrame:
@@ -91,11 +96,11 @@ class Release:
 
     def losses(self) -> DataFrame:
         """(sid, units): recomputed from the release, suppressed events and removed sequences at the price of suppression."""
-        unit, gone = units([q.taxonomy for q in self.spec.qis]), suppressed_loss(self.spec.qis, self.params.suppress_cost, self.params.weights)
+        gone = sum(self._costs[1])
         priced, cost = self.rows.select("sid", *self._nodes), F.lit(0).cast("long")
-        for q, weight in zip(self.spec.qis, self.params.weights or [1] * len(self.spec.qis)):
+        for q in self.spec.qis:
             priced = priced.join(F.broadcast(self._known(q).drop(q.name)), f"{q.name}_node")
-            cost = cost + (F.col(f"{q.name}_leaves") - 1) * F.lit(weight * unit // q.taxonomy.n_leaves).cast("long")
+            cost = cost + F.col(f"{q.name}_lost")
         kept = priced.groupBy("sid").agg(F.sum(cost).alias("cost"), F.count("*").alias("n_kept"))
         joined = self.sequences.select("sid", F.size("ev").cast("long").alias("n")).join(kept, "sid", "left")
         return joined.select("sid", (F.coalesce("cost", F.lit(0)) + (F.col("n") - F.coalesce("n_kept", F.lit(0))) * F.lit(gone)).cast("long").alias("units"))
@@ -157,7 +162,7 @@ def _premerged(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams,
     keyed = stage(sequences.select("sid", "ev", rep.alias("rep"), F.exists("ev", lambda e: e["is_high"]).alias("h")), "keyed")
     good = keyed.groupBy("rep").agg(F.count("*").alias("members"), F.count_if("h").alias("n_high")).where((F.col("members") >= params.k) & (F.col("n_high") <= params.c * F.col("members") + 1e-9)).select("rep", F.ceil(F.col("members") / most).alias("parts"))
     rest = keyed.join(good.select("rep"), "rep", "left_anti").select("sid", "ev")
-    one = F.struct(F.col("sid").cast("long").alias("sid"), F.transform("ev", lambda e: e["pos"]).alias("kept"), F.transform("ev", lambda e: e["is_high"]).alias("high"))
+    one = F.struct(F.col("sid").cast("long").alias("sid"), F.transform("ev", lambda e: e["pos"]).alias("kept"), F.transform("ev", lambda e: high_number(e, params)).alias("high"))
     dealt = keyed.join(good, "rep").groupBy("rep", F.pmod(F.xxhash64("sid"), F.col("parts")).alias("part")).agg(F.array_sort(F.collect_list(one)).alias("m"))
     ready = dealt.select(
         F.lit(0).cast("long").alias("block"), F.element_at("m", 1)["sid"].alias("cid"), "rep", F.size("m").cast("long").alias("n"), F.transform("m", lambda x: x["sid"]).alias("sids"),

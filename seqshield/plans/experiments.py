@@ -15,9 +15,9 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqshield.functions.loss import suppressed_loss
 from seqshield.functions.taxonomy import units
 from seqshield.model import PrivacyParams, SequenceSpec
+from seqshield.operators.align import node_costs
 from seqshield.operators.assemble import to_sequences
 from seqshield.operators.cluster import sweep
 from seqshield.operators.publish import anonymize
@@ -62,10 +62,10 @@ def swept(data: DataFrame, spec: SequenceSpec, settings: Sequence[PrivacyParams]
     between the loss recomputed here and the kernel's, null where literal linkage counts otherwise.
     """
     data, settings = stage(data, "swept-data"), list(settings)
-    spark, width, unit = data.sparkSession, len(spec.qis), units([q.taxonomy for q in spec.qis])
+    spark, width, unit, dense = data.sparkSession, len(spec.qis), units([q.taxonomy for q in spec.qis]), [q.taxonomy.dense() for q in spec.qis]
     states = stage(sweep(data, spec, settings), "swept")
     asked = spark.createDataFrame(
-        [(i, p.method, p.k, float(p.c), "+".join(sorted(p.omega)) if isinstance(p.omega, frozenset) else p.omega or "", p.linkage, suppressed_loss(spec.qis, p.suppress_cost, p.weights), list(p.weights) or [1] * width) for i, p in enumerate(settings)],
+        [(i, p.method, p.k, float(p.c), "+".join(sorted(p.omega)) if isinstance(p.omega, frozenset) else p.omega or "", p.linkage, sum(node_costs(dense, p.suppress_cost, p.weights)[1]), list(p.weights) or [1] * width) for i, p in enumerate(settings)],
         "setting int, method string, k int, c double, omega string, linkage string, gone long, weights array<int>",
     )
     keys = ["dataset", "setting"]
@@ -73,7 +73,7 @@ def swept(data: DataFrame, spec: SequenceSpec, settings: Sequence[PrivacyParams]
     length = (F.size("rep") / width).cast("int")
     # the price of a cluster's events, from its nodes
     event = frozen.select(*keys, "cid", F.posexplode("rep").alias("at", "node")).withColumn("q", F.col("at") % width)
-    nodes = spark.createDataFrame([(q, i, (int(n) - 1) * (unit // x.taxonomy.n_leaves)) for q, x in enumerate(spec.qis) for i, n in enumerate(x.taxonomy.dense().leaves)], "q int, node int, lost long")
+    nodes = spark.createDataFrame([(q, i, n) for q, lost in enumerate(node_costs(dense)[0]) for i, n in enumerate(lost.tolist())], "q int, node int, lost long")
     price = event.join(F.broadcast(nodes), ["q", "node"]).join(F.broadcast(asked.select("setting", "weights")), "setting").groupBy(*keys, "cid").agg(F.sum(F.col("lost") * F.get("weights", F.col("q"))).alias("each"))
     own = F.transform("sids", lambda sid, m: F.struct(sid.alias("sid"), F.slice("kept", m.cast("int") * length + 1, length).alias("kept")))
     member = frozen.select(*keys, "cid", "rep", F.explode(own).alias("x")).select(*keys, "cid", "rep", "x.*").join(data, ["dataset", "sid"])

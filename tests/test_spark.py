@@ -148,6 +148,30 @@ def test_a_sweep_equals_single_releases(spark, ship):
             assert got[i][name] == want[name], name
 
 
+def test_shares_of_single_values(spark, ship):
+    """Told apart, sensitive values bind less: each one's share meets c, at no more loss than for all together."""
+    omega, labels = frozenset({"PROMO/R", "PROMO/A", "STANDARD/R"}), ["gap_node", "qty_node", "geo_node"]
+    apart, together = (anonymize(ship, methods.SPEC3, PrivacyParams(5, 0.4, omega, confidence=how)) for how in ("per_value", "any"))
+    a, b = apart.stats().first(), together.stats().first()
+    assert a.n_failed == b.n_failed == 0 and a.unit_gap == 0 and a.loss_full < b.loss_full
+    for value in omega:
+        assert privacy.verdict(privacy.audit(apart.flat, labels, PrivacyParams(5, 0.4, frozenset({value})))).first().n_failed == 0
+
+
+def test_another_measure_of_loss(spark, ship):
+    """A node loses its height: the kernel, and the loss worked out from the release, follow the measure."""
+    by_height = lambda d, unit: d.level * unit // d.tax.height
+    p = PrivacyParams(5, 0.7, W.OMEGA_1, node_loss=by_height)
+    r = anonymize(ship, methods.SPEC3, p)
+    s, base = r.stats().first(), anonymize(ship, methods.SPEC3, PrivacyParams(5, 0.7, W.OMEGA_1))
+    assert s.n_failed == 0 and s.unit_gap == 0 and s.loss_full != base.stats().first().loss_full
+    base.params = p
+    base.__dict__.pop("_costs", None)
+    assert s.loss_full < base.stats().first().loss_full
+    with pytest.raises(Exception, match="node_loss"):
+        anonymize(ship, methods.SPEC3, PrivacyParams(5, node_loss=lambda d, unit: [1])).stats().first()
+
+
 def test_leftovers_of_blocks_meet_again(spark, ship):
     """No block's last cluster is removed before it has met those of the other blocks."""
     p = PrivacyParams(5, 0.35, W.OMEGA_2)
