@@ -42,7 +42,7 @@ def main() -> None:
             run(f"{method}_small_k{k}", "small, exact", small, PrivacyParams(k, 0.7, W.OMEGA_1, method=method), strategy="exact")
             run(f"{method}_large_k{k}", "large, blocked", large, PrivacyParams(k, 0.7, W.OMEGA_1, method=method), strategy="blocked")
     # the algorithm as published at the published size, in one task; its loss stands beside that of the blocked run
-    for k in (5, 50) if os.environ.get("BENCH_EXACT", "1") != "0" else ():
+    for k in (5, 50) if os.environ.get("BENCH_EXACT") else (5,):
         run(f"aligned_large_exact_k{k}", "large, exact", large, PrivacyParams(k, 0.7, W.OMEGA_1), strategy="exact")
     for name in ("seq_assemble", "full_domain_audit", "audit_raw", "attack_identity", "align_cost_pairs", "loss_dataset_full_domain"):
         timed(name, Q.queries()[name])

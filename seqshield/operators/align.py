@@ -142,7 +142,8 @@ class Kernel:
         """Savings of one event with many, given as one array of nodes per quasi-identifier."""
         out = None
         for q, (joint, column) in enumerate(zip(self.joint, columns)):
-            one = joint[event[q]].take(column) if joint is not None else self.saved[q][self.dense[q].join(event[q], column)]
+            # node numbers are in range, so no bound needs a check
+            one = joint[event[q]].take(column, mode="clip") if joint is not None else self.saved[q][self.dense[q].join(event[q], column)]
             out = one if out is None else np.add(out, one, out=out if out.dtype == one.dtype else None)
         return out
 
@@ -154,7 +155,8 @@ class Kernel:
         for event in x:
             paired = row[:-1] + self._gain(event, columns)
             np.maximum(row[1:], paired, out=row[1:])
-            np.maximum.accumulate(row, axis=0, out=row)
+            for j in range(width):
+                np.maximum(row[j + 1], row[j], out=row[j + 1])
         return row[lengths, np.arange(n)].astype(np.int64)
 
     def costs(self, x: np.ndarray, wx: int, y: np.ndarray, lengths: np.ndarray, wy: np.ndarray) -> np.ndarray:

@@ -82,7 +82,7 @@ class Block:
         self.n_high = np.array([exposed(c.high, self.per_value) for c in self.live], np.int64)
         self.length = np.array([len(c.rep) for c in self.live], np.int64)
         width = max([1, *self.length])
-        self.columns = [np.zeros((width, len(self.live)), np.int32) for _ in kernel.dense]
+        self.columns = [np.zeros((width, len(self.live)), np.intp) for _ in kernel.dense]
         self.place = np.zeros((len(self.live), width), np.int64)
         self.drops = np.zeros(len(self.live), np.int64)
         for i in range(len(self.live)):
@@ -115,7 +115,7 @@ class Block:
 
     def _aligned_many(self, i: int, others: np.ndarray) -> np.ndarray:
         width = max(1, int(self.length[others].max()))
-        columns = [c[:width].take(others, axis=1) for c in self.columns]
+        columns = [c[:width].take(others, axis=1, mode="clip") for c in self.columns]
         saved = self.kernel.best_savings(self.live[i].rep, columns, self.length[others])
         return self.drops[i] * self.size[i] + (self.drops[others] - saved) * self.size[others] - saved * self.size[i]
 
