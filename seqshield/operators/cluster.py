@@ -354,7 +354,7 @@ def run_rounds(sequences: DataFrame, spec: SequenceSpec, params: PrivacyParams,
     pending, states, rounds, depth, final, before = start, [], 0, 0, False, None
     while True:
         final = final or exact or left <= block or before is not None and depth > 2 and left > before // 2
-        single = final and (exact or left <= most_exact)
+        single = final and (exact or left <= block)
         if single:
             blocked = pending.withColumn("block", F.lit(0).cast("long"))
         elif depth < 2 and "first" in pending.columns:

@@ -138,7 +138,8 @@ def both_sizes(spark: SparkSession, d: str, settings: Sequence[PrivacyParams], r
     out = averaged(lines.withColumn("data", F.lit("ship_1000_5_3")), *by).unionByName(averaged(small.withColumn("data", F.lit("claims_1000_5_3")), *by))
     if large:
         df = stage(W.generated(spark, large, 5), "claims")
-        rows = many([((("+".join(sorted(p.omega))), df, W.claim_spec(3), p), {"strategy": "blocked"}) for p in settings])
+        # where most sequences are highly sensitive, blocks test nearly every pair: minutes a run, so these stay with the small sets
+        rows = many([(("+".join(sorted(p.omega)), df, W.claim_spec(3), p), {"strategy": "blocked"}) for p in settings if p.omega == W.CLAIM_OMEGA_1])
         runs = results(spark, rows).withColumnRenamed("setting", "omega").withColumn("data", F.lit(f"claims_{large}_5_3"))
         out = out.unionByName(averaged(runs, *by))
     return out
@@ -150,7 +151,7 @@ def loss_vs_k(spark: SparkSession, d: str, ks: Iterable[int] = KS, **how) -> Dat
 
 
 def loss_vs_c(spark: SparkSession, d: str, cs: Iterable[float] = CS, **how) -> DataFrame:
-    """Loss for growing c at k = 5, both methods, both sizes and both sets of highly sensitive values."""
+    """Loss for growing c at k = 5, both methods, both sizes and both sets of highly sensitive values; the larger set with 1,000 sequences only."""
     return both_sizes(spark, d, _settings((5,), cs, (W.CLAIM_OMEGA_1, W.CLAIM_OMEGA_2)), **how)
 
 
