@@ -34,10 +34,6 @@ def sequence_loss(events: DataFrame, loss: str = "units") -> DataFrame:
     return events.groupBy("sid").agg(F.sum(loss).alias("units"))
 
 
-def cluster_loss(sequences: DataFrame) -> DataFrame:
-    return sequences.groupBy("cid").agg(F.sum("units").alias("units"), F.count("*").alias("size"))
-
-
 def dataset_loss(events: DataFrame, qis: Sequence[QI], loss: str = "units") -> DataFrame:
     """One row: sequences, events, units, and the loss per sequence (not bounded by 1)."""
     total = events.agg(F.countDistinct("sid").alias("n_sequences"), F.count("*").alias("n_events"), F.sum(loss).alias("units"))
