@@ -1,11 +1,14 @@
 """Near-duplicates by the Jaccard similarity of word shingles.
 
 Two texts are near copies if their sets of five-word shingles have a Jaccard similarity of 0.8 or more.
-MinHash bands bring candidates together: a pair at similarity s shares a band with probability
-1 - (1 - s^ROWS)^BANDS, over 0.9996 from 0.8 on. Whoever shares a band is compared exactly: an inverted
-index over the shingles of a band's texts gives all intersections at once. A band with many texts is dealt
-in parts, each pair of parts to a task of its own, so no task holds more than two parts and no pair is
-left out. A task passes on the links that connect its texts, fewer than it has texts.
+Candidates come together in two ways. SimHash fingerprints of these shingles go through the segment-popcount
+embedding of simhash.py, so all texts at most two bits apart meet at a bit string. Most pairs at 0.8 are
+further apart, about ten bits, more than grid cells reach; MinHash bands bring these together: a pair at
+similarity s shares a band with probability 1 - (1 - s^ROWS)^BANDS, over 0.9996 from 0.8 on. Whoever shares a
+bit string or a band is compared exactly: an inverted index over the shingles of its texts gives all
+intersections at once. A key with many texts is dealt in parts, each pair of parts to a task of its own, so
+no task holds more than two parts and no pair is left out. A task passes on the links that connect its
+texts, fewer than it has texts.
 """
 
 from __future__ import annotations
@@ -22,7 +25,7 @@ from pyspark.sql import types as T
 
 from seqshield.llm.common import stage, text_or_empty
 from seqshield.llm.graph import components
-from seqshield.llm.simhash import shingle_hashes
+from seqshield.llm.simhash import majority, met, shingle_hashes
 
 #: Words of a shingle; the similarity of near copies as a fraction.
 SHINGLE, SIMILAR = 5, (4, 5)
@@ -39,8 +42,8 @@ def shingles(text: bytes) -> np.ndarray:
     return np.unique(np.array(shingle_hashes(text, SHINGLE), np.uint64))
 
 
-def band_keys(text: bytes) -> list[int]:
-    held = shingles(text)
+def band_keys(held: np.ndarray) -> list[int]:
+    """Keys of the bands of a set of shingles, none for an empty one."""
     if not len(held):
         return []
     least = np.min([(_FACTORS * held[None, at : at + _CHUNK] + _SHIFTS).min(1) for at in range(0, len(held), _CHUNK)], axis=0)
@@ -48,10 +51,15 @@ def band_keys(text: bytes) -> list[int]:
     return np.array(keys, np.uint64).view(np.int64).tolist()
 
 
-@F.arrow_udf(T.ArrayType(T.LongType()))
-def bands(text: pa.Array) -> pa.Array:
-    texts = text.cast(pa.large_string()).fill_null("").cast(pa.large_binary()).to_pylist()
-    return pa.array([band_keys(t) for t in texts], pa.list_(pa.int64()))
+@F.arrow_udf(T.StructType([T.StructField("bands", T.ArrayType(T.LongType())), T.StructField("fp", T.LongType())]))
+def signed(text: pa.Array) -> pa.Array:
+    """Band keys and fingerprint of each text; without words no bands and no fingerprint."""
+    bands, prints = [], []
+    for t in text.cast(pa.large_string()).fill_null("").cast(pa.large_binary()).to_pylist():
+        hashes = np.array(shingle_hashes(t, SHINGLE), np.uint64)
+        bands.append(band_keys(np.unique(hashes)))
+        prints.append(int(np.uint64(majority(hashes)).view(np.int64)) if len(hashes) else None)
+    return pa.StructArray.from_arrays([pa.array(bands, pa.list_(pa.int64())), pa.array(prints, pa.int64())], ["bands", "fp"])
 
 
 def alike(sets: list[np.ndarray]) -> Iterator[tuple[int, int]]:
@@ -115,9 +123,19 @@ def _node() -> Column:
     return F.xxhash64(text_or_empty())
 
 
+def close_prints(nodes: DataFrame) -> DataFrame:
+    """(node, key): nodes whose fingerprints differ in two bits or fewer share a key."""
+    prints = nodes.select("fp").where("fp IS NOT NULL").distinct()
+    # equal fingerprints meet at themselves, also where their cell holds no other
+    middle = stage(met(prints).where("middle <> fp").unionByName(prints.withColumn("middle", F.col("fp"))), "middles")
+    several = middle.groupBy("middle").agg(F.count("*").alias("n")).where("n > 1").select("middle")
+    wide = nodes.select("node", "fp").join(middle.where("middle <> fp").join(several, "middle", "left_semi"), "fp").select("node", "middle")
+    return wide.unionByName(nodes.where("fp IS NOT NULL").select("node", F.col("fp").alias("middle"))).select("node", F.xxhash64(F.lit("bits"), "middle").alias("key"))
+
+
 def links(docs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Edges (a, b) among the distinct texts of docs: verified near copies that share a band."""
-    placed = nodes.select("node", F.explode("bands").alias("key"))
+    """Edges (a, b) among the distinct texts of docs: verified near copies that share a bit string or a band."""
+    placed = nodes.select("node", F.explode("bands").alias("key")).unionByName(close_prints(nodes))
     shared = placed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     parts = F.ceil(F.col("n") / PART).cast("int")
     dealt = placed.join(shared, "key").withColumn("part", F.pmod(F.xxhash64("node"), parts).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), parts - 1)))
@@ -135,8 +153,8 @@ def deduplicate(docs: DataFrame) -> DataFrame:
     table gives none. Whole texts are compared.
     """
     first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("id"), "node")).alias("first")
-    rows = docs.select("doc_id", F.when(bare(), F.lit(0).cast("long")).otherwise(_node()).alias("node"), bands("text").alias("bands"))
-    nodes = stage(rows.groupBy("node").agg(first, F.any_value("bands").alias("bands")), "nodes")
+    rows = docs.select("doc_id", F.when(bare(), F.lit(0).cast("long")).otherwise(_node()).alias("node"), signed("text").alias("signed"))
+    nodes = stage(rows.groupBy("node").agg(first, F.any_value("signed").alias("signed")).select("node", "first", "signed.bands", "signed.fp"), "nodes")
     member = stage(components(links(docs, nodes)), "members")
     named = member.join(nodes.select("node", "first"), "node")
     least = named.groupBy("root").agg(F.min("first").alias("least"))

@@ -42,7 +42,11 @@ def shingle_hashes(text: bytes, size: int = SHINGLE) -> list[int]:
 
 def fingerprint_of(text: bytes, size: int = SHINGLE) -> int:
     """Bit i is 1 if it is set in over half of the shingle hashes; 0 without words."""
-    hashes = np.array(shingle_hashes(text, size), np.uint64)
+    return majority(np.array(shingle_hashes(text, size), np.uint64))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
     ones = np.zeros(64, np.int64)
     for at in range(0, len(hashes), _CHUNK):
         ones += np.unpackbits(hashes[at : at + _CHUNK].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
@@ -79,11 +83,16 @@ def middles(fp: Column, cell: Column) -> Column:
     return F.when(embed(fp) == cell, F.array(fp)).otherwise(F.filter(F.transform(F.sequence(F.lit(0), F.lit(63)), flip), lambda m: embed(m) == cell))
 
 
-def links(prints: DataFrame) -> DataFrame:
-    """Edges (a, b) among distinct fingerprints fp: connected exactly where Hamming distances of 2 or less connect them."""
+def met(prints: DataFrame) -> DataFrame:
+    """(fp, middle) of distinct fingerprints fp in cells that hold several: any two at most two bits apart share a middle."""
     placed = prints.select("fp", F.explode(cells(embed(F.col("fp")))).alias("cell")).repartition("cell")
     shared = placed.groupBy("cell").agg(F.min("fp").alias("lo"), F.max("fp").alias("hi")).where("lo <> hi").select("cell")
-    near = placed.join(shared.hint("shuffle_hash"), "cell").select("fp", F.explode(middles(F.col("fp"), F.col("cell"))).alias("middle"))
+    return placed.join(shared.hint("shuffle_hash"), "cell").select("fp", F.explode(middles(F.col("fp"), F.col("cell"))).alias("middle"))
+
+
+def links(prints: DataFrame) -> DataFrame:
+    """Edges (a, b) among distinct fingerprints fp: connected exactly where Hamming distances of 2 or less connect them."""
+    near = met(prints)
     hub = F.min("fp").over(Window.partitionBy("middle"))
     return near.withColumn("hub", hub).where("fp <> hub and bit_count(fp ^ hub) <= 2").select(F.col("fp").alias("a"), F.col("hub").alias("b")).distinct()
 

@@ -54,3 +54,21 @@ def test_parts_of_a_band_leave_no_pair_out(spark, monkeypatch):
     monkeypatch.setattr(near_dedup, "PART", 4)
     frame = spark.createDataFrame(docs, "doc_id long, text string")
     assert {r.doc_id for r in near_dedup.deduplicate(frame).collect()} == brute_kept(docs)
+
+
+def test_close_fingerprints_meet_without_bands(spark, monkeypatch):
+    """The embedding alone brings together all near copies at most two bits apart, also two texts of one fingerprint."""
+    rng = random.Random(7)
+    words = [f"w{i}" for i in range(2000)]
+    docs = [(i, " ".join(edited(rng, words, n))) for i, n in enumerate((0, 1, 1, 1, 2, 2))]
+    # the same shingles and one once more: another text, the same majorities
+    docs += [(i, " ".join(f"v{i}x{k}" for k in range(300))) for i in range(6, 12)]
+    docs += [(12, docs[6][1] + " " + docs[6][1])]
+    monkeypatch.setattr(near_dedup, "band_keys", lambda held: [])
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    prints = {i: simhash.fingerprint_of(t.encode(), near_dedup.SHINGLE) for i, t in docs}
+    close = {(a, b) for a in prints for b in prints if a < b and bin(prints[a] ^ prints[b]).count("1") <= 2}
+    assert close
+    kept = {r.doc_id for r in near_dedup.deduplicate(frame).collect()}
+    assert not any(a in kept and b in kept for a, b in close)
+    assert kept >= set(range(6, 12))
