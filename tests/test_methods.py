@@ -2,6 +2,7 @@
 
 import itertools
 import random
+import time
 
 import numpy as np
 import pytest
@@ -212,3 +213,40 @@ def test_degenerate_inputs():
         with pytest.raises(ValueError):
             PrivacyParams(**bad)
     assert SequenceSpec("sid", ("pos",), W.SHIP_QIS[:2], "sens").person is None
+
+
+def block_of(n, method, seed=1):
+    dense, r = [q.taxonomy.dense() for q in W.SHIP_QIS[:3]], np.random.default_rng(seed)
+    made = []
+    for i in range(n):
+        size = int(r.integers(3, 8))
+        rep = np.stack([r.integers(0, d.tax.n_leaves, size) for d in dense], 1).astype(np.int32)
+        made.append(Cluster(i * 7, rep, np.array([i]), np.arange(size)[None], (r.random(size) < 0.08).astype(np.int32)[None]))
+    return Block(made, Kernel(dense), PrivacyParams(5, 0.7, frozenset({"x"}), method=method))
+
+
+def test_positional_distances_equal_prices_with_and_without_held_events(monkeypatch):
+    ends = []
+    for most in (cluster.SHORT, 0):
+        monkeypatch.setattr(cluster, "SHORT", most)
+        b = block_of(120, "positional")
+        for i in (0, 50, 119):
+            others = np.array([j for j in range(120) if j != i])
+            want = [b.kernel.price(x.rep, x.size, y.rep, y.size, *positional_kept(x.cid, len(x.rep), y.cid, len(y.rep), b.params.seed)) for x, y in ((b.live[i], b.live[j]) for j in others)]
+            assert b.distances(i, others).tolist() == want
+        b.run()
+        ends.append([(c.cid, c.units, c.sids.tolist(), c.kept.tolist()) for c in b.finished() + b.unfinished()])
+    assert ends[0] == ends[1]
+
+
+def test_a_positional_block_takes_no_longer_than_an_aligned_one():
+    def least(method):
+        times = []
+        for _ in range(3):
+            b = block_of(800, method)
+            began = time.perf_counter()
+            b.run()
+            times.append(time.perf_counter() - began)
+        return min(times)
+
+    assert least("positional") < 1.3 * least("aligned")
