@@ -1,6 +1,7 @@
 """Taxonomies, losses, alignment and the clustering kernel against hand-made and naive references."""
 
 import itertools
+import math
 import random
 import time
 
@@ -13,7 +14,7 @@ from seqshield.functions import taxonomy
 from seqshield.functions.taxonomy import Taxonomy, units
 from seqshield.model import PrivacyParams, SequenceSpec
 from seqshield.operators import cluster
-from seqshield.operators.align import Kernel, positional_kept
+from seqshield.operators.align import Kernel, alignments, exhaustive_costs, positional_kept
 from seqshield.operators.cluster import Block, Cluster
 from seqshield.plans import workloads as W
 
@@ -250,3 +251,23 @@ def test_a_positional_block_takes_no_longer_than_an_aligned_one():
         return min(times)
 
     assert least("positional") < 1.3 * least("aligned")
+
+
+def test_exhaustive_costs_price_every_alignment_of_many_pairs():
+    dense, r = [q.taxonomy.dense() for q in W.SHIP_QIS[:3]], np.random.default_rng(2)
+    k = Kernel(dense)
+
+    def walked(x, y):
+        if not len(x) or not len(y):
+            return int(k.drops(x).sum() + k.drops(y).sum())
+        return min(walked(x[1:], y[1:]) + int(k.pairs(x[0], y[0], 1, 1)), walked(x[1:], y) + int(k.drops(x[0])), walked(x, y[1:]) + int(k.drops(y[0])))
+
+    for l, t in ((0, 3), (1, 1), (2, 4), (4, 3)):
+        assert len(alignments(l, t)) == math.comb(l + t, l) == len({tuple(row) for row in alignments(l, t).tolist()})
+        x, y = (np.stack([r.integers(0, d.tax.n_leaves, (9, n)) for d in dense], 2) for n in (l, t))
+        assert exhaustive_costs(k, x, y, chunk=4).tolist() == [walked(a, b) for a, b in zip(x, y)]
+    # the old walk took tens of milliseconds a pair of five events each
+    x, y = (np.stack([r.integers(0, d.tax.n_leaves, (2000, 5)) for d in dense], 2) for _ in range(2))
+    began = time.perf_counter()
+    assert exhaustive_costs(k, x, y).tolist() == [k.align(a, 1, b, 1)[0] for a, b in zip(x, y)]
+    assert time.perf_counter() - began < 5
