@@ -230,3 +230,29 @@ def test_several_sensitive_columns(spark, ship):
     for omega in ({"kind=PROMO"}, {"flag=A"}):
         each = PrivacyParams(5, 0.9, frozenset(omega))
         assert privacy.verdict(privacy.audit(r.flat, ["gap_node", "qty_node", "geo_node"], each)).first().n_failed == 0
+
+
+def test_closed_days_are_built_without_python_and_strictly_after_the_hour(spark, tmp_path):
+    """A day whose end the watermark only reaches stays open; one millisecond later it is closed."""
+    from seqshield.streaming import streams
+
+    def closed(last):
+        rows = [(1, 7, "2024-01-01 23:00:00", "b"), (0, 7, "2024-01-01 10:00:00", "a"), (2, 8, last, "c")]
+        e = spark.createDataFrame(rows, "event_id long, user_id long, ts string, event_type string").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("value", F.lit(1.0)).withColumn("props", F.lit("{}"))
+        path = f"{tmp_path}/{last.replace(':', '').replace(' ', '')}"
+        e.write.parquet(path)
+        s = streams.closed_days(spark.readStream.schema(e.schema).parquet(path))
+        assert "Pandas" not in s._jdf.queryExecution().logical().toString()
+        return [(r.sid, r.day, r.event_id, r.event_type) for r in streams.drained(s)[0].collect()]
+
+    assert closed("2024-01-02 01:00:00") == []
+    assert closed("2024-01-02 01:00:00.001") == [(7, 19723, [0, 1], ["a", "b"])]
+
+
+def test_a_batch_runs_the_stream_once(spark, data):
+    """What a micro-batch is given is what was written, not the stream's plan again."""
+    from seqshield.streaming import streams
+
+    seen = []
+    streams.drained(streams.closed_days(streams.source(spark, data)), "append", lambda df, number: seen.append((number, df.inputFiles(), df.count())))
+    assert sum(n for *_, n in seen) > 0 and all(files for _, files, n in seen if n)
