@@ -256,3 +256,21 @@ def test_a_batch_runs_the_stream_once(spark, data):
     seen = []
     streams.drained(streams.closed_days(streams.source(spark, data)), "append", lambda df, number: seen.append((number, df.inputFiles(), df.count())))
     assert sum(n for *_, n in seen) > 0 and all(files for _, files, n in seen if n)
+
+
+@pytest.mark.parametrize("name", ["claims_generated", "example_audit", "example_attack_identity", "example_attack_attribute", "lca_pairs", "loss_value"])
+def test_query_reads_a_given_table(name, spark, data):
+    assert QUERIES[name](spark, data).inputFiles()
+
+
+def test_the_worked_example(spark):
+    """Ten patients, raw and as published with k = 2 and c = 0.5: audits and what two attackers learn."""
+    from seqshield.operators import adversary
+    from seqshield.plans import example
+
+    holds, told = [], []
+    for rows in (example.raw(spark), example.published(spark)):
+        holds += [privacy.verdict(privacy.audit(example.flat(rows), example.QIS, PrivacyParams(k, c, example.OMEGA))).first().n_failed == 0 for k, c in ((2, 0.5), (3, 0.5), (2, 0.49))]
+        told += [tuple(adversary.infer(example.sequences(rows), steps, example.PARAMS).first()) for steps in (example.IDENTITY, example.ATTRIBUTE)]
+    assert holds == [False, False, False, True, False, False]
+    assert told == [(1, 1, 1.0), (2, 2, 1.0), (2, 1, 0.5), (4, 2, 0.5)]
